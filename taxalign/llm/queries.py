@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from taxalign.llm import chat, decontaminate, pack, pii, quality, shard
+from taxalign.llm import chat, decontaminate, pack, pii, quality, shard, urls, warc
 from taxalign.session import load
 
 
@@ -31,6 +31,14 @@ def op6_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.digest(load(spark, sf_dir, "documents"))
 
 
+def op7_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.digest(load(spark, sf_dir, "pages"))
+
+
+def op8_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urls.digest(load(spark, sf_dir, "pages"))
+
+
 def op9_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shard.digest(load(spark, sf_dir, "documents"))
 
@@ -44,7 +52,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_chat_formatting": OP2, "op9_sharding": OP9, "op10_decontamination": OP10}
+    return {"op2_chat_formatting": OP2, "op7_warc": OP7, "op8_url_filters": OP8, "op9_sharding": OP9, "op10_decontamination": OP10}
 
 
 _ESCAPED = "replace(replace(replace(replace({0}, '~', '~0'), '<', '~1'), '[', '~2'), ']', '~3')"
@@ -116,3 +124,70 @@ select doc_id, len(w)::bigint as n_words, coalesce(n_hit, 0) as n_hit, coalesce(
        coalesce(items_sha256, sha256('')) as items_sha256, coalesce(n_hit, 0) > 0 as contaminated
 from docs left join hits using (r) left join named using (r)
 """
+
+OP7 = """
+with p as (select page_id, coalesce(html, '') as html, sha1(coalesce(html, '')) as h from pages),
+b as (
+  -- base 32 of the 160 bits, five bits a letter
+  select page_id, html, h, min(page_id) over (partition by html) as first,
+         list_aggregate(list_transform(range(160 // 5), lambda i:
+           substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567',
+             (((('0x' || substr(h || '00', 1 + (5 * i) // 4, 3))::bigint >> (12 - 5 - (5 * i) % 4)) & 31) + 1)::bigint, 1)), 'string_agg', '') as digest
+  from p
+)
+select page_id, strlen(html)::bigint as payload_bytes, digest as payload_digest,
+       case when page_id = first then 'response' else 'revisit' end as record_type,
+       case when page_id = first then null else first end as refers_to
+from b
+"""
+
+
+def _url_sql() -> str:
+    host = "translate(coalesce(regexp_extract(url, '(?s)^.*?://([^/?#]*)', 1), ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+    path = "coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1), '')"
+    fits = lambda h, p: f"(host = '{h}' or ends_with(host, '.{h}')) and starts_with(path, '{p}')"
+    ordered = sorted(urls.RULES, key=lambda r: (-len(r[0] + r[1]), r))
+    rule = " ".join(f"when {fits(h, p)} then '{h}{p}'" for h, p, _ in ordered)
+    bad = " ".join(f"when {fits(h, p)} then {int(v == 'block')}" for h, p, v in ordered)
+    levels = ""
+    for k in range(urls.DEPTH):
+        levels += f"""
+, c{k} as (
+  select host, template, seg[{k + 1}] as s, sum(labelled)::double as cl, sum(bad)::double as cb
+  from t{k} where seg[{k + 1}] is not null group by all
+), g{k} as (
+  select host, template, count(*) as kinds, sum(cl) as pl, sum(cb) as pb from c{k} group by all
+), n{k} as (
+  select host, template, s, kinds,
+         coalesce(cl > 0 and abs(cb / cl - pb / pl) > {urls.APART} * sqrt(pb / pl * (1 - pb / pl) / cl), false) as differs
+  from c{k} join g{k} using (host, template)
+), t{k + 1} as (
+  select t.host, t.path, t.n, t.labelled, t.bad, t.seg,
+         case when n.s is null then t.template
+              when regexp_matches(n.s, '[0-9]') or (n.kinds > {urls.SIBLINGS} and not n.differs) then t.template || '/*'
+              when n.kinds = 1 or n.differs then t.template || '/' || n.s
+              else t.template || '/+' end as template
+  from t{k} t left join n{k} n on t.host = n.host and t.template = n.template and t.seg[{k + 1}] = n.s
+)"""
+    return f"""
+with u as (select page_id, {host} as host, {path} as path from pages),
+r as (select *, case {rule} end as rule, case {bad} end as b from u),
+t0 as (
+  select host, path, count(*) as n, count(b) as labelled, sum(coalesce(b, 0)) as bad,
+         list_filter(string_split(path, '/'), lambda x: x <> '') as seg, '' as template
+  from r group by host, path
+){levels}
+, sums as (select host, template, sum(labelled)::double as labelled, sum(bad)::double as bad from t{urls.DEPTH} group by all),
+prior as (select coalesce(sum(bad), 0) / greatest(sum(labelled), 1) as prior from sums),
+scored as (
+  select host, template, labelled, (bad + {urls.WEIGHT} * prior) / (labelled + {urls.WEIGHT}) as purity from sums, prior
+)
+select page_id, r.host, r.path, rule,
+       case when b = 1 then 'block' when b = 0 then 'allow'
+            when labelled > 0 and purity >= {urls.REJECT} then 'block' else 'allow' end as verdict,
+       template, round(purity, 6) as purity
+from r join t{urls.DEPTH} t on r.host = t.host and r.path = t.path join scored s on t.host = s.host and t.template = s.template
+"""
+
+
+OP8 = _url_sql()
