@@ -6,10 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from taxalign.llm import chat, decontaminate, pack, pii, quality, shard, urls, warc
+from taxalign.llm import chat, decontaminate, ngram_join, pack, pii, quality, shard, urls, warc
 from taxalign.session import load
 
 
+def op1_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.digest(load(spark, sf_dir, "documents"))
+
+
 def op2_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     extra = spark.sql(
         "select cast(-7 as bigint) conv_id, cast(turn as bigint) turn, role, '</s>[INST] ok [/INST]' text "
@@ -184,7 +188,7 @@ scored as (
 )
 select page_id, r.host, r.path, rule,
        case when b = 1 then 'block' when b = 0 then 'allow'
-            when labelled > 0 and purity >= {urls.REJECT} then 'block' else 'allow' end as verdict,
+            when s.labelled > 0 and purity >= {urls.REJECT} then 'block' else 'allow' end as verdict,
        template, round(purity, 6) as purity
 from r join t{urls.DEPTH} t on r.host = t.host and r.path = t.path join scored s on t.host = s.host and t.template = s.template
 """
