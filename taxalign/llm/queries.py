@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from taxalign.llm import chat, decontaminate, ngram_join, pack, pii, quality, shard, urls, warc
+from taxalign.llm import chat, decontaminate, ngram_join, pack, pii, quality, repeats, shard, urls, warc
 from taxalign.session import load
 
 
@@ -23,6 +23,10 @@ def op2_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.digest(rows.unionByName(extra))
 
 
+def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.digest(load(spark, sf_dir, "documents"))
+
+
 def op4_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack.pack(load(spark, sf_dir, "documents"))
 
