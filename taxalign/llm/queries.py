@@ -193,7 +193,7 @@ scored as (
 select page_id, r.host, r.path, rule,
        case when b = 1 then 'block' when b = 0 then 'allow'
             when s.labelled > 0 and purity >= {urls.REJECT} then 'block' else 'allow' end as verdict,
-       template, round(purity, 6) as purity
+       t.template as template, round(purity, 6) as purity
 from r join t{urls.DEPTH} t on r.host = t.host and r.path = t.path join scored s on t.host = s.host and t.template = s.template
 """
 
