@@ -15,6 +15,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from taxalign.llm.common import SOLID, SOLID_LOWER, Words, blocks, byte_values, covered, mix, per_doc, prefix, ranges
 from taxalign.session import stage
@@ -171,6 +172,10 @@ def _judge(docs: DataFrame, line_docs: int, share: float) -> tuple[DataFrame, Da
     return stats, stage(_frequent(stats, line_docs, share), "lines")
 
 
+def _fresh(rows: DataFrame) -> T.StructType:
+    return T.StructType([rows.schema["row"], T.StructField("fresh", T.StringType(), True)])
+
+
 def clean(docs: DataFrame, min_words: int = MIN_WORDS, line_docs: int = LINE_DOCS, share: float = LINE_SHARE) -> DataFrame:
     """The kept documents, frequent lines removed from their texts; other columns unchanged.
 
@@ -215,7 +220,7 @@ def clean(docs: DataFrame, min_words: int = MIN_WORDS, line_docs: int = LINE_DOC
                 fresh = pa.array([texts[i] if i in cut else None for i in chosen.to_pylist()], pa.string())
                 yield pa.RecordBatch.from_arrays([batch.column("row").take(chosen), fresh], ["row", "fresh"])
 
-        made = rows.mapInArrow(run, rows.select("row", F.col("text").alias("fresh")).schema)
+        made = rows.mapInArrow(run, _fresh(rows))
         return made.select(
             *[F.coalesce("fresh", "row.text").alias(c) if c == "text" else F.col("row")[c].alias(c) for c in names]
         )
@@ -248,7 +253,7 @@ def clean(docs: DataFrame, min_words: int = MIN_WORDS, line_docs: int = LINE_DOC
                 texts[d] = b"".join([*out, raw[at:]]).decode()
             yield pa.RecordBatch.from_arrays([batch.column("row"), pa.array(texts, pa.string())], ["row", "fresh"])
 
-    made = packed.mapInArrow(strip, packed.select("row", F.col("text").alias("fresh")).schema)
+    made = packed.mapInArrow(strip, _fresh(packed))
     return made.select(*[F.col("fresh").alias(c) if c == "text" else F.col("row")[c].alias(c) for c in names])
 
 
