@@ -29,6 +29,8 @@ BLOCK_LINES = 2000
 #: Equal payloads below this many bytes are all written as responses.
 MIN_PAYLOAD = 0
 LEVEL = 4
+#: Rows of a small side (about 50 bytes each) up to which payloads and segments are not shuffled.
+MAX_SENT = 1_000_000
 #: Fixed value: the date every record carries, as pages have none.
 DATE = "2024-01-01T00:00:00Z"
 LINE = "line struct<key string, page_id long, segment string, at long, size long, type string>"
@@ -112,6 +114,9 @@ def write(pages: DataFrame, min_payload: int = MIN_PAYLOAD, segment: int = SEGME
         .select("page_id", "sha", "first")
         .distinct()
     )
+    marks = stage(marks, "marks")
+    if marks.count() <= MAX_SENT:
+        marks = F.broadcast(marks)
     dealt = rows.join(marks, ["page_id", "sha"], "left").select("page_id", "url", "html", "first")
 
     def run(batches):
@@ -237,6 +242,9 @@ def read_all(archives: DataFrame, index: DataFrame) -> DataFrame:
                     out = [parse(zlib.decompress(data[r["at"] : r["at"] + r["size"]], 31)) for r in ranges[a : a + 200]]
                     yield _captures(out)
 
+    captures = index.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()["n"]
+    if captures <= MAX_SENT:
+        wanted = F.broadcast(wanted)
     return archives.select("segment", "data").join(wanted, "segment").select("data", "ranges").mapInArrow(read, CAPTURE)
 
 
