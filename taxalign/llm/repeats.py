@@ -168,18 +168,23 @@ def _anchors(width: int, gram: int):
                 anchor = (least[first] >> np.uint64(9)).astype(np.int64)
                 context = ranges(sums, a, b + width).view(np.int64)
                 tied = np.add.reduceat(tie.astype(np.int64), first) if len(first) else first
+                # every string holds the anchor with half of the rest before it, or behind it
+                x, half = place[first], (width - gram) // 2
+                left = np.where(x - a >= half, ranges(sums, np.maximum(x - half, 0), x + gram).view(np.int64), 0)
+                end = np.minimum(x + width - half, len(data))
+                right = np.where(x - b < half, ranges(sums, x, end).view(np.int64), 0)
             else:
-                a = b = owner = anchor = context = tied = np.zeros(0, np.int64)
+                a = b = owner = anchor = context = tied = left = right = np.zeros(0, np.int64)
             begin = pa.array(np.searchsorted(owner, np.arange(n + 1)), pa.int32())
             shift = off[:-1][owner] if len(owner) else owner
             texts = [data[off[i] : off[i + 1]].tobytes() for i in range(n)]
             col = {k: batch.column(batch.schema.get_field_index(k)) for k in ("doc_id", "t1", "t2")}
             lists = [
-                pa.ListArray.from_arrays(begin, pa.array(x, pa.int64())) for x in (anchor, context, a - shift, b - shift, (tied > 0).astype(np.int64))
+                pa.ListArray.from_arrays(begin, pa.array(x, pa.int64())) for x in (anchor, context, a - shift, b - shift, (tied > 0).astype(np.int64), left, right)
             ]
             yield pa.RecordBatch.from_arrays(
                 [*col.values(), pa.array(np.diff(off)), pa.array([hashlib.sha256(t).hexdigest() for t in texts]), *lists],
-                ["doc_id", "t1", "t2", "n_bytes", "whole_sha", "anchor", "context", "a", "b", "tie"],
+                ["doc_id", "t1", "t2", "n_bytes", "whole_sha", "anchor", "context", "a", "b", "tie", "left", "right"],
             )
 
     return run
@@ -279,20 +284,21 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, bucket
     """
     if width % gram:
         raise ValueError("width must be a multiple of gram")
-    schema = "doc_id long, t1 long, t2 long, n_bytes long, whole_sha string, anchor array<long>, context array<long>, a array<long>, b array<long>, tie array<long>"
+    schema = "doc_id long, t1 long, t2 long, n_bytes long, whole_sha string, anchor array<long>, context array<long>, a array<long>, b array<long>, tie array<long>, left array<long>, right array<long>"
     keyed = _keyed(docs)
     texts = stage(keyed.mapInArrow(_anchors(width, gram), schema), "anchors")
     classes = stage(texts.groupBy("t1", "t2").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies")), "classes")
     reps = texts.join(_renamed(classes, "rep", "copies"), _same("doc_id")).drop("c1", "c2", "c3")
     reps = reps.dropDuplicates(["t1", "t2"])
-    found = reps.select("t1", "t2", F.explode(F.arrays_zip("anchor", "context", "a", "b", "tie")).alias("x")).select("t1", "t2", "x.*")
+    found = reps.select("t1", "t2", F.explode(F.arrays_zip("anchor", "context", "a", "b", "tie", "left", "right")).alias("x")).select("t1", "t2", "x.*")
     found = stage(found, "found")
     distinct = found.groupBy("anchor", "context").agg(
-        F.count(F.lit(1)).alias("n"), F.min(F.struct("t1", "t2", "a", "b")).alias("owner"), F.max("tie").alias("tie")
+        F.count(F.lit(1)).alias("n"), F.min(F.struct("t1", "t2", "a", "b")).alias("owner"), F.max("tie").alias("tie"),
+        F.min("left").alias("left"), F.min("right").alias("right"),
     )
     distinct = stage(distinct, "contexts")
     size = F.col("owner.b") - F.col("owner.a") + width
-    anchors = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds"), F.sum("n").alias("all"), F.sum(size).alias("bytes"), F.max("tie").alias("tie"))
+    anchors = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds"), F.sum("n").alias("all"), F.max("tie").alias("tie"))
     anchors = stage(anchors.where("all > 1 or tie > 0"), "repeated")
     # (a) contexts that occur twice repeat as a whole
     whole = distinct.where("n > 1").select(
@@ -300,10 +306,21 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, bucket
     )
     # (b) differing contexts of one anchor are merged
     mixed = anchors.where("kinds > 1 or tie > 0")
-    total = mixed.where(F.col("bytes") <= bucket).agg(F.coalesce(F.sum("bytes"), F.lit(0)).alias("b")).first()["b"]
+    # a context is merged only if a string of it can repeat: half of it before or behind the anchor does
+    near = distinct.join(mixed.select("anchor"), "anchor")
+    near = stage(near, "near")
+
+    def again(side: str) -> DataFrame:
+        met = near.where(F.col(side) != 0).groupBy("anchor", side).agg(F.sum("n").alias("k")).where("k > 1")
+        return met.select("anchor", side, F.lit(True).alias(f"{side}_again"))
+
+    near = near.join(again("left"), ["anchor", "left"], "left").join(again("right"), ["anchor", "right"], "left")
+    near = stage(near.where("left_again or right_again or tie > 0"), "near")
+    sized = near.groupBy("anchor").agg(F.sum(size).alias("all_bytes"))
+    total = sized.where(F.col("all_bytes") <= bucket).agg(F.coalesce(F.sum("all_bytes"), F.lit(0)).alias("b")).first()["b"]
     parts = max(1, -(-int(total) // bucket))
     owned = (
-        distinct.join(mixed.select("anchor", F.col("bytes").alias("all_bytes")), "anchor")
+        near.join(sized, "anchor")
         .select(
             F.col("owner.t1").alias("t1"),
             F.col("owner.t2").alias("t2"),
@@ -325,7 +342,7 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, bucket
     usual = contexts.where("bucket >= 0").repartition(max(parts, 1), "bucket").sortWithinPartitions("bucket", "anchor", "context")
     merged = usual.mapInArrow(_merged(gram, width // gram, shard), "anchor long, context long, runs array<long>")
     runs = whole.unionByName(merged)
-    if mixed.where(F.col("bytes") > bucket).take(1):
+    if sized.where(F.col("all_bytes") > bucket).take(1):
         strings = stage(
             contexts.where("bucket < 0").dropDuplicates(["anchor", "context"]).mapInArrow(_strings(width), "anchor long, context long, at long, string long"),
             "strings",
@@ -335,7 +352,7 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, bucket
             F.flatten(F.transform(F.sort_array(F.collect_list("at")), lambda x: F.array(x, x + 1))).alias("runs")
         )
         runs = runs.unionByName(single)
-    hits = found.drop("tie").join(runs, ["anchor", "context"]).select(
+    hits = found.select("t1", "t2", "anchor", "context", "a").join(runs, ["anchor", "context"]).select(
         "t1", "t2", F.transform("runs", lambda x: x + F.col("a")).alias("w")
     )
     spans = hits.groupBy("t1", "t2").agg(F.flatten(F.collect_list("w")).alias("windows"))
