@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 
 def jaro(a: str, b: str) -> float:
-    """Matches within half the longer name, less half their transpositions."""
+    """Matches within half the longer name, less their transpositions (pairs out of order, counted whole)."""
     if a == b:
         return 1.0 if a else 0.0
     n, m = len(a), len(b)
@@ -29,7 +29,7 @@ def jaro(a: str, b: str) -> float:
     if not k:
         return 0.0
     second = [b[j] for j in range(m) if not free[j]]
-    half = sum(x != y for x, y in zip(first, second, strict=True)) / 2
+    half = sum(x != y for x, y in zip(first, second, strict=True)) // 2
     return (k / n + k / m + (k - half) / k) / 3
 
 

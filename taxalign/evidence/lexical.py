@@ -47,8 +47,7 @@ def weighted_jaccard_pairs(pairs: DataFrame, freq: DataFrame, scheme: str = "inv
     """``cat, x, y, score``: Jaccard with rare tokens weighing more, for ``pairs(cat, x, y)``.
 
     ``freq(cat, tok, tf)`` gives the weights. Each distinct name is split and weighed once;
-    its tokens travel as a map, so a pair costs two lookups of its own size. Sums of doubles
-    differ by their order, so scores are rounded to nine digits.
+    its tokens travel as a map, so a pair costs two lookups of its own size.
     """
     sizes = freq.groupBy("cat").agg(F.max("tf").alias("n"))
     weights = freq.join(sizes, "cat").select("cat", "tok", _token_weight(F.col("tf"), F.col("n"), scheme).alias("w"))
@@ -69,7 +68,7 @@ def weighted_jaccard_pairs(pairs: DataFrame, freq: DataFrame, scheme: str = "inv
         .join(left, ["cat", "x"])
         .join(right, ["cat", "y"])
         .withColumn("shared", shared)
-        .select("cat", "x", "y", F.round(F.try_divide("shared", F.col("tx") + F.col("ty") - F.col("shared")), 9).alias("score"))
+        .select("cat", "x", "y", F.least(F.try_divide("shared", F.col("tx") + F.col("ty") - F.col("shared")), F.lit(1.0)).alias("score"))
     )
 
 

@@ -99,13 +99,13 @@ def bigram_dice_pairs(spark: SparkSession, d: str) -> DataFrame:
 @query
 def weighted_jaccard_pairs(spark: SparkSession, d: str) -> DataFrame:
     scored = lexical.weighted_jaccard_pairs(workloads.candidates(spark, d), workloads.frequency(spark, d))
-    return scored.select("cat", "x", "y", six("score"))
+    return scored.select("cat", "x", "y", F.round(F.col("score") + 1e-9, 6).alias("score"))
 
 
 @query
 def weighted_jaccard_idf(spark: SparkSession, d: str) -> DataFrame:
     scored = lexical.weighted_jaccard_pairs(workloads.candidates(spark, d), workloads.frequency(spark, d), "idf")
-    return scored.select("cat", "x", "y", six("score"))
+    return scored.select("cat", "x", "y", F.round(F.col("score") + 1e-9, 6).alias("score"))
 
 
 @query
