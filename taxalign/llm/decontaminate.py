@@ -27,7 +27,7 @@ WINDOW = 10
 #: Bytes of benchmark text searched at once; the size is checked before anything is sent.
 MAX_PART = 32 << 20
 #: Training text of one shard, in bytes.
-SHARD = 8 << 20
+SHARD = 2 << 20
 
 
 class Probe:

@@ -30,7 +30,7 @@ from taxalign.session import stage
 WIDTH = 400
 GRAM = 50
 #: Bytes of context merged in one task, and of one shard of it.
-BUCKET, SHARD = 2 << 20, 512 << 10
+BUCKET, SHARD = 1 << 20, 256 << 10
 
 
 def _order(symbols: np.ndarray) -> np.ndarray:
@@ -214,9 +214,9 @@ def _cut(width: int):
 
     def run(batches):
         for batch in batches:
-            texts, wanted = batch.column("text").to_pylist(), batch.column("wanted").to_pylist()
-            for text, own in zip(texts, wanted, strict=True):
-                raw = text.encode()
+            for row in range(batch.num_rows):
+                one = batch.slice(row, 1)
+                raw, own = one.column("text")[0].as_py().encode(), one.column("wanted")[0].as_py()
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array([w["bucket"] for w in own], pa.int64()),
