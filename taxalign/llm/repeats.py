@@ -66,19 +66,36 @@ class Strided:
         step = np.minimum(gram, size)
         back = np.where(inner >= step, inner - step, size - step + inner)
         self.before = self.first[self.text] + back
-        self.longest = int(length.max()) if len(length) else 0
 
 
 class Transform:
     """Sorted places of one shard and the symbol before each: its Burrows-Wheeler transform."""
 
-    def __init__(self, strided: Strided, places: np.ndarray, rounds: int):
-        order = places
-        for _ in range(rounds):
-            back = strided.before[order]
-            order = back[_order(strided.name[back])]
-        self.places = order
-        self.symbols = strided.name[strided.before[order]]
+    def __init__(self, strided: Strided, low: int, high: int):
+        name, after = strided.name[low:high], np.empty(high - low, np.int64)
+        after[strided.before[low:high] - low] = np.arange(high - low)
+        order = _order(name)
+        rank = _ranks(order, name)
+        # rank pairs of neighbours twice as far apart each time, until all places differ
+        while len(order) and rank[order[-1]] < len(order) - 1:
+            ahead = rank[after]
+            order = _order(ahead)
+            order = order[_order(rank[order])]
+            rank = _ranks(order, rank, ahead)
+            after = after[after]
+        self.places = order + low
+        self.symbols = strided.name[strided.before[self.places]]
+
+
+def _ranks(order: np.ndarray, *keys: np.ndarray) -> np.ndarray:
+    """Dense ranks of places sorted by equal-or-rising keys."""
+    fresh = np.zeros(len(order), bool)
+    for k in keys:
+        k = k[order]
+        fresh[1:] |= k[1:] != k[:-1]
+    rank = np.empty(len(order), np.int64)
+    rank[order] = np.cumsum(fresh)
+    return rank
 
 
 def merge(shards: list[Transform], rounds: int) -> tuple[np.ndarray, np.ndarray]:
@@ -118,10 +135,7 @@ def repeated_places(data: np.ndarray, off: np.ndarray, gram: int, steps: int, sh
         if strided.first[k] - strided.first[cuts[-1]] >= shard:
             cuts.append(k)
     cuts.append(n)
-    rounds = strided.longest // gram + 2
-    parts = [
-        Transform(strided, np.arange(strided.first[a], strided.first[b]), rounds) for a, b in zip(cuts, cuts[1:], strict=False)
-    ]
+    parts = [Transform(strided, int(strided.first[a]), int(strided.first[b])) for a, b in zip(cuts, cuts[1:], strict=False)]
     places, common = merge(parts, steps)
     again = common >= steps
     twice = again.copy()
@@ -174,17 +188,17 @@ def _anchors(width: int, gram: int):
                 end = np.minimum(x + width - half, len(data))
                 right = np.where(x - b < half, ranges(sums, x, end).view(np.int64), 0)
             else:
-                a = b = owner = anchor = context = tied = left = right = np.zeros(0, np.int64)
+                a = b = owner = anchor = context = tied = left = right = x = np.zeros(0, np.int64)
             begin = pa.array(np.searchsorted(owner, np.arange(n + 1)), pa.int32())
             shift = off[:-1][owner] if len(owner) else owner
             texts = [data[off[i] : off[i + 1]].tobytes() for i in range(n)]
             col = {k: batch.column(batch.schema.get_field_index(k)) for k in ("doc_id", "t1", "t2")}
             lists = [
-                pa.ListArray.from_arrays(begin, pa.array(x, pa.int64())) for x in (anchor, context, a - shift, b - shift, (tied > 0).astype(np.int64), left, right)
+                pa.ListArray.from_arrays(begin, pa.array(x, pa.int64())) for x in (anchor, context, a - shift, b - shift, (tied > 0).astype(np.int64), left, right, x - a)
             ]
             yield pa.RecordBatch.from_arrays(
                 [*col.values(), pa.array(np.diff(off)), pa.array([hashlib.sha256(t).hexdigest() for t in texts]), *lists],
-                ["doc_id", "t1", "t2", "n_bytes", "whole_sha", "anchor", "context", "a", "b", "tie", "left", "right"],
+                ["doc_id", "t1", "t2", "n_bytes", "whole_sha", "anchor", "context", "a", "b", "tie", "left", "right", "place"],
             )
 
     return run
@@ -222,9 +236,10 @@ def _cut(width: int):
                         pa.array([w["bucket"] for w in own], pa.int64()),
                         pa.array([w["anchor"] for w in own], pa.int64()),
                         pa.array([w["context"] for w in own], pa.int64()),
+                        pa.array([w["shift"] for w in own], pa.int64()),
                         pa.array([raw[w["a"] : w["b"] + width] for w in own], pa.binary()),
                     ],
-                    ["bucket", "anchor", "context", "bytes"],
+                    ["bucket", "anchor", "context", "shift", "bytes"],
                 )
 
     return run
@@ -244,13 +259,14 @@ def _merged(gram: int, steps: int, shard: int):
             off = np.concatenate([[0], np.cumsum([len(r) for r in raw])]).astype(np.int64)
             masks = repeated_places(np.frombuffer(b"".join(raw), np.uint8), off, gram, steps, shard)
             some = [i for i, m in enumerate(masks) if m.any()]
+            shift = table["shift"].to_pylist()
             if some:
                 keep = pa.array(some)
                 yield pa.RecordBatch.from_arrays(
                     [
                         table["anchor"].combine_chunks().take(keep),
                         table["context"].combine_chunks().take(keep),
-                        pa.array([_runs(masks[i]) for i in some], pa.list_(pa.int64())),
+                        pa.array([[x + shift[i] for x in _runs(masks[i])] for i in some], pa.list_(pa.int64())),
                     ],
                     ["anchor", "context", "runs"],
                 )
@@ -263,13 +279,13 @@ def _strings(width: int):
 
     def run(batches):
         for batch in batches:
-            cols = [batch.column(c).to_pylist() for c in ("anchor", "context", "bytes")]
-            for anchor, context, raw in zip(*cols, strict=True):
+            cols = [batch.column(c).to_pylist() for c in ("anchor", "context", "shift", "bytes")]
+            for anchor, context, shift, raw in zip(*cols, strict=True):
                 at = np.arange(len(raw) - width + 1)
                 sums = prefix(byte_values(np.frombuffer(raw, np.uint8)))
                 h = ranges(sums, at, at + width).view(np.int64)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.full(len(at), anchor)), pa.array(np.full(len(at), context)), pa.array(at), pa.array(h)],
+                    [pa.array(np.full(len(at), anchor)), pa.array(np.full(len(at), context)), pa.array(at + shift), pa.array(h)],
                     ["anchor", "context", "at", "string"],
                 )
 
@@ -284,20 +300,19 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, bucket
     """
     if width % gram:
         raise ValueError("width must be a multiple of gram")
-    schema = "doc_id long, t1 long, t2 long, n_bytes long, whole_sha string, anchor array<long>, context array<long>, a array<long>, b array<long>, tie array<long>, left array<long>, right array<long>"
+    schema = "doc_id long, t1 long, t2 long, n_bytes long, whole_sha string, anchor array<long>, context array<long>, a array<long>, b array<long>, tie array<long>, left array<long>, right array<long>, place array<long>"
     keyed = _keyed(docs)
     texts = stage(keyed.mapInArrow(_anchors(width, gram), schema), "anchors")
     classes = stage(texts.groupBy("t1", "t2").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("copies")), "classes")
     reps = texts.join(_renamed(classes, "rep", "copies"), _same("doc_id")).drop("c1", "c2", "c3")
     reps = reps.dropDuplicates(["t1", "t2"])
-    found = reps.select("t1", "t2", F.explode(F.arrays_zip("anchor", "context", "a", "b", "tie", "left", "right")).alias("x")).select("t1", "t2", "x.*")
+    found = reps.select("t1", "t2", F.explode(F.arrays_zip("anchor", "context", "a", "b", "tie", "left", "right", "place")).alias("x")).select("t1", "t2", "x.*")
     found = stage(found, "found")
     distinct = found.groupBy("anchor", "context").agg(
-        F.count(F.lit(1)).alias("n"), F.min(F.struct("t1", "t2", "a", "b")).alias("owner"), F.max("tie").alias("tie"),
+        F.count(F.lit(1)).alias("n"), F.min(F.struct("t1", "t2", "a", "b", "place")).alias("owner"), F.max("tie").alias("tie"),
         F.min("left").alias("left"), F.min("right").alias("right"),
     )
     distinct = stage(distinct, "contexts")
-    size = F.col("owner.b") - F.col("owner.a") + width
     anchors = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds"), F.sum("n").alias("all"), F.max("tie").alias("tie"))
     anchors = stage(anchors.where("all > 1 or tie > 0"), "repeated")
     # (a) contexts that occur twice repeat as a whole
@@ -315,8 +330,20 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, bucket
         return met.select("anchor", side, F.lit(True).alias(f"{side}_again"))
 
     near = near.join(again("left"), ["anchor", "left"], "left").join(again("right"), ["anchor", "right"], "left")
-    near = stage(near.where("left_again or right_again or tie > 0"), "near")
-    sized = near.groupBy("anchor").agg(F.sum(size).alias("all_bytes"))
+    near = near.where("left_again or right_again or tie > 0")
+    # where only one half occurs again, only the strings that hold it can repeat
+    a, b, half = F.col("owner.a"), F.col("owner.b"), (width - gram) // 2
+    border = a + F.col("owner.place") - half
+    whole_left = F.coalesce("left_again", F.lit(False)) | (F.col("tie") > 0)
+    whole_right = F.coalesce("right_again", F.lit(False)) | (F.col("tie") > 0)
+    near = near.withColumns(
+        {
+            "from": F.when(whole_left, a).otherwise(F.greatest(a, border + 1)),
+            "to": F.when(whole_right, b).otherwise(F.least(b, border)),
+        }
+    )
+    near = stage(near, "near")
+    sized = near.groupBy("anchor").agg(F.sum(F.col("to") - F.col("from") + width).alias("all_bytes"))
     total = sized.where(F.col("all_bytes") <= bucket).agg(F.coalesce(F.sum("all_bytes"), F.lit(0)).alias("b")).first()["b"]
     parts = max(1, -(-int(total) // bucket))
     owned = (
@@ -328,8 +355,9 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, bucket
                 F.when(F.col("all_bytes") <= bucket, F.pmod(F.xxhash64("anchor"), F.lit(parts))).otherwise(F.lit(-1)).alias("bucket"),
                 "anchor",
                 "context",
-                F.col("owner.a").alias("a"),
-                F.col("owner.b").alias("b"),
+                F.col("from").alias("a"),
+                F.col("to").alias("b"),
+                (F.col("from") - F.col("owner.a")).alias("shift"),
             ).alias("w"),
         )
         .groupBy("t1", "t2")
@@ -337,7 +365,7 @@ def repeated_spans(docs: DataFrame, width: int = WIDTH, gram: int = GRAM, bucket
     )
     owned = owned.join(classes.select("t1", "t2", "rep"), ["t1", "t2"])
     cut = keyed.join(_renamed(owned, "rep", "wanted"), _same("doc_id")).select("text", "wanted")
-    contexts = cut.mapInArrow(_cut(width), "bucket long, anchor long, context long, bytes binary")
+    contexts = cut.mapInArrow(_cut(width), "bucket long, anchor long, context long, shift long, bytes binary")
     contexts = stage(contexts, "bytes")
     usual = contexts.where("bucket >= 0").repartition(max(parts, 1), "bucket").sortWithinPartitions("bucket", "anchor", "context")
     merged = usual.mapInArrow(_merged(gram, width // gram, shard), "anchor long, context long, runs array<long>")
