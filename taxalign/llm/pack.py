@@ -24,7 +24,9 @@ END = 2
 #: Pieces packed together in one task; their numbers alone are held, about 100 bytes each.
 GROUP = 200_000
 #: Rounds of local search in a group.
-ROUNDS = 60
+ROUNDS = 200
+#: Bins tried as the one to empty before a round gives up.
+SOURCES = 64
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 _ENCODERS: dict = {}
@@ -104,10 +106,10 @@ def best_fit(lengths: list[int], capacity: int) -> list[list[int]]:
 def local_search(bins: list[list[int]], lengths: list[int], capacity: int, rounds: int = ROUNDS) -> list[list[int]]:
     """Empty bins by exchanges that raise the sum of squared fills.
 
-    Only underfull bins take part. For the emptiest bin, each piece is moved into a bin with
-    room, or exchanged one for one, or one against two, so that the fuller bin gets fuller;
-    every step raises the squared fill, and a bin whose last piece leaves is gone. Stops when
-    the bound (total length over capacity) is met or no exchange helps.
+    Only underfull bins take part. For a bin, emptiest first, each piece is moved into a fuller
+    bin with room, or exchanged there against one or two shorter pieces, so that the fuller bin
+    gets fuller; every step raises the squared fill, and a bin whose last piece leaves is gone.
+    Stops when the bound (total length over capacity) is met or no exchange helps.
     """
     bound = -(-sum(lengths) // capacity)
     fill = {b: sum(lengths[i] for i in bins[b]) for b in range(len(bins))}
@@ -116,38 +118,44 @@ def local_search(bins: list[list[int]], lengths: list[int], capacity: int, round
     for _ in range(rounds):
         if alive <= bound or len(open_) < 2:
             break
-        source = open_[-1]
         changed = False
-        for i in sorted(bins[source], key=lambda i: -lengths[i]):
-            size = lengths[i]
-            for b in open_[:-1]:
-                free = capacity - fill[b]
-                if not free:
-                    continue
-                if size <= free:
-                    out: list[int] = []
-                else:
-                    out = _exchange(bins[b], lengths, size, free, fill[b], fill[source])
-                    if not out:
-                        continue
-                bins[source].remove(i)
-                for j in out:
-                    bins[b].remove(j)
-                bins[b].append(i)
-                bins[source] += out
-                moved = size - sum(lengths[j] for j in out)
-                fill[b] += moved
-                fill[source] -= moved
-                changed = True
+        for at in range(len(open_) - 1, max(0, len(open_) - 1 - SOURCES), -1):
+            source = open_[at]
+            changed = _empty(source, open_[:at], bins, lengths, fill, capacity)
+            if changed:
                 break
-        if not bins[source]:
-            alive -= 1
         if not changed:
             break
+        alive -= not bins[source]
         open_ = sorted((b for b in open_ if bins[b] and fill[b] < capacity), key=lambda b: (-fill[b], b))
     return [b for b in bins if b]
 
 
+def _empty(source: int, fuller: list[int], bins: list[list[int]], lengths: list[int], fill: dict, capacity: int) -> bool:
+    """Moves or exchanges pieces of one bin into fuller ones; true if any was."""
+    changed = False
+    for i in sorted(bins[source], key=lambda i: -lengths[i]):
+        size = lengths[i]
+        for b in fuller:
+            free = capacity - fill[b]
+            if not free or fill[b] < fill[source]:
+                continue
+            out = [] if size <= free else _exchange(bins[b], lengths, size, free, fill[b], fill[source])
+            if size > free and not out:
+                continue
+            bins[source].remove(i)
+            for j in out:
+                bins[b].remove(j)
+            bins[b].append(i)
+            bins[source] += out
+            moved = size - sum(lengths[j] for j in out)
+            fill[b] += moved
+            fill[source] -= moved
+            changed = True
+            break
+    return changed
+
+
 def _exchange(own: list[int], lengths: list[int], size: int, free: int, fill: int, other: int) -> list[int]:
     """One or two pieces of the fuller bin that are shorter than ``size``, by the most gain."""
     best: tuple[int, list[int]] = (0, [])
