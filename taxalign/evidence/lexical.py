@@ -27,6 +27,20 @@ def bigram_dice(a: Column | str, b: Column | str, multiset: bool = False) -> Col
     return F.coalesce(F.try_divide(2.0 * both, F.size(x) + F.size(y)), F.lit(0.0))
 
 
+def dice_pairs(pairs: DataFrame, least: float = 0.0) -> DataFrame:
+    """``x, y, score`` of at least ``least`` for ``pairs(x, y)``: bigram Dice with every name split once.
+
+    Sizes alone bound the score, so pairs of unlike length are left out before sets are compared.
+    """
+    names = pairs.select(F.col("x").alias("name")).union(pairs.select("y")).distinct().select("name", bigrams("name").alias("b"))
+    left = names.select(F.col("name").alias("x"), F.col("b").alias("bx"))
+    right = names.select(F.col("name").alias("y"), F.col("b").alias("by"))
+    nx, ny = F.size("bx"), F.size("by")
+    joined = pairs.select("x", "y").join(left, "x").join(right, "y").where(2.0 * F.least(nx, ny) >= (least - 1e-9) * (nx + ny))
+    score = F.coalesce(F.try_divide(2.0 * F.size(F.array_intersect("bx", "by")), nx + ny), F.lit(0.0))
+    return joined.select("x", "y", score.alias("score")).where(F.round("score", 9) >= least)
+
+
 def token_frequency(names: DataFrame, cat: str, name: str) -> DataFrame:
     """``cat, tok, tf``: number of names of a category that hold a token."""
     rows = names.select(F.col(cat).alias("cat"), F.col(name).alias("name")).distinct()

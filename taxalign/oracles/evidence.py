@@ -10,10 +10,9 @@ _BIG = "list_distinct(list_transform(range(1, length(" + _NORM + ")), lambda i:
 _LINK = r"""<a href="/([^"]*)">([^<]*)</a>"""
 
 
-def _weighted(weight: str) -> str:
-    return with_views(
-        "cands names",
-        f"""
+def weighted_steps(weight: str) -> str:
+    """Steps that end in ``wj(cat, x, y, score)``, behind the views cands and names."""
+    return f"""
 with tok as (select cat, name, unnest({_TOK.format("name")}) as tok from names),
 tf as (select cat, tok, count(*) as tf from tok group by all),
 top as (select cat, max(tf) as n from tf group by 1),
@@ -24,12 +23,19 @@ shared as (
   select c.cat, c.x, c.y, sum(a.w) as s
   from cands c join bag a on a.cat = c.cat and a.name = c.x join bag b on b.cat = c.cat and b.name = c.y and b.tok = a.tok
   group by all
-)
-select c.cat, c.x, c.y, round(coalesce(s.s, 0) / (tx.s + ty.s - coalesce(s.s, 0)) + 1e-9, 6) as score
-from cands c join total tx on tx.cat = c.cat and tx.name = c.x join total ty on ty.cat = c.cat and ty.name = c.y
-left join shared s on s.cat = c.cat and s.x = c.x and s.y = c.y
-""",
-    )
+),
+wj as (
+  select c.cat, c.x, c.y, least(coalesce(s.s, 0) / (tx.s + ty.s - coalesce(s.s, 0)), 1.0) as score
+  from cands c join total tx on tx.cat = c.cat and tx.name = c.x join total ty on ty.cat = c.cat and ty.name = c.y
+  left join shared s on s.cat = c.cat and s.x = c.x and s.y = c.y
+)"""
+
+
+def _weighted(weight: str) -> str:
+    return with_views("cands names", weighted_steps(weight) + " select cat, x, y, round(score + 1e-9, 6) as score from wj")
+
+
+DICE = f"2 * len(list_intersect({_BIG.format('x')}, {_BIG.format('y')})) / (len({_BIG.format('x')}) + len({_BIG.format('y')}))"
 
 
 _BAG = """
@@ -81,9 +87,7 @@ select x, y, round(len(list_intersect({_TOK.format('x')}, {_TOK.format('y')}))
     ),
     "bigram_dice_pairs": with_views(
         "cands",
-        f"""
-select x, y, round(2 * len(list_intersect({_BIG.format('x')}, {_BIG.format('y')})) / (len({_BIG.format('x')}) + len({_BIG.format('y')})), 6) as score
-from cands""",
+        f"select x, y, round({DICE}, 6) as score from cands",
     ),
     "weighted_jaccard_pairs": _weighted("1 / t.tf"),
     "weighted_jaccard_idf": _weighted("ln(1 + top.n / t.tf)"),

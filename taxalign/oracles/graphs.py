@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from taxalign.oracles.evidence import DICE, weighted_steps
 from taxalign.oracles.views import with_views
 
 #: Least node of each node's component, by label spreading until nothing changes.
@@ -72,7 +73,23 @@ _ALL_BAGS = """, allbags as (
   select 'curated:all' as bag_id, 'c|' || ent as node, 'c|' || ent as key from curated
   union all select bag_id, 'm|' || node, 'm|' || key from order_bag)"""
 
+#: The fused graph: counts, senses and both lexical scores by noisy-or, weak edges left out.
+_GRAPH = (
+    weighted_steps("1 / t.tf")
+    + f""",
+dice as (select distinct x, y, {DICE} as score from cands),
+claim as (
+  select 'link' as source, form as x, ent as y, 1 / (1 + exp(1 - t)) as a from link
+  union all select 'sense', form, ent, 0.5 from sense
+  union all select 'wj', x, y, max(score) from wj where round(score, 9) >= 0.3 group by x, y
+  union all select 'dice', x, y, score from dice where round(score, 9) >= 0.8
+),
+fused as (select 'c|' || y as u, 'm|' || x as v, 1 - product(1 - a) as w from claim group by x, y)
+select u, v, round(w + 1e-9, 6) as w from fused where round(w, 9) >= 0.005"""
+)
+
 SQL = {
+    "graph_edges": with_views("cands names link sense", _GRAPH),
     "components": with_views("links2", _COMP + " select node, comp from label", recursive=True),
     "graph_stats": with_views(
         "links2",

@@ -93,7 +93,7 @@ def token_jaccard_pairs(spark: SparkSession, d: str) -> DataFrame:
 
 @query
 def bigram_dice_pairs(spark: SparkSession, d: str) -> DataFrame:
-    return workloads.candidates(spark, d).select("x", "y", F.round(lexical.bigram_dice("x", "y"), 6).alias("score"))
+    return lexical.dice_pairs(workloads.candidates(spark, d)).select("x", "y", six("score"))
 
 
 @query

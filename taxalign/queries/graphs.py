@@ -33,7 +33,7 @@ def _links(spark: SparkSession, d: str) -> DataFrame:
 
 @query
 def graph_edges(spark: SparkSession, d: str) -> DataFrame:
-    return workloads.graph(spark, d).select("u", "v", six("w"))
+    return workloads.graph(spark, d).select("u", "v", F.round(F.col("w") + 1e-9, 6).alias("w"))
 
 
 @query

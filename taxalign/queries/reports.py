@@ -101,10 +101,10 @@ def bag_ablation(spark: SparkSession, d: str) -> DataFrame:
     edges = workloads.graph(spark, d)
     # mentions of one brand and noun whose bigrams nearly agree are tied as well
     forms = fixtures.mention_category(spark, d).select("form", F.concat_ws("/", "noun", "brand").alias("cat"))
-    from taxalign.evidence.lexical import bigram_dice
+    from taxalign.evidence.lexical import dice_pairs
 
     pairs = forms.select("cat", F.col("form").alias("x")).join(forms.select("cat", F.col("form").alias("y")), "cat").where("x < y")
-    tied = pairs.select(F.concat(F.lit("m|"), "x").alias("u"), F.concat(F.lit("m|"), "y").alias("v"), bigram_dice("x", "y").alias("w")).where("w >= 0.9").distinct()
+    tied = dice_pairs(pairs, 0.9).select(F.concat(F.lit("m|"), "x").alias("u"), F.concat(F.lit("m|"), "y").alias("v"), F.col("score").alias("w")).distinct()
     edges = stage(edges.unionByName(tied), "edges")
     gold = stage(fixtures.gold(spark, d), "gold")
     from taxalign.baselines.markov import clusters_to_mapping

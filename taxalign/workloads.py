@@ -10,7 +10,7 @@ from taxalign.baselines.jaro_winkler import jaro_winkler_match
 from taxalign.baselines.markov import markov_mapping
 from taxalign.baselines.strongest import strongest_evidence
 from taxalign.evidence.fuse import drop_weak, noisy_or, score_claims
-from taxalign.evidence.lexical import bigram_dice, token_frequency, weighted_jaccard_pairs
+from taxalign.evidence.lexical import dice_pairs, token_frequency, weighted_jaccard_pairs
 from taxalign.evidence.negative import group_bags
 from taxalign.graph.solve import greedy_cut
 from taxalign.mapping import CURATED, MENTION, solved_mapping
@@ -48,13 +48,12 @@ def sense_claims(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def lexical_claims(spark: SparkSession, sf_dir: str, dice: bool = True) -> DataFrame:
-    pairs = candidates(spark, sf_dir)
+    pairs = stage(candidates(spark, sf_dir), "candidates")
     claim = lambda df, source: df.select(F.lit(source).alias("source"), "x", "y", F.lit(1).cast("long").alias("t"), "score")
     jaccard = weighted_jaccard_pairs(pairs, frequency(spark, sf_dir)).where(F.round("score", 9) >= MIN_JACCARD)
     out = claim(jaccard, "weighted_jaccard")
     if dice:
-        scored = pairs.select("x", "y", bigram_dice("x", "y").alias("score")).where(F.round("score", 9) >= MIN_DICE)
-        out = out.unionByName(claim(scored, "bigram_dice"))
+        out = out.unionByName(claim(dice_pairs(pairs, MIN_DICE), "bigram_dice"))
     return out
 
 
