@@ -20,8 +20,10 @@ from pyspark.sql import types as T
 from taxalign.llm.common import SOLID, SOLID_LOWER, Words, blocks, byte_values, covered, mix, per_doc, prefix, ranges
 from taxalign.session import stage
 
-#: A document needs so many words, before and after lines are removed.
+#: A document needs so many words; so many, and this share of them, must be left when lines are removed.
 MIN_WORDS = 20
+LEFT_WORDS = 5
+LEFT_SHARE = 0.25
 #: Percent of words in repeated windows beyond which a document fails.
 MAX_REPEAT = 30
 WINDOW = 8
@@ -134,6 +136,11 @@ def _frequent(stats: DataFrame, line_docs: int, share: float) -> DataFrame:
     return counts.join(hosts, "host_key").where(F.col("n") > F.col("docs") * share).select("line")
 
 
+def _enough(words, removed):
+    """Whether a document without its frequent lines is still one."""
+    return (words - removed >= LEFT_WORDS) & (words - removed >= LEFT_SHARE * words)
+
+
 def evaluate(
     docs: DataFrame,
     min_words: int = MIN_WORDS,
@@ -162,7 +169,7 @@ def evaluate(
         "n_repeat_words",
         removed.alias("removed_words"),
         failed.alias("base_failed"),
-        (~failed & (F.col("n_words") - removed >= min_words)).alias("kept"),
+        (~failed & _enough(F.col("n_words"), removed)).alias("kept"),
     )
 
 
@@ -203,7 +210,8 @@ def clean(docs: DataFrame, min_words: int = MIN_WORDS, line_docs: int = LINE_DOC
                 twice = at[times[back] > 1]
                 repeat = per_doc(covered(len(words.start), twice, twice + WINDOW), words.first)
                 left = words.count - np.bincount(lines.doc[bad], lines.words[bad], n).astype(np.int64)
-                keep = (left >= min_words) & (100 * repeat <= MAX_REPEAT * words.count)
+                enough = (left >= LEFT_WORDS) & (left >= LEFT_SHARE * words.count)
+                keep = (words.count >= min_words) & enough & (100 * repeat <= MAX_REPEAT * words.count)
                 texts = batch.column("text").to_pylist()
                 cut: dict[int, list] = {}
                 for d, s, e in zip(lines.doc[bad].tolist(), lines.start[bad].tolist(), lines.end[bad].tolist(), strict=True):
@@ -229,7 +237,7 @@ def clean(docs: DataFrame, min_words: int = MIN_WORDS, line_docs: int = LINE_DOC
         F.sum("l.line_words").alias("removed"), F.collect_set("line").alias("cut")
     )
     verdict = stats.drop("lines", "line_words").dropDuplicates(["row_key"]).join(gone, "row_key", "left").where(
-        ~failed & (F.col("n_words") - F.coalesce("removed", F.lit(0)) >= min_words)
+        ~failed & _enough(F.col("n_words"), F.coalesce("removed", F.lit(0)))
     )
     joined = docs.join(
         verdict.select(F.col("row_key").alias("kept_key"), F.col("cut").alias("cut_lines")),
