@@ -227,31 +227,53 @@ def walk(n: int, u: np.ndarray, v: np.ndarray, w: np.ndarray, seeds: np.ndarray,
     return r
 
 
-def markov(n: int, u: np.ndarray, v: np.ndarray, w: np.ndarray, inflation: float, prune: float, max_iter: int) -> np.ndarray:
-    """Markov clustering: least node of each node's cluster. Columns are sparse, expansion is a sorted sum."""
+def markov(
+    n: int, u: np.ndarray, v: np.ndarray, w: np.ndarray, inflation: float, prune: float, max_iter: int, select: int = 60, chunk: int = 4_000_000
+) -> np.ndarray:
+    """Markov clustering: least node of each node's cluster.
+
+    Columns are sparse and sorted; expansion takes ranges of columns of about ``chunk``
+    products, so memory does not follow the square. Entries under ``prune`` go, and of the
+    rest the ``select`` largest of a column stay, as is usual for this clustering.
+    """
     loops = np.arange(n)
     i, j, p = np.concatenate([u, v, loops]), np.concatenate([v, u, loops]), np.concatenate([w, w, np.ones(n)])
 
     def tidy(i, j, p):
-        key = j * n + i
-        known, back = np.unique(key, return_inverse=True)
-        p = np.bincount(back, p)
-        return known % n, known // n, p
+        known, back = np.unique(j * n + i, return_inverse=True)
+        return known % n, known // n, np.bincount(back, p)
 
     def normal(i, j, p):
         return i, j, p / np.bincount(j, p, n)[j]
 
-    i, j, p = normal(*tidy(i, j, p))
-    for _ in range(max_iter):
+    def trimmed(i, j, p):
+        i, j, p = normal(i, j, p)
+        big = p >= prune
+        i, j, p = i[big], j[big], p[big]
+        order = np.lexsort((i, -np.round(p, 12), j))
+        place = np.arange(len(j)) - np.searchsorted(j[order], j[order], "left")
+        keep = np.sort(order[place < select])
+        return normal(i[keep], j[keep], p[keep])
+
+    def square(i, j, p):
         begin = np.searchsorted(j, np.arange(n + 1))
-        # column j of the square gathers, for each entry (k, j), column k
         count = (begin[1:] - begin[:-1])[i]
-        own = np.repeat(np.arange(len(i)), count)
-        inner = np.arange(count.sum()) - np.repeat(np.cumsum(count) - count, count) + begin[i[own]]
-        ni, nj, np_ = tidy(i[inner], j[own], p[inner] * p[own])
-        ni, nj, np_ = normal(ni, nj, np_**inflation)
-        big = np_ >= prune
-        ni, nj, np_ = normal(ni[big], nj[big], np_[big])
+        load = np.concatenate([[0], np.cumsum(count)])[begin]
+        out, a = [], 0
+        while a < n:
+            b = max(a + 1, int(np.searchsorted(load, load[a] + chunk, "right")) - 1)
+            part = slice(begin[a], begin[b])
+            c = count[part]
+            own = np.repeat(np.arange(part.start, part.stop), c)
+            inner = np.arange(c.sum()) - np.repeat(np.cumsum(c) - c, c) + begin[i[own]]
+            x, y, z = tidy(i[inner], j[own], p[inner] * p[own])
+            out.append(trimmed(x, y, z**inflation))
+            a = b
+        return tuple(np.concatenate(c) for c in zip(*out, strict=True))
+
+    i, j, p = normal(*tidy(i, j, p))
+    for _ in range(max_iter):
+        ni, nj, np_ = square(i, j, p)
         same = len(ni) == len(i) and (ni == i).all() and (nj == j).all() and np.abs(np_ - p).max() < 1e-6
         i, j, p = ni, nj, np_
         if same:
