@@ -11,7 +11,7 @@ from taxalign.baselines.jaro_winkler import all_pairs_match, jaro_winkler_match
 from taxalign.baselines.strongest import strongest_evidence
 from taxalign.graph import build, giant, solve
 from taxalign.graph.components import components as find_components
-from taxalign.mapping import CURATED, solved_mapping, to_mapping, two_curated
+from taxalign.mapping import CURATED, solved_mapping, two_curated
 from taxalign.queries.evidence import six
 from taxalign.session import load, stage
 
