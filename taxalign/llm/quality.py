@@ -4,9 +4,8 @@ A line is its words, A-Z lowered, joined by single spaces. Per host, documents h
 line are counted; a line above the limits is removed wherever it stands, and a document
 that keeps too few words is rejected.
 
-Copies are no boilerplate, so documents are told apart, for one line, by the longest other
-line they hold: exact copies count once, and near copies nearly so, while a footer under
-different texts counts for each of them.
+Copies are no boilerplate, so a host's documents are told apart by their texts: exact copies
+count once. Texts that differ at all, near copies among them, count each.
 """
 
 from __future__ import annotations
@@ -44,8 +43,6 @@ _COLUMNS = [
     ("n_symbols", "long", pa.int64()),
     ("n_dup_lines", "long", pa.int64()),
     ("n_repeat_words", "long", pa.int64()),
-    ("longest", "long", pa.int64()),
-    ("second", "long", pa.int64()),
     ("lines", "array<long>", pa.list_(pa.int64())),
     ("line_words", "array<long>", pa.list_(pa.int64())),
 ]
@@ -101,13 +98,10 @@ def _stats(batches):
 
         _, first, back = np.unique(_apart(lines.key, lines.doc), return_index=True, return_inverse=True)
         total = np.bincount(back, lines.words, len(first)).astype(np.int64)
-        order = np.lexsort((lines.key[first], -lines.words[first], lines.doc[first]))
+        order = np.lexsort((lines.key[first], lines.doc[first]))
         first, total = first[order], total[order]
         doc, key = lines.doc[first], lines.key[first].view(np.int64)
         begin = np.searchsorted(doc, np.arange(n + 1))
-        padded = np.concatenate([key, [0, 0]])
-        longest = np.where(np.diff(begin) > 0, padded[begin[:-1]], 0)
-        second = np.where(np.diff(begin) > 1, padded[begin[:-1] + 1], longest)
         offsets = pa.array(begin, pa.int32())
         yield pa.RecordBatch.from_arrays(
             [
@@ -117,8 +111,6 @@ def _stats(batches):
                 pa.array(per_doc(_SYMBOL[data], off), pa.int64()),
                 pa.array(np.bincount(lines.doc[again], minlength=n), pa.int64()),
                 pa.array(per_doc(covered(len(words.start), twice, twice + WINDOW), words.first), pa.int64()),
-                pa.array(longest, pa.int64()),
-                pa.array(second, pa.int64()),
                 pa.ListArray.from_arrays(offsets, pa.array(key, pa.int64())),
                 pa.ListArray.from_arrays(offsets, pa.array(total, pa.int64())),
             ],
@@ -129,10 +121,8 @@ def _stats(batches):
 def _frequent(stats: DataFrame, line_docs: int, share: float) -> DataFrame:
     """``line``: keys of the lines above both limits of their host."""
     hosts = stats.groupBy("host_key").agg(F.countDistinct("text_key").alias("docs"))
-    told = stats.select(
-        "host_key", F.explode("lines").alias("line"), "longest", "second"
-    ).select("host_key", "line", F.when(F.col("line") == F.col("longest"), F.col("second")).otherwise(F.col("longest")).alias("other"))
-    counts = told.distinct().groupBy("host_key", "line").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= line_docs)
+    held = stats.select("host_key", "text_key", F.explode("lines").alias("line")).distinct()
+    counts = held.groupBy("host_key", "line").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= line_docs)
     return counts.join(hosts, "host_key").where(F.col("n") > F.col("docs") * share).select("line")
 
 

@@ -31,6 +31,16 @@ def test_frequent_lines(spark):
     assert got[200].kept and got[200].removed_words == 0 and got[300].removed_words == 0
 
 
+def test_lines_shared_together_count_per_document(spark):
+    """Two frequent lines longer than all others of their documents hide neither each other nor a shorter one."""
+    first, second, third = (" ".join(f"{c}{k}" for k in range(n)) for c, n in (("f", 20), ("g", 18), ("h", 5)))
+    rows = [(i, "\n".join([" ".join(f"w{i}_{k}" for k in range(10)), first, second, third]), "h") for i in range(40)]
+    rows += [(100 + i, "\n".join(" ".join(f"c{n}_{k}" for k in range(15)) for n in range(2)), "h") for i in range(40)]
+    got = {r.doc_id: r for r in quality.evaluate(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()}
+    assert all(got[i].removed_words == 43 and not got[i].kept for i in range(40))
+    assert all(got[100 + i].removed_words == 0 and got[100 + i].kept for i in range(40))
+
+
 @pytest.mark.parametrize("sent", [2_000_000, 0])
 def test_cleaning(spark, monkeypatch, sent):
     """Both ways, with keys sent and with keys joined, give the same texts."""
