@@ -228,13 +228,12 @@ def walk(n: int, u: np.ndarray, v: np.ndarray, w: np.ndarray, seeds: np.ndarray,
 
 
 def markov(
-    n: int, u: np.ndarray, v: np.ndarray, w: np.ndarray, inflation: float, prune: float, max_iter: int, select: int = 60, chunk: int = 4_000_000
+    n: int, u: np.ndarray, v: np.ndarray, w: np.ndarray, inflation: float, prune: float, max_iter: int, chunk: int = 4_000_000
 ) -> np.ndarray:
     """Markov clustering: least node of each node's cluster.
 
     Columns are sparse and sorted; expansion takes ranges of columns of about ``chunk``
-    products, so memory does not follow the square. Entries under ``prune`` go, and of the
-    rest the ``select`` largest of a column stay, as is usual for this clustering.
+    products, so memory does not follow the square. Only entries under ``prune`` go.
     """
     loops = np.arange(n)
     i, j, p = np.concatenate([u, v, loops]), np.concatenate([v, u, loops]), np.concatenate([w, w, np.ones(n)])
@@ -243,17 +242,21 @@ def markov(
         known, back = np.unique(j * n + i, return_inverse=True)
         return known % n, known // n, np.bincount(back, p)
 
+    def summed(a, b, i, j, p):
+        if (b - a) * n > 4 * chunk:
+            return tidy(i, j, p)
+        # few wide columns: a full range of sums costs less than sorting
+        total = np.bincount((j - a) * n + i, p, (b - a) * n)
+        known = np.flatnonzero(total)
+        return known % n, known // n + a, total[known]
+
     def normal(i, j, p):
         return i, j, p / np.bincount(j, p, n)[j]
 
     def trimmed(i, j, p):
         i, j, p = normal(i, j, p)
         big = p >= prune
-        i, j, p = i[big], j[big], p[big]
-        order = np.lexsort((i, -np.round(p, 12), j))
-        place = np.arange(len(j)) - np.searchsorted(j[order], j[order], "left")
-        keep = np.sort(order[place < select])
-        return normal(i[keep], j[keep], p[keep])
+        return normal(i[big], j[big], p[big])
 
     def square(i, j, p):
         begin = np.searchsorted(j, np.arange(n + 1))
@@ -266,7 +269,7 @@ def markov(
             c = count[part]
             own = np.repeat(np.arange(part.start, part.stop), c)
             inner = np.arange(c.sum()) - np.repeat(np.cumsum(c) - c, c) + begin[i[own]]
-            x, y, z = tidy(i[inner], j[own], p[inner] * p[own])
+            x, y, z = summed(a, b, i[inner], j[own], p[inner] * p[own])
             out.append(trimmed(x, y, z**inflation))
             a = b
         return tuple(np.concatenate(c) for c in zip(*out, strict=True))

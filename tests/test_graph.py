@@ -179,6 +179,32 @@ def test_markov_splits_two_cliques(spark):
     assert got["p"] == got["q"] == got["r"] != got["x"] == got["y"] == got["z"]
 
 
+def test_markov_keeps_every_entry_above_the_threshold():
+    """Against dense matrices, on a graph whose columns pass 60 entries; in one range of columns and in many."""
+    rng = np.random.default_rng(0)
+    n = 300
+    u, v = np.triu_indices(n, 1)
+    some = rng.random(len(u)) < 0.05
+    u, v, w = u[some], v[some], np.round(rng.random(some.sum()), 3) + 0.001
+    m = np.eye(n)
+    m[u, v] = m[v, u] = w
+    m /= m.sum(0)
+    for _ in range(100):
+        before = m
+        m = (m @ m) ** 2
+        m /= m.sum(0)
+        m[m < 1e-5] = 0
+        m /= m.sum(0)
+        if np.abs(m - before).max() < 1e-6:
+            break
+    tied = (m > 0) | (m.T > 0) | np.eye(n, dtype=bool)
+    want = np.arange(n)
+    for _ in range(n):
+        want = np.array([want[row].min() for row in tied])
+    for chunk in (4_000_000, 500):
+        assert (kernel.markov(n, u, v, w, 2.0, 1e-5, 100, chunk=chunk) == want).all()
+
+
 def test_reductions_keep_the_least_cut():
     rng = random.Random(3)
     from pyspark.sql import SparkSession
