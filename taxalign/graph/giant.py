@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -10,7 +12,7 @@ from taxalign.graph.solve import greedy_cut
 from taxalign.session import stage
 
 
-def insert_in_order_distributed(edges: DataFrame, bags: DataFrame, max_rounds: int = 200, stop_at: int = 0) -> DataFrame:
+def insert_in_order_distributed(edges: DataFrame, bags: DataFrame, max_rounds: int | None = None, stop_at: int = 0) -> DataFrame:
     """``u, v, w, kept, cu, cv``: the greedy result, edge for edge, by rounds of joins.
 
     In every round, on the graph of clusters: edges inside a cluster are kept; edges whose
@@ -18,15 +20,15 @@ def insert_in_order_distributed(edges: DataFrame, bags: DataFrame, max_rounds: i
     is first among the undecided ones at both its clusters, or at one cluster without any bag
     key, is accepted. Accepted edges are contracted. Rounds end when nothing is undecided, or
     when at most ``stop_at`` undecided edges are left, which one kernel call then finishes.
+    A round that decides nothing, or edges undecided after ``max_rounds``, are an error.
     """
     order = F.struct(-F.round("w", 9), "u", "v")
     e = stage(edges.select("u", "v", F.col("w").cast("double").alias("w")).withColumn("o", order), "giant")
     nodes = e.select(F.col("u").alias("node")).union(e.select("v")).distinct()
     label = stage(nodes.select("node", F.col("node").alias("comp")), "giant")
     held = stage(bags.select("bag_id", "node", "key").join(nodes, "node").distinct(), "giant")
-    undecided = e
-    decided = None
-    for _ in range(max_rounds):
+    undecided, before = e, None
+    for done in itertools.count(1):
         cu = label.select(F.col("node").alias("u"), F.col("comp").alias("cu"))
         cv = label.select(F.col("node").alias("v"), F.col("comp").alias("cv"))
         now = stage(undecided.join(cu, "u").join(cv, "v"), "giant")
@@ -44,17 +46,13 @@ def insert_in_order_distributed(edges: DataFrame, bags: DataFrame, max_rounds: i
         )
         now = now.join(clash, ["cu", "cv"], "left")
         inside = F.col("cu") == F.col("cv")
-        closed = now.where(inside | F.col("clash")).select("u", "v", inside.alias("kept"))
-        decided = closed if decided is None else decided.unionByName(closed)
-        decided = stage(decided, "giant")
         rest = stage(now.where(~inside & F.col("clash").isNull()).drop("clash"), "giant")
         left = rest.count()
-        if not left:
-            undecided = rest
-            break
         if left <= stop_at:
-            undecided = rest
             break
+        if left == before or done == max_rounds:
+            raise RuntimeError(f"{left} edges undecided after {done} rounds")
+        before = left
         ends = rest.select(F.col("cu").alias("c"), "o").union(rest.select("cv", "o")).groupBy("c").agg(F.min("o").alias("first"))
         keyed = keys.select(F.col("comp").alias("c")).distinct().withColumn("keyed", F.lit(True))
         ends = ends.join(keyed, "c", "left")
@@ -70,9 +68,9 @@ def insert_in_order_distributed(edges: DataFrame, bags: DataFrame, max_rounds: i
             label.join(joined.withColumnRenamed("node", "comp"), "comp", "left").select("node", F.coalesce("to", "comp").alias("comp")), "giant"
         )
         undecided = rest.drop("cu", "cv")
-    if stop_at and undecided.take(1):
+    if left:
         # the residue on the graph of clusters, solved by the kernel in the same order
-        small = undecided.groupBy(F.least("cu", "cv").alias("u"), F.greatest("cu", "cv").alias("v")).agg(F.min("o").alias("o"))
+        small = rest.groupBy(F.least("cu", "cv").alias("u"), F.greatest("cu", "cv").alias("v")).agg(F.min("o").alias("o"))
         # at most stop_at rows: their rank stands for the weight, so ties fall as before
         small = small.withColumn("w", -F.row_number().over(Window.orderBy("o")).cast("double"))
         bags_c = held.join(label, "node").select("bag_id", F.col("comp").alias("node"), "key").distinct()

@@ -97,7 +97,7 @@ def _solved(spark: SparkSession, d: str, how: str) -> DataFrame:
     if how == "isolation":
         return solve.isolation_cut(edges, workloads.curated_bag(spark, d).select("node", "key"))
     if how == "distributed":
-        return giant.insert_in_order_distributed(edges, workloads.bags(spark, d), max_rounds=4, stop_at=solve.MAX_TASK_EDGES)
+        return giant.insert_in_order_distributed(edges, workloads.bags(spark, d), stop_at=1_000)
     return solve.two_phase_cut(edges, workloads.curated_bag(spark, d).select("node", "key"), workloads.order_bags(spark, d))
 
 

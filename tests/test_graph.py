@@ -56,6 +56,15 @@ def test_distributed_equals_kernel(spark):
         assert one == two == mixed
 
 
+def test_distributed_ends_decided_or_raises(spark):
+    edges, bags = frames(spark, *random_graph(random.Random(5), 14, 40, 4))
+    one = {(r.u, r.v): r.kept for r in solve.greedy_cut(edges, bags).collect()}
+    got = giant.insert_in_order_distributed(edges, bags, stop_at=5)
+    assert one == {(r.u, r.v): r.kept for r in got.collect()}
+    with pytest.raises(RuntimeError, match="undecided"):
+        giant.insert_in_order_distributed(edges, bags, max_rounds=1)
+
+
 def brute(n, edges, keys):
     best = float("inf")
 
