@@ -8,7 +8,6 @@ own, so the loss against one global packing is below one sequence per group.
 from __future__ import annotations
 
 import base64
-import bisect
 import zlib
 
 import numpy as np
@@ -23,10 +22,6 @@ CAPACITY = 1024
 END = 2
 #: Pieces packed together in one task; their numbers alone are held, about 100 bytes each.
 GROUP = 200_000
-#: Rounds of local search in a group.
-ROUNDS = 200
-#: Bins tried as the one to empty before a round gives up.
-SOURCES = 64
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 _ENCODERS: dict = {}
@@ -103,79 +98,143 @@ def best_fit(lengths: list[int], capacity: int) -> list[list[int]]:
     return bins
 
 
-def local_search(bins: list[list[int]], lengths: list[int], capacity: int, rounds: int = ROUNDS) -> list[list[int]]:
+def local_search(bins: list[list[int]], lengths: list[int], capacity: int) -> list[list[int]]:
     """Empty bins by exchanges that raise the sum of squared fills.
 
     Only underfull bins take part. For a bin, emptiest first, each piece is moved into a fuller
     bin with room, or exchanged there against one or two shorter pieces, so that the fuller bin
     gets fuller; every step raises the squared fill, and a bin whose last piece leaves is gone.
-    Stops when the bound (total length over capacity) is met or no exchange helps.
+    Stops when the bound (total length over capacity) is met or a pass over all bins changes nothing.
     """
     bound = -(-sum(lengths) // capacity)
-    fill = {b: sum(lengths[i] for i in bins[b]) for b in range(len(bins))}
-    open_ = sorted((b for b in fill if fill[b] < capacity), key=lambda b: (-fill[b], b))
-    alive = len(bins)
-    for _ in range(rounds):
-        if alive <= bound or len(open_) < 2:
-            break
+    alive = sum(map(bool, bins))
+    if alive <= bound:
+        return [b for b in bins if b]
+    rooms = _Rooms(bins, lengths, capacity)
+    changed = True
+    while changed and alive > bound:
         changed = False
-        for at in range(len(open_) - 1, max(0, len(open_) - 1 - SOURCES), -1):
-            source = open_[at]
-            changed = _empty(source, open_[:at], bins, lengths, fill, capacity)
-            if changed:
+        for source in sorted(rooms.room, key=lambda b: (-rooms.room[b], b)):
+            while source in rooms.room and rooms.give(source):
+                changed = True
+            alive -= not bins[source]
+            if alive <= bound:
                 break
-        if not changed:
-            break
-        alive -= not bins[source]
-        open_ = sorted((b for b in open_ if bins[b] and fill[b] < capacity), key=lambda b: (-fill[b], b))
     return [b for b in bins if b]
 
 
-def _empty(source: int, fuller: list[int], bins: list[list[int]], lengths: list[int], fill: dict, capacity: int) -> bool:
-    """Moves or exchanges pieces of one bin into fuller ones; true if any was."""
-    changed = False
-    for i in sorted(bins[source], key=lambda i: -lengths[i]):
-        size = lengths[i]
-        for b in fuller:
-            free = capacity - fill[b]
-            if not free or fill[b] < fill[source]:
+class _Rooms:
+    """Underfull bins by their room, with what each could give back for a longer piece.
+
+    Sizes of pieces, and sums of two, are bits of a number per bin, and of one per room that may
+    hold more than its bins do until a search finds so. ``tried[s]`` is the room up to which no
+    bin takes a piece of size s; it falls when a bin that could take one comes to be.
+    """
+
+    def __init__(self, bins: list[list[int]], lengths: list[int], capacity: int):
+        self.bins, self.lengths, self.capacity = bins, lengths, capacity
+        self.at: list[dict[int, int]] = [{} for _ in range(capacity + 1)]
+        self.held = [0] * (capacity + 1)
+        self.some = 0
+        self.room: dict[int, int] = {}
+        self.tried = np.zeros(capacity + 1, np.int64)
+        for b, own in enumerate(bins):
+            self._put(b, capacity - sum(lengths[i] for i in own))
+
+    def _put(self, b: int, room: int) -> int:
+        """Enters a bin unless it is full or empty; the sizes that it could give back."""
+        if not room or room == self.capacity:
+            return 0
+        one = two = 0
+        for i in self.bins[b]:
+            two |= one << self.lengths[i]
+            one |= 1 << self.lengths[i]
+        self.at[room][b] = one | two
+        self.held[room] |= one | two
+        self.some |= 1 << room
+        self.room[b] = room
+        return one | two
+
+    def _moved(self, b: int, by: int) -> None:
+        """Enters a bin anew whose room grew by ``by``."""
+        room = self.room.pop(b)
+        del self.at[room][b]
+        if not self.at[room]:
+            self.some &= ~(1 << room)
+            self.held[room] = 0
+        room += by
+        takes = self._put(b, room)
+        if b not in self.room:
+            return
+        # sizes up to the room, and up to the room above what is given back
+        takes, done = (takes | 1) << 1, 1
+        while done < room:
+            step = min(done, room - done)
+            takes |= takes << step
+            done += step
+        raw = (takes & ((2 << self.capacity) - 1)).to_bytes(self.capacity // 8 + 1, "little")
+        sizes = np.unpackbits(np.frombuffer(raw, np.uint8), bitorder="little")[: self.capacity + 1].astype(bool)
+        np.minimum(self.tried, room - 1, out=self.tried, where=sizes)
+
+    def _find(self, source: int, size: int) -> tuple[int, int] | None:
+        """(bin, length it gives back): the fullest bin, no emptier than ``source``, that gets fuller by the piece."""
+        most = self.room[source]
+        first = int(self.tried[size]) + 1
+        left = (self.some & ((2 << most) - 1)) >> first << first
+        while left:
+            room = (left & -left).bit_length() - 1
+            left &= left - 1
+            own = self.at[room]
+            if size <= room:
+                b = next((b for b in own if b != source), None)
+                if b is not None:
+                    return b, 0
+                continue
+            window = ((1 << room) - 1) << (size - room)
+            if not self.held[room] & window:
                 continue
-            out = [] if size <= free else _exchange(bins[b], lengths, size, free, fill[b], fill[source])
-            if size > free and not out:
+            for b, gives in own.items():
+                hit = gives & window
+                if hit and b != source:
+                    return b, (hit & -hit).bit_length() - 1
+            held = 0
+            for gives in own.values():
+                held |= gives
+            self.held[room] = held
+        self.tried[size] = max(self.tried[size], most - 1)
+        return None
+
+    def _pieces(self, b: int, length: int) -> list[int]:
+        """One piece, or else two, of this length."""
+        seen: dict[int, int] = {}
+        two: list[int] = []
+        for i in self.bins[b]:
+            if self.lengths[i] == length:
+                return [i]
+            if not two and length - self.lengths[i] in seen:
+                two = [seen[length - self.lengths[i]], i]
+            seen[self.lengths[i]] = i
+        return two
+
+    def give(self, source: int) -> bool:
+        """Moves or exchanges pieces of one bin into fuller ones; true if any was."""
+        changed = False
+        for i in sorted(self.bins[source], key=lambda i: (-self.lengths[i], i)):
+            size = self.lengths[i]
+            found = self._find(source, size)
+            if found is None:
                 continue
-            bins[source].remove(i)
+            b, back = found
+            out = self._pieces(b, back) if back else []
+            self.bins[source].remove(i)
             for j in out:
-                bins[b].remove(j)
-            bins[b].append(i)
-            bins[source] += out
-            moved = size - sum(lengths[j] for j in out)
-            fill[b] += moved
-            fill[source] -= moved
+                self.bins[b].remove(j)
+            self.bins[b].append(i)
+            self.bins[source] += out
+            self._moved(b, back - size)
+            self._moved(source, size - back)
             changed = True
-            break
-    return changed
-
-
-def _exchange(own: list[int], lengths: list[int], size: int, free: int, fill: int, other: int) -> list[int]:
-    """One or two pieces of the fuller bin that are shorter than ``size``, by the most gain."""
-    best: tuple[int, list[int]] = (0, [])
-    ordered = sorted(own, key=lambda j: (lengths[j], j))
-    sizes = [lengths[j] for j in ordered]
-    if fill < other:
-        return []
-    k = bisect.bisect_left(sizes, size - free)
-    if k < len(sizes) and sizes[k] < size:
-        best = (size - sizes[k], [ordered[k]])
-    low, high = 0, len(sizes) - 1
-    while low < high:
-        both = sizes[low] + sizes[high]
-        if both < size - free:
-            low += 1
-        else:
-            if both < size and size - both > best[0]:
-                best = (size - both, [ordered[low], ordered[high]])
-            high -= 1
-    return best[1]
+        return changed
 
 
 def pack(docs: DataFrame, capacity: int = CAPACITY, end: int = END, vocabulary: str = "byte_bpe_50k.tiktoken", group: int = GROUP):

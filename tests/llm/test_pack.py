@@ -63,6 +63,18 @@ def test_local_search_empties_bins():
     assert len(bins) == 2 and sorted(i for b in bins for i in b) == list(range(7))
 
 
+def test_local_search_has_no_limit_of_rounds_or_bins():
+    lengths = [6, 5, 5, 4, 4, 3, 3] * 300
+    first = [[k + i for i in b] for k in range(0, len(lengths), 7) for b in ([0, 3], [1, 2], [4, 5], [6])]
+    # 1,200 bins, bound 600: a step per bin and no limit of 200 gets close
+    bins = pack.local_search(first, lengths, 15)
+    assert len(bins) <= 640 and sorted(i for b in bins for i in b) == list(range(len(lengths)))
+    # the 70 emptiest bins can give nothing, the other two can
+    lengths = [60] * 70 + [1] * 122
+    first = [[i] for i in range(70)] + [list(range(70, 131)), list(range(131, 192))]
+    assert len(pack.local_search(first, lengths, 100)) == 71
+
+
 @pytest.mark.parametrize("seed", range(5))
 def test_local_search_keeps_pieces_and_never_adds_bins(seed):
     rng = random.Random(seed)
