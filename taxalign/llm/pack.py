@@ -8,7 +8,9 @@ own, so the loss against one global packing is below one sequence per group.
 from __future__ import annotations
 
 import base64
+import json
 import zlib
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -28,15 +30,17 @@ _ENCODERS: dict = {}
 
 
 def encoder(name: str):
-    """The public byte-level vocabulary ``name`` as an encoder; ids equal those of its json form."""
+    """The public byte-level vocabulary ``name`` as an encoder; ids equal those of its json form, added tokens included."""
     if name not in _ENCODERS:
         from taxalign import _tokenizer_assets
         import tiktoken
 
         with open(_tokenizer_assets.path(name), "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
+        with open(_tokenizer_assets.path(name.rsplit(".", 1)[0] + ".json"), encoding="utf-8") as f:
+            added = {t["content"]: t["id"] for t in json.load(f)["added_tokens"]}
         _ENCODERS[name] = tiktoken.Encoding(
-            "public", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}
+            "public", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=added
         )
     return _ENCODERS[name]
 
@@ -50,7 +54,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, end: int = END, vocabulary
     """
 
     def run(batches):
-        encode = encoder(vocabulary).encode_ordinary
+        encode = partial(encoder(vocabulary).encode, allowed_special="all")
         for batch in batches:
             texts = large_text(batch.column("text"))
             ids = batch.column("doc_id").to_pylist()

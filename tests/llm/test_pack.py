@@ -56,6 +56,15 @@ def test_odd_rows(odd, none):
     assert pack.pack(none).count() == 0
 
 
+def test_added_tokens_as_the_tokenizer_is_loaded(spark):
+    texts = ["<|endoftext|>", "a <|endoftext|>b", "x<|endoftext|><|endoftext|> y\n", "<|endoftext| >", "plain", "  <|endoftext|>  "]
+    t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    want = [[*e.ids, 2] for e in t.encode_batch(texts, add_special_tokens=False)]
+    rows = pack.pieces(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()
+    got = {r.doc_id: (r.length, r.ids_crc32) for r in rows}
+    assert got == {d: (len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())) for d, ids in enumerate(want)}
+
+
 def test_local_search_empties_bins():
     # best fit leaves three bins where two do
     lengths = [6, 5, 5, 4, 4, 3, 3]
