@@ -157,44 +157,48 @@ def _url_sql() -> str:
     ordered = sorted(urls.RULES, key=lambda r: (-len(r[0] + r[1]), r))
     rule = " ".join(f"when {fits(h, p)} then '{h}{p}'" for h, p, _ in ordered)
     bad = " ".join(f"when {fits(h, p)} then {int(v == 'block')}" for h, p, v in ordered)
+    words = "(^|[.-])(" + "|".join(urls.SPAM_WORDS) + ")([.-]|$)"
     levels = ""
     for k in range(urls.DEPTH):
         levels += f"""
-, c{k} as (
-  select host, template, seg[{k + 1}] as s, sum(labelled)::double as cl, sum(bad)::double as cb
-  from t{k} where seg[{k + 1}] is not null group by all
+, s{k} as (
+  select *, case when regexp_matches(seg[{k + 1}], '[0-9]') then '*' else seg[{k + 1}] end as s from t{k}
+), c{k} as (
+  select host, template, s, count(bad)::double as cl, sum(coalesce(bad, 0))::double as cb
+  from s{k} where s is not null group by all
 ), g{k} as (
-  select host, template, count(*) as kinds, sum(cl) as pl, sum(cb) as pb from c{k} group by all
+  select host, template, s, cl, cb, count(*) over w as kinds, sum(cl) over w - cl as rl, sum(cb) over w - cb as rb
+  from c{k} window w as (partition by host, template)
+), d{k} as (
+  select *, (cb + 1) / (cl + 2) as p, (rb + 1) / (rl + 2) as q, cl >= {urls.ENOUGH} and rl >= {urls.ENOUGH} and s <> '*' as told from g{k}
 ), n{k} as (
-  select host, template, s, kinds,
-         coalesce(cl > 0 and abs(cb / cl - pb / pl) > {urls.APART} * sqrt(pb / pl * (1 - pb / pl) / cl), false) as differs
-  from c{k} join g{k} using (host, template)
+  select host, template, s,
+         case when kinds > {urls.SIBLINGS} then case when told and z > {urls.APART} then s else '*' end
+              else case when told and z <= {urls.APART} then '+' else s end end as step
+  from (select *, abs(p - q) / sqrt(p * (1 - p) / (cl + 2) + q * (1 - q) / (rl + 2)) as z from d{k})
 ), t{k + 1} as (
-  select t.host, t.path, t.n, t.labelled, t.bad, t.seg,
-         case when n.s is null then t.template
-              when regexp_matches(n.s, '[0-9]') or (n.kinds > {urls.SIBLINGS} and not n.differs) then t.template || '/*'
-              when n.kinds = 1 or n.differs then t.template || '/' || n.s
-              else t.template || '/+' end as template
-  from t{k} t left join n{k} n on t.host = n.host and t.template = n.template and t.seg[{k + 1}] = n.s
+  select t.page_id, t.host, t.path, t.rule, t.b, t.bad, t.seg, case when t.s is null then t.template else t.template || '/' || n.step end as template
+  from s{k} t left join n{k} n on t.host = n.host and t.template = n.template and t.s = n.s
 )"""
     return f"""
 with u as (select page_id, {host} as host, {path} as path from pages),
 r as (select *, case {rule} end as rule, case {bad} end as b from u),
 t0 as (
-  select host, path, count(*) as n, count(b) as labelled, sum(coalesce(b, 0)) as bad,
+  select *, coalesce(b, case when regexp_matches(host, '{words}') then 1 end) as bad,
          list_filter(string_split(path, '/'), lambda x: x <> '') as seg, '' as template
-  from r group by host, path
+  from r
 ){levels}
-, sums as (select host, template, sum(labelled)::double as labelled, sum(bad)::double as bad from t{urls.DEPTH} group by all),
-prior as (select coalesce(sum(bad), 0) / greatest(sum(labelled), 1) as prior from sums),
+, sums as (
+  select host, template, count(bad)::double as labelled, sum(coalesce(bad, 0))::double as bads from t{urls.DEPTH} group by all
+), prior as (select coalesce(sum(bads), 0) / greatest(sum(labelled), 1) as prior from sums),
 scored as (
-  select host, template, labelled, (bad + {urls.WEIGHT} * prior) / (labelled + {urls.WEIGHT}) as purity from sums, prior
+  select host, template, labelled, (bads + {urls.WEIGHT} * prior) / (labelled + {urls.WEIGHT}) as purity from sums, prior
 )
-select page_id, r.host, r.path, rule,
+select page_id, t.host, t.path, rule,
        case when b = 1 then 'block' when b = 0 then 'allow'
-            when s.labelled > 0 and purity >= {urls.REJECT} then 'block' else 'allow' end as verdict,
+            when labelled >= {urls.ENOUGH} and purity >= {urls.REJECT} then 'block' else 'allow' end as verdict,
        t.template as template, round(purity, 6) as purity
-from r join t{urls.DEPTH} t on r.host = t.host and r.path = t.path join scored s on t.host = s.host and t.template = s.template
+from t{urls.DEPTH} t join scored s on t.host = s.host and t.template = s.template
 """
 
 

@@ -1,11 +1,14 @@
 """URL filtering: explicit host and path rules, then a learned tree of path templates.
 
 Per host the paths form a tree. Level by level, variable segments become a wildcard, and
-the remaining branches under one parent whose labels do not differ from their siblings'
-more than chance allows are merged with it. A leaf of the tree is a template; it is
-rejected when its smoothed share of bad labels is high. Labels come from the rules: a
-page that a block rule decides is a bad example, one that an allow rule decides a good one,
-or from a column of the caller.
+branches under one parent that have labels enough, as have their siblings, and do not
+differ from them more than chance allows are merged. A branch without labels is never merged
+with a labelled one. A leaf of the tree is a template; it is rejected when it has labels
+enough and its smoothed share of bad ones is high.
+
+Labels come from a column of the caller, else from the rules (a page that a block rule
+decides is a bad example, one that an allow rule decides a good one), else from words in the
+host's name that speak for spam, so a template of such a host is learned as bad.
 """
 
 from __future__ import annotations
@@ -26,8 +29,14 @@ RULES = [
 DEPTH = 4
 #: A segment is variable if it has a digit or is one of more than so many under its parent.
 SIBLINGS = 12
-#: Standard deviations by which a branch's labels must differ from all its siblings' to stay apart.
+#: Labelled pages that a branch, its siblings, or a template needs before its labels count.
+ENOUGH = 5
+#: Standard deviations by which a branch's share of bad labels must differ from its siblings' to stay apart.
 APART = 1.96
+#: Words of a host's name that label its pages as bad.
+SPAM_WORDS = ["ads", "betting", "casino", "escort", "pills", "poker", "porn", "spam", "viagra", "warez"]
+#: Parts that the pages of one parent branch are dealt to when its decisions are joined to them.
+SALT = 16
 #: Weight of the prior, in labelled pages, and the share of bad labels that rejects a template.
 WEIGHT = 4.0
 REJECT = 0.8
@@ -55,75 +64,92 @@ def rule_of(host: Column, path: Column, rules=RULES) -> Column:
     return found if found is not None else F.lit(None).cast("struct<rule:string,verdict:string>")
 
 
+def spam_host(host: Column, words=SPAM_WORDS) -> Column:
+    """Whether a word of the list stands in the host's name, between dots and hyphens."""
+    return host.rlike("(^|[.-])(" + "|".join(words) + ")([.-]|$)")
+
+
+def _share(bad: Column, labelled: Column) -> Column:
+    """Share of bad labels with one label of either kind added."""
+    return (bad + 1) / (labelled + 2)
+
+
+def _apart(cb: Column, cl: Column, rb: Column, rl: Column) -> Column:
+    """By how many standard deviations two smoothed shares differ."""
+    one, two = _share(cb, cl), _share(rb, rl)
+    return F.abs(one - two) / F.sqrt(one * (1 - one) / (cl + 2) + two * (1 - two) / (rl + 2))
+
+
+def _every_salt(rows: DataFrame) -> DataFrame:
+    return rows.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALT - 1))))
+
+
 def template_tree(
-    pages: DataFrame, depth: int = DEPTH, siblings: int = SIBLINGS, apart: float = APART
+    pages: DataFrame, depth: int = DEPTH, siblings: int = SIBLINGS, apart: float = APART, enough: int = ENOUGH
 ) -> tuple[DataFrame, DataFrame]:
-    """Grow the tree over ``pages(page_key, host, path, bad)``; ``bad`` is 1, 0 or null.
+    """Grow the tree over ``pages(page_id, host, path, bad, ...)``; ``bad`` is 1, 0 or null.
 
-    Returns (assigned, templates): ``assigned(host, path, template)`` for every distinct host
-    and path, and ``templates(host, template, n, labelled, bad)``. Pages are first summed per
-    host and path, so copies of a path weigh nothing in later steps; every level is a sum per
-    (host, parent, segment) joined back. Ties cannot arise: branches are decided one by one.
+    Returns (assigned, templates): ``assigned`` is ``pages`` with a ``template``, and
+    ``templates(host, template, n, labelled, bad)``. Segments with a digit are one branch. At
+    every level pages are summed per (host, parent, segment); only decisions per parent, and
+    per branch that departs from its parent's, are joined back, to pages dealt by a salt, so
+    no host and no path lands in one task. Branches are decided one by one, without ties.
     """
     segments = F.filter(F.split("path", "/"), lambda s: s != "")
-    t = pages.groupBy("host", "path").agg(
-        F.count(F.lit(1)).alias("n"), F.count("bad").alias("labelled"), F.sum(F.coalesce("bad", F.lit(0))).alias("bad")
-    )
-    t = t.withColumn("seg", segments).withColumn("template", F.lit(""))
+    t = pages.withColumn("seg", segments).withColumn("template", F.lit(""))
+    t = t.withColumn("salt", F.pmod(F.xxhash64("page_id", "path"), F.lit(SALT)).cast("int"))
     for k in range(depth):
         here = F.get("seg", F.lit(k))
-        t = t.withColumn("s", here)
-        child = (
+        t = t.withColumn("s", F.when(here.rlike("[0-9]"), F.lit("*")).otherwise(here))
+        child = stage(
             t.where("s is not null")
             .groupBy("host", "template", "s")
-            .agg(F.sum("labelled").alias("cl"), F.sum("bad").alias("cb"))
+            .agg(F.count("bad").alias("cl"), F.sum(F.coalesce("bad", F.lit(0))).alias("cb")),
+            "branches",
         )
         parent = child.groupBy("host", "template").agg(
             F.count(F.lit(1)).alias("kinds"), F.sum("cl").alias("pl"), F.sum("cb").alias("pb")
         )
-        share = F.try_divide("pb", "pl")
-        spread = F.sqrt(F.try_divide(share * (1 - share), F.col("cl")))
-        differs = F.coalesce(
-            (F.col("cl") > 0) & (F.abs(F.try_divide(F.col("cb"), F.col("cl")) - share) > apart * spread), F.lit(False)
+        # branches with labels enough, held against all their siblings
+        told = child.where((F.col("cl") >= enough) & (F.col("s") != "*")).join(parent, ["host", "template"])
+        rb, rl = F.col("pb") - F.col("cb"), F.col("pl") - F.col("cl")
+        differs = (rl >= enough) & (_apart(F.col("cb"), F.col("cl"), rb, rl) > apart)
+        alike = (rl >= enough) & ~differs
+        many = F.col("kinds") > siblings
+        own = told.select(
+            "host", "template", "s", F.when(many & differs, F.col("s")).when(~many & alike, F.lit("+")).alias("own")
+        ).where("own is not null")
+        usual = parent.select("host", "template", (F.col("kinds") > siblings).alias("many"))
+        t = t.join(_every_salt(usual), ["host", "template", "salt"], "left").join(
+            _every_salt(own), ["host", "template", "s", "salt"], "left"
         )
-        variable = F.col("s").rlike("[0-9]") | ((F.col("kinds") > siblings) & ~differs)
-        lonely = (F.col("kinds") == 1) | differs
-        named = (
-            child.join(parent, ["host", "template"])
-            .select(
-                "host",
-                "template",
-                "s",
-                F.when(variable, F.lit("*")).when(lonely, F.col("s")).otherwise(F.lit("+")).alias("step"),
-            )
-        )
-        t = (
-            t.join(named, ["host", "template", "s"], "left")
-            .withColumn("template", F.when(F.col("step").isNull(), F.col("template")).otherwise(F.concat("template", F.lit("/"), "step")))
-            .drop("s", "step")
-        )
-        t = stage(t, "tree")
+        step = F.coalesce("own", F.when(F.col("many"), F.lit("*")).otherwise(F.col("s")))
+        t = t.withColumn("template", F.when(F.col("s").isNull(), F.col("template")).otherwise(F.concat("template", F.lit("/"), step)))
+        t = stage(t.drop("s", "many", "own"), "tree")
     sums = t.groupBy("host", "template").agg(
-        F.sum("n").alias("n"), F.sum("labelled").alias("labelled"), F.sum("bad").alias("bad")
+        F.count(F.lit(1)).alias("n"), F.count("bad").alias("labelled"), F.sum(F.coalesce("bad", F.lit(0))).alias("bad")
     )
-    return t.select("host", "path", "template"), sums
+    return t.drop("seg"), sums
 
 
 def judge(
-    pages: DataFrame, rules=RULES, label: str | None = None, weight: float = WEIGHT, reject: float = REJECT
+    pages: DataFrame, rules=RULES, label: str | None = None, weight: float = WEIGHT, reject: float = REJECT, words=SPAM_WORDS
 ) -> DataFrame:
     """``page_id, host, path, rule, verdict, template, purity``: one row per page.
 
     A rule decides where one fits. Otherwise the template does: its share of bad labels,
-    drawn towards that of all labelled pages by ``weight`` pages, blocks from ``reject``. A
-    template without labels is not blocked. Null or odd urls have an empty host and path.
+    drawn towards that of all labelled pages by ``weight`` pages, blocks from ``reject`` on if
+    ``ENOUGH`` of its pages have labels. Null or odd urls have an empty host and path; repeated
+    rows get a row each; an empty table gives none; other columns are not looked at.
     """
-    names = ["page_id", "url", *([label] if label else [])]
-    rows = pages.select(*names).withColumn("host", host_of(F.col("url"))).withColumn("path", path_of(F.col("url")))
+    label_of = F.col(label).cast("int") if label else F.lit(None).cast("int")
+    rows = pages.select("page_id", host_of(F.col("url")).alias("host"), path_of(F.col("url")).alias("path"), label_of.alias("given"))
     rows = rows.withColumn("r", rule_of(F.col("host"), F.col("path"), rules))
     from_rule = F.when(F.col("r.verdict") == "block", 1).when(F.col("r.verdict") == "allow", 0)
-    rows = rows.withColumn("bad", F.coalesce(F.col(label).cast("int"), from_rule) if label else from_rule)
+    from_words = F.when(spam_host(F.col("host"), words), 1)
+    rows = rows.withColumn("bad", F.coalesce("given", from_rule, from_words)).drop("given")
     assigned, templates = template_tree(rows)
+    templates = stage(templates, "templates")
     prior = templates.agg((F.coalesce(F.sum("bad"), F.lit(0)) / F.greatest(F.sum("labelled"), F.lit(1))).alias("prior"))
     scored = templates.crossJoin(F.broadcast(prior)).select(  # one row
         "host",
@@ -131,9 +157,9 @@ def judge(
         "labelled",
         ((F.col("bad") + weight * F.col("prior")) / (F.col("labelled") + weight)).alias("purity"),
     )
-    known = assigned.join(scored, ["host", "template"])
-    learned = F.when((F.col("labelled") > 0) & (F.col("purity") >= reject), "block").otherwise("allow")
-    return rows.join(known, ["host", "path"]).select(
+    known = assigned.join(_every_salt(scored), ["host", "template", "salt"])
+    learned = F.when((F.col("labelled") >= ENOUGH) & (F.col("purity") >= reject), "block").otherwise("allow")
+    return known.select(
         "page_id",
         "host",
         "path",

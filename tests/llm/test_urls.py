@@ -50,3 +50,29 @@ def test_repeats_and_empty(spark):
     assert urls.judge(df).count() == 3
     assert urls.judge(df.limit(0)).count() == 0
     assert urls.judge(df).where(F.col("page_id").isNull()).first().verdict == "allow"
+
+
+def test_unlabelled_branches_are_not_merged_with_labelled_ones(spark):
+    """Only /de/ has a rule; its siblings have no labels and stay allowed."""
+    rows = [(i, f"http://example.com/{('de', 'en', 'it')[i % 3]}/{i}") for i in range(30)]
+    got = {r.page_id: r for r in urls.judge(spark.createDataFrame(rows, "page_id long, url string")).collect()}
+    assert {r.template for r in got.values()} == {"/de/*", "/en/*", "/it/*"}
+    assert all(got[i].verdict == ("block" if i % 3 == 0 else "allow") for i in got)
+
+
+def test_a_spam_host_is_learned_from_its_name(spark):
+    rows = [(i, f"http://www.casino-win.test/a/{i}") for i in range(40)] + [(100 + i, f"http://casinos.test/a/{i}") for i in range(40)]
+    got = {r.page_id: r for r in urls.judge(spark.createDataFrame(rows, "page_id long, url string")).collect()}
+    assert got[3].rule is None and got[3].verdict == "block" and got[103].verdict == "allow"
+
+
+def test_one_bad_page_does_not_reject_a_template(spark):
+    rows = [(i, f"http://h.test/a/{i}", 1 if i == 0 else None) for i in range(50)] + [(60 + i, f"http://g.test/b/{i}", 0) for i in range(9)]
+    got = urls.judge(spark.createDataFrame(rows, "page_id long, url string, bad int"), label="bad")
+    assert got.where("verdict = 'block'").count() == 0
+
+
+def test_odd_branch_among_many_keeps_its_name(spark):
+    rows = [(100 * k + i, f"http://h.test/slug{'abcdefghijklmnopqrst'[k]}/p", int(k == 3)) for k in range(20) for i in range(10)]
+    got = urls.judge(spark.createDataFrame(rows, "page_id long, url string, bad int"), label="bad")
+    assert {r.template for r in got.select("template").distinct().collect()} == {"/*/p", "/slugd/p"}
