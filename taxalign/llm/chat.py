@@ -62,74 +62,82 @@ def format_chats(conversations: DataFrame) -> DataFrame:
     )
 
 
-def examples(formatted: DataFrame) -> DataFrame:
-    """Every assistant turn as an example: ``conv_id, example, context_chars, target_start, target_chars``.
-
-    The example's input is the transcript's prefix of ``context_chars`` code points, its loss
-    covers the ``target_chars`` behind it and nothing else. Prefixes are given by length, as
-    writing them out grows with the square of a conversation; :func:`written_out` does so.
+def examples(formatted: DataFrame, outer: bool = False) -> DataFrame:
+    """Every assistant turn as an example of its own: ``conv_id, example, text, target_start, target_chars, transcript``.
+
+    ``text`` is the transcript up to and with the reply and its closing mark: all turns before
+    it are context, and the loss covers the ``target_chars`` code points from ``target_start``
+    on, the reply, alone. Only the places are exploded, and each row cuts its own prefix, so a
+    long conversation is never held once per reply. A conversation without an assistant turn
+    has no example; with ``outer`` it has one row of nulls. Rows keep the conversations'
+    partitioning, so they can be gathered again without a shuffle.
     """
-    ends = F.aggregate(
+    none = F.array().cast("array<struct<s:long,n:long>>")
+    spans = F.aggregate(
         "segments",
-        F.struct(F.lit(0).cast("long").alias("at"), F.array().cast("array<struct<s:long,n:long>>").alias("spans")),
+        F.struct(F.lit(0).cast("long").alias("at"), none.alias("spans")),
         lambda a, s: F.struct(
             (a["at"] + F.char_length(s["text"])).alias("at"),
             F.when(
                 s["trainable"],
-                F.concat(
-                    a["spans"],
-                    F.array(F.struct(a["at"].alias("s"), F.char_length(s["text"]).cast("long").alias("n"))),
-                ),
+                F.array_append(a["spans"], F.struct(a["at"].alias("s"), F.char_length(s["text"]).cast("long").alias("n"))),
             )
             .otherwise(a["spans"])
             .alias("spans"),
         ),
-    )
-    return formatted.select("conv_id", F.posexplode(ends["spans"]).alias("example", "span")).select(
+    )["spans"]
+    explode = F.posexplode_outer if outer else F.posexplode
+    end = (F.col("span.s") + F.col("span.n") + len(CLOSE)).cast("int")
+    return formatted.select("conv_id", "transcript", explode(spans).alias("example", "span")).select(
         "conv_id",
         "example",
-        F.col("span.s").alias("context_chars"),
+        F.substr("transcript", F.lit(1), end).alias("text"),
         F.col("span.s").alias("target_start"),
         F.col("span.n").alias("target_chars"),
+        "transcript",
     )
 
 
-def written_out(formatted: DataFrame) -> DataFrame:
-    """Examples with their texts: ``conv_id, example, context, target``; for training on short chats."""
-    spans = examples(formatted)
-    text = formatted.select(F.col("conv_id").alias("c"), "transcript")
-    return spans.join(text, F.col("conv_id").eqNullSafe(F.col("c"))).select(
-        "conv_id",
-        "example",
-        F.expr("substring(transcript, 1, cast(context_chars as int))").alias("context"),
-        F.expr("substring(transcript, cast(target_start + 1 as int), cast(target_chars as int))").alias("target"),
-    )
+def target(escaped: bool = False) -> Column:
+    """The text under an example's loss mask."""
+    own = F.substr("text", (F.col("target_start") + 1).cast("int"), F.col("target_chars").cast("int"))
+    return own if escaped else unescape(own)
 
 
-def read_back(formatted: DataFrame) -> DataFrame:
-    """``conv_id, turns array<struct<role, text>>, loss`` parsed from transcript and mask alone."""
+def context() -> Column:
+    """What an example's model sees before the reply."""
+    return F.substr("text", F.lit(1), F.col("target_start").cast("int"))
+
+
+def read_back(expanded: DataFrame) -> DataFrame:
+    """``conv_id, turns array<struct<role, text>>, losses array<string>, transcript`` from (outer) examples.
+
+    Turns are parsed from the transcript, losses read from each example under its own mask.
+    """
+    kept = F.when(F.col("example").isNotNull(), F.struct("example", target().alias("loss")))
+    gathered = expanded.groupBy("conv_id").agg(F.sort_array(F.collect_list(kept)).alias("kept"), F.first("transcript").alias("transcript"))
+    parts = F.split("transcript", CLOSE)
     turns = F.transform(
-        F.slice(F.split("transcript", CLOSE), 1, F.size(F.split("transcript", CLOSE)) - 1),
+        F.slice(parts, 1, F.size(parts) - 1),
         lambda b: F.struct(
             unescape(F.substring_index(F.substr(b, F.lit(len(OPEN) + 1)), MIDDLE, 1)).alias("role"),
             unescape(F.substr(b, F.instr(b, MIDDLE) + len(MIDDLE))).alias("text"),
         ),
     )
-    loss = F.array_join(
-        F.transform(F.filter("segments", lambda s: s["trainable"]), lambda s: unescape(s["text"])), ""
-    )
-    return formatted.select("conv_id", turns.alias("turns"), loss.alias("loss"), "transcript")
+    return gathered.select("conv_id", turns.alias("turns"), F.col("kept.loss").alias("losses"), "transcript")
 
 
 def digest(conversations: DataFrame) -> DataFrame:
-    """The contract's columns, all read back from the formatted output."""
-    back = read_back(format_chats(conversations))
+    """The contract's columns, all read back from the expanded examples."""
+    back = read_back(examples(format_chats(conversations), outer=True))
     all_turns = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
+    loss = F.array_join("losses", "")
     return back.select(
         "conv_id",
         F.size("turns").cast("long").alias("n_turns"),
         F.sha2(all_turns, 256).alias("turns_sha256"),
-        F.char_length("loss").cast("long").alias("loss_chars"),
-        F.sha2("loss", 256).alias("loss_sha256"),
+        F.char_length(loss).cast("long").alias("loss_chars"),
+        F.sha2(loss, 256).alias("loss_sha256"),
         F.char_length("transcript").cast("long").alias("formatted_chars"),
+        F.size("losses").cast("long").alias("n_examples"),
     )

@@ -76,7 +76,8 @@ select conv_id,
        sha256(string_agg(role || chr(10) || text || chr(10), '' order by turn)) as turns_sha256,
        coalesce(sum(length(text)) filter (role = 'assistant'), 0)::bigint as loss_chars,
        sha256(coalesce(string_agg(text, '' order by turn) filter (role = 'assistant'), '')) as loss_sha256,
-       sum(10 + length({_ESCAPED.format("role")}) + length({_ESCAPED.format("text")}))::bigint as formatted_chars
+       sum(10 + length({_ESCAPED.format("role")}) + length({_ESCAPED.format("text")}))::bigint as formatted_chars,
+       count(*) filter (role = 'assistant')::bigint as n_examples
 from turns group by conv_id
 """
 
