@@ -80,6 +80,38 @@ def _apart(values: np.ndarray, doc: np.ndarray) -> np.ndarray:
     return mix(values ^ (doc.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)))
 
 
+def _same_bytes(data: np.ndarray, a: np.ndarray, b: np.ndarray, size: np.ndarray, chunk: int = 1 << 20) -> bool:
+    """Whether all strings of ``size`` bytes at ``a`` equal those at ``b``."""
+    at = 0
+    upto = np.cumsum(size)
+    while at < len(a):
+        to = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + chunk, "right")))
+        n = size[at:to]
+        inner = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+        if (data[np.repeat(a[at:to], n) + inner] != data[np.repeat(b[at:to], n) + inner]).any():
+            return False
+        at = to
+    return True
+
+
+def _again(data: np.ndarray, lines: Lines) -> np.ndarray:
+    """Mask of the lines equal to an earlier one of their document; hashes propose, bytes decide."""
+    raw = _apart(ranges(prefix(byte_values(data)), lines.start, lines.end), lines.doc)
+    _, first, back = np.unique(raw, return_index=True, return_inverse=True)
+    like = first[back]
+    again = like != np.arange(len(raw))
+    size = lines.end - lines.start
+    same = (lines.doc[like] == lines.doc) & (size[like] == size)
+    if same.all() and _same_bytes(data, lines.start[again], lines.start[like][again], size[again]):
+        return again
+    seen: set[tuple[int, bytes]] = set()
+    for k, (d, s, e) in enumerate(zip(lines.doc.tolist(), lines.start.tolist(), lines.end.tolist(), strict=True)):
+        line = (d, data[s:e].tobytes())
+        again[k] = line in seen
+        seen.add(line)
+    return again
+
+
 def _stats(batches):
     for batch, data, off in blocks(batches, "text"):
         n = len(off) - 1
@@ -88,10 +120,7 @@ def _stats(batches):
         words = Words(data, off, SOLID)
         solid = words.inside & ((data & 0xC0) != 0x80)
 
-        raw = _apart(ranges(prefix(byte_values(data)), lines.start, lines.end), lines.doc)
-        again = np.ones(len(raw), bool)
-        again[np.unique(raw, return_index=True)[1]] = False
-
+        again = _again(data, lines)
         at, hashes = words.windows(WINDOW)
         _, back, times = np.unique(_apart(hashes, words.doc[at]), return_inverse=True, return_counts=True)
         twice = at[times[back] > 1]
@@ -229,11 +258,12 @@ def clean(docs: DataFrame, min_words: int = MIN_WORDS, line_docs: int = LINE_DOC
     verdict = stats.drop("lines", "line_words").dropDuplicates(["row_key"]).join(gone, "row_key", "left").where(
         ~failed & _enough(F.col("n_words"), F.coalesce("removed", F.lit(0)))
     )
-    joined = docs.join(
-        verdict.select(F.col("row_key").alias("kept_key"), F.col("cut").alias("cut_lines")),
-        F.xxhash64("doc_id", "text") == F.col("kept_key"),
+    rows = docs.select(
+        F.struct(*names).alias("row"), F.col("text").alias("text"), host.alias("host_key"), F.xxhash64("doc_id", "text").alias("own_key")
     )
-    packed = joined.select(F.struct(*[docs[c] for c in names]).alias("row"), docs["text"].alias("text"), host.alias("host_key"), "cut_lines")
+    packed = rows.join(
+        verdict.select(F.col("row_key").alias("own_key"), F.col("cut").alias("cut_lines")), "own_key"
+    ).select("row", "text", "host_key", "cut_lines")
 
     def strip(batches):
         for batch, data, off in blocks(batches, "text"):
