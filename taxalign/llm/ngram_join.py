@@ -264,6 +264,11 @@ def similar(
     copies; several texts under one doc_id join its classes; a null doc_id is no document and
     gets its own row with a null class. An empty table gives no rows.
     """
+    return _similar(docs, width, threshold, recall, rows).drop("text_key")
+
+
+def _similar(docs: DataFrame, width: int = WORDS, threshold: float = THRESHOLD, recall: float = RECALL, rows: int = ROWS) -> DataFrame:
+    """:func:`similar` with the ``text_key`` of every row."""
     bands = bands_for(threshold, recall, rows)
     given = docs.select("doc_id", "text")
     keyed = given.where("doc_id is not null").withColumn("text_key", F.xxhash64("text"))
@@ -309,9 +314,14 @@ def similar(
             F.col("copies").alias("n_copies"),
         )
     )
-    out = signed.select("doc_id", "k1", "k2").join(known, ["k1", "k2"]).select("doc_id", "class_id", "n_links", "n_copies")
+    out = signed.select("doc_id", "k1", "k2", "text_key").join(known, ["k1", "k2"])
+    out = out.select("doc_id", "class_id", "n_links", "n_copies", "text_key")
     none = given.where("doc_id is null").select(
-        "doc_id", F.lit(None).cast("long").alias("class_id"), F.lit(0).cast("long").alias("n_links"), F.lit(1).cast("long").alias("n_copies")
+        "doc_id",
+        F.lit(None).cast("long").alias("class_id"),
+        F.lit(0).cast("long").alias("n_links"),
+        F.lit(1).cast("long").alias("n_copies"),
+        F.xxhash64("text").alias("text_key"),
     )
     return out.unionByName(none)
 
@@ -319,11 +329,18 @@ def similar(
 def keep_one(docs: DataFrame) -> DataFrame:
     """``docs`` with the least doc_id of every group only; columns unchanged.
 
-    Rows that repeat that doc_id are one row; rows with a null doc_id stay.
+    Every row is judged by its own text: where one doc_id has unlike texts, each stays or
+    goes with its own group. Rows equal in doc_id and text are one row; rows with a null doc_id stay.
     """
-    gone = similar(docs).where("doc_id <> class_id").select(F.col("doc_id").alias("gone")).distinct()
-    rest = docs.join(gone, F.col("doc_id") == F.col("gone"), "left_anti")
-    return rest.where("doc_id is not null").dropDuplicates(["doc_id"]).unionByName(rest.where("doc_id is null"))
+    names = docs.columns
+    found = stage(_similar(docs).where("doc_id is not null").select("doc_id", "text_key", "class_id"), "found")
+    gone = found.where("doc_id <> class_id").select(F.col("doc_id").alias("own_id"), F.col("text_key").alias("own_key")).distinct()
+    rows = docs.select(F.struct(*names).alias("row"), F.col("doc_id").alias("own_id"), F.xxhash64("text").alias("own_key"))
+    rest = rows.join(gone, ["own_id", "own_key"], "left_anti")
+    twice = found.where("doc_id = class_id").groupBy("doc_id", "text_key").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
+    if twice.take(1):  # only then texts need a shuffle by key
+        rest = rest.where("own_id is not null").dropDuplicates(["own_id", "own_key"]).unionByName(rest.where("own_id is null"))
+    return rest.select(*[F.col("row")[c].alias(c) for c in names])
 
 
 def digest(docs: DataFrame) -> DataFrame:

@@ -49,6 +49,16 @@ def test_keep_one(odd, none):
     assert J.keep_one(none).count() == 0
 
 
+def test_keep_one_judges_rows_by_their_own_text(spark):
+    a, b = " ".join(f"a{i}" for i in range(20)), " ".join(f"b{i}" for i in range(20))
+    shape = "doc_id long, text string, gone string, own_id int, own_key int, class_id int"
+    rows = lambda *x: spark.createDataFrame([(d, t, "g", 1, 2, 3) for d, t in x], shape)
+    left = J.keep_one(rows((3, a), (5, a), (5, b)))
+    assert left.columns == ["doc_id", "text", "gone", "own_id", "own_key", "class_id"]
+    assert sorted((r.doc_id, r.text, r.gone) for r in left.collect()) == [(3, a, "g"), (5, b, "g")]
+    assert sorted((r.doc_id, r.text) for r in J.keep_one(rows((5, a), (5, b), (5, b))).collect()) == [(5, a), (5, b)]
+
+
 def test_bands_meet_the_recall():
     assert 1 - (1 - 0.8**J.ROWS) ** J.bands_for() >= J.RECALL > 1 - (1 - 0.8**J.ROWS) ** (J.bands_for() - 1)
 
