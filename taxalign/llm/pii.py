@@ -282,24 +282,28 @@ def model(spark: SparkSession, rows: int = SAMPLE) -> tuple[Trees, tuple[float,
     limits = []
     for k in range(len(PROPOSALS)):
         own, truth = p[kind[held] == k], y[held][kind[held] == k]
-        choice = 1.0
-        for t in np.unique(own)[::-1]:
-            if t < 0.5 or truth[own >= t].mean() < PRECISION:
-                break
-            choice = float(t)
-        limits.append(min(choice, 0.999))
+        # the least score from which on the held-out rows are precise enough
+        good = [float(t) for t in np.unique(own) if t >= 0.5 and truth[own >= t].mean() >= PRECISION]
+        limits.append(min([*good, 0.999]))
     _MODELS[rows] = (trees, (slope, shift), limits)
     return _MODELS[rows]
 
 
 def detect(docs: DataFrame, rows: int = SAMPLE) -> DataFrame:
-    """``docs`` with ``spans array<struct<kind, s, e>>`` by kind and start; other columns unchanged.
+    """``docs`` with ``spans array<struct<kind, s, e>>`` by kind and start; other columns unchanged,
+    but for one of that name, which is replaced.
 
     Places are code points, the end is exclusive. Every base match stays. A proposed span is
     kept if its calibrated probability reaches the threshold of its kind and no base span and
     no better proposed span overlaps it. Null and empty texts have none; repeated rows get the
     same spans each.
     """
+    names = [c for c in docs.columns if c != "spans"]
+    return _detected(docs, rows).select(*[F.col("row")[c].alias(c) for c in names], "spans")
+
+
+def _detected(docs: DataFrame, rows: int) -> DataFrame:
+    """``row struct, text, spans``: whole rows of ``docs`` beside their spans."""
     trees, (slope, shift), limits = model(docs.sparkSession, rows)
     names = docs.columns
     df = docs.select(F.struct(*names).alias("row"), F.coalesce("text", F.lit("")).alias("text"))
@@ -327,8 +331,7 @@ def detect(docs: DataFrame, rows: int = SAMPLE) -> DataFrame:
         ),
     )
     added = F.transform(best, lambda c: F.struct(c["kind"].alias("kind"), c["s"].alias("s"), c["e"].alias("e")))
-    df = df.withColumn("spans", F.concat("base", F.array_sort(added)))
-    return df.select(*[F.col("row")[c].alias(c) for c in names], "spans")
+    return df.select("row", "text", F.concat("base", F.array_sort(added)).alias("spans"))
 
 
 def redact(docs: DataFrame) -> DataFrame:
@@ -338,7 +341,7 @@ def redact(docs: DataFrame) -> DataFrame:
     where present, follows the new text; a null text stays null.
     """
     names = docs.columns
-    df = detect(docs)
+    df = _detected(docs, SAMPLE)
     ordered = F.array_sort(F.transform("spans", lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), x["kind"].alias("kind"))))
     label = F.array(*[F.lit(f"<{k}>") for k in KINDS])
     start = F.struct(F.lit(0).cast("long").alias("at"), F.array().cast("array<string>").alias("out"))
@@ -359,10 +362,12 @@ def redact(docs: DataFrame) -> DataFrame:
     clean = F.when(
         F.size("spans") > 0,
         F.concat(F.array_join("fold.out", ""), F.substr("text", (F.col("fold.at") + 1).cast("int"), F.char_length("text"))),
-    ).otherwise(F.col("text"))
+    ).otherwise(F.col("row.text"))
     df = df.withColumn("clean", clean)
-    keep = {"text": F.col("clean"), "n_chars": F.coalesce(F.char_length("clean").cast("long"), F.col("n_chars")) if "n_chars" in names else None}
-    return df.select(*[keep[c].alias(c) if keep.get(c) is not None else F.col(c) for c in names])
+    fresh = {"text": F.col("clean")}
+    if "n_chars" in names:
+        fresh["n_chars"] = F.coalesce(F.char_length("clean").cast("long"), F.col("row.n_chars"))
+    return df.select(*[fresh.get(c, F.col("row")[c]).alias(c) for c in names])
 
 
 def digest(docs: DataFrame) -> DataFrame:

@@ -64,8 +64,12 @@ def test_secrets_are_added_and_hashes_in_prose_are_not(spark):
 
 def test_redaction(spark, odd, none):
     df = spark.createDataFrame([(1, "mail a@b.co now", 15, "k"), (2, None, None, "k"), (3, "+1 (279) 555-0024", 17, "k")], "doc_id long, text string, n_chars long, spans string")
-    got = {r.doc_id: (r.text, r.n_chars) for r in pii.redact(df.drop("spans")).collect()}
+    got = {r.doc_id: (r.text, r.n_chars) for r in pii.redact(df).collect()}
     assert got == {1: ("mail <email> now", 16), 2: (None, None), 3: ("<phone>", 7)}
+    assert {r.spans for r in pii.redact(df).collect()} == {"k"} and pii.redact(df).columns == df.columns
+    assert pii.detect(df).columns == ["doc_id", "text", "n_chars", "spans"] and pii.detect(df).where("doc_id = 1").first().spans[0].s == 5
+    clash = odd.withColumnsRenamed({"shard": "fold"}).withColumn("clean", odd.lang).withColumn("row", odd.lang).withColumn("base", odd.lang)
+    assert [r.fold for r in pii.redact(clash).collect()] == [r.shard for r in odd.collect()] and pii.redact(clash).columns == clash.columns
     assert pii.redact(odd).columns == odd.columns and pii.redact(odd).count() == odd.count()
     assert pii.redact(none).count() == 0 and pii.digest(none).count() == 0
 
