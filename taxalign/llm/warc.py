@@ -5,22 +5,25 @@ Parquet table: only Spark writes and reads them, so they live in any store Spark
 :func:`export` puts the same bytes into ``.warc.gz`` files.
 
 The index has two levels, as captures are looked up at scale: lines sorted by reversed-host
-key in compressed blocks, and a sparse directory of each block's first key. A lookup
-bisects the directory, reads one block, bisects it, and then reads a range of a segment.
+key in compressed blocks, and a sparse directory of each block's first and last key. A
+lookup bisects the directory, reads the block, bisects it, and then reads a range of a
+segment. Blocks are numbered within parts, which are ranges of keys, so a directory of any
+size is searched part by part; only the parts' own borders are sent to every task.
 """
 
 from __future__ import annotations
 
 import base64
-import bisect
 import hashlib
 import re
 import zlib
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from taxalign.llm.common import groups
 from taxalign.session import stage
 
 #: Compressed bytes of a segment, and lines of an index block.
@@ -30,14 +33,17 @@ BLOCK_LINES = 2000
 MIN_PAYLOAD = 0
 LEVEL = 4
 #: Rows of a small side (about 50 bytes each) up to which payloads and segments are not shuffled.
-MAX_SENT = 1_000_000
+MAX_SENT = 200_000
+#: Parts of an index, which bound what is sent to search the directory.
+MAX_PARTS = 100_000
 #: Fixed value: the date every record carries, as pages have none.
 DATE = "2024-01-01T00:00:00Z"
 LINE = "line struct<key string, page_id long, segment string, at long, size long, type string>"
 
 
 def capture_key(url: str | None) -> str:
-    """Reversed-host key: ``http://www.b.org/x?q`` is ``org,b)/x?q``."""
+    """Reversed-host key: ``http://www.b.org/x?q`` is ``org,b)/x?q``. Tabs and line ends are spaces."""
+    url = re.sub(r"[\t\r\n]", " ", url or "")
     m = re.match(r"(?s)[^:/?#]*://([^/?#]*)(.*)", url or "")
     if not m:
         return ")" + (url or "")
@@ -201,7 +207,7 @@ def build_index(archives: DataFrame, lines_per_block: int = BLOCK_LINES) -> Data
                 part = int(_partition().split("-")[1])
             cols = [batch.column(c).to_pylist() for c in ("key", "page_id", "segment", "at", "size", "type")]
             for key, *rest in zip(*cols, strict=True):
-                held.append("\t".join([re.sub(r"[\t\r\n]", " ", key), *map(str, rest)]))
+                held.append("\t".join([key, *map(str, rest)]))
             while len(held) >= lines_per_block:
                 yield close(lines_per_block)
         if held:
@@ -216,23 +222,98 @@ def _unpack(data: bytes) -> list[list[str]]:
     return [x.split("\t") for x in zlib.decompress(data).decode().split("\n")]
 
 
-def read_all(archives: DataFrame, index: DataFrame) -> DataFrame:
-    """Every capture of the index, read from its range: ``page_id, url, type, refers_to, digest, length, payload``.
+def _spans(values: np.ndarray, first: np.ndarray, last: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Per value, by bisection, the range [a, b) of the sorted stretches [first, last] that hold it."""
+    return np.searchsorted(last, values, "left"), np.searchsorted(first, values, "right")
 
-    Blocks are unpacked to (segment, place, size), gathered per segment (bounded by its size)
-    and joined with the segments. A revisit has no payload of its own.
+
+def _pairs(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(value, stretch) of every non-empty range."""
+    n = np.maximum(b - a, 0)
+    value = np.repeat(np.arange(len(n)), n)
+    return value, np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + a[value]
+
+
+def _keys(urls: DataFrame) -> DataFrame:
+    """``key``: the distinct capture keys of ``urls(url)``."""
+
+    def run(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([capture_key(u) for u in batch.column("url").to_pylist()], pa.string())], ["key"])
+
+    return urls.select("url").distinct().mapInArrow(run, "key string").distinct()
+
+
+def locate(index: DataFrame, keys: DataFrame) -> DataFrame:
+    """``part, block, keys``: for every block of the directory that can hold some of ``keys(key)``, those keys.
+
+    The borders of the parts, at most ``MAX_PARTS`` rows, are sent; a key goes to the parts that
+    can hold it and is bisected there among the blocks of the part. A key with captures in
+    several blocks or parts goes to each of them.
     """
+    borders = index.groupBy("part").agg(F.min("first_key").alias("a"), F.max("last_key").alias("b")).sort("part").limit(MAX_PARTS + 1).collect()
+    if len(borders) > MAX_PARTS:
+        raise ValueError(f"an index has at most {MAX_PARTS} parts")
+    # parts are ranges of keys, so their borders rise with their numbers
+    part, first, last = (np.array([r[c] for r in borders], object if c else np.int64) for c in range(3))
+
+    def to_part(batches):
+        for batch in batches:
+            key = np.array(batch.column("key").to_pylist(), object)
+            value, at = _pairs(*_spans(key, first, last)) if len(part) and len(key) else (np.zeros(0, np.int64),) * 2
+            yield pa.RecordBatch.from_arrays([pa.array(part[at], pa.int32()), pa.array(key[value], pa.string())], ["part", "key"])
+
+    asked = keys.mapInArrow(to_part, "part int, key string").select("part", F.lit(1).alias("kind"), "key", F.lit(None).cast("string").alias("last_key"), F.lit(None).cast("int").alias("block"))
+    directory = index.select("part", F.lit(0).alias("kind"), F.col("first_key").alias("key"), "last_key", "block")
+
+    def to_block(batches):
+        for table in groups(batches, ["part"]):
+            kind = table["kind"].to_numpy()
+            key = np.array(table["key"].to_pylist(), object)
+            blocks, wanted = np.flatnonzero(kind == 0), np.flatnonzero(kind == 1)
+            last_key = np.array(table["last_key"].to_pylist(), object)
+            value, at = _pairs(*_spans(key[wanted], key[blocks], last_key[blocks]))
+            number = table["block"].to_pylist()
+            own: dict[int, list] = {}
+            for v, k in zip(value.tolist(), at.tolist(), strict=True):
+                own.setdefault(k, []).append(key[wanted[v]])
+            n = len(own)
+            yield pa.RecordBatch.from_arrays(
+                [
+                    pa.array([table["part"][0].as_py()] * n, pa.int32()),
+                    pa.array([number[blocks[k]] for k in own], pa.int32()),
+                    pa.array(list(own.values()), pa.list_(pa.string())),
+                ],
+                ["part", "block", "keys"],
+            )
+
+    merged = directory.unionByName(asked).repartition("part").sortWithinPartitions("part", "kind", "key", "block")
+    return merged.mapInArrow(to_block, "part int, block int, keys array<string>")
+
+
+def find(archives: DataFrame, index: DataFrame, urls: DataFrame) -> DataFrame:
+    """Captures of ``urls(url)``: ``page_id, url, type, refers_to, digest, length, payload``, each once.
+
+    Keys are bisected in the directory, then in their blocks; the places found are gathered per
+    segment (bounded by its size), and ranges of the segments are read. A revisit has no payload
+    of its own. A url without captures gives no row.
+    """
+    blocks = locate(index, _keys(urls)).join(index.select("part", "block", "data"), ["part", "block"])
 
     def unpack(batches):
         for batch in batches:
-            for data in batch.column("data").to_pylist():
-                rows = _unpack(data)
+            for data, wanted in zip(batch.column("data").to_pylist(), batch.column("keys").to_pylist(), strict=True):
+                lines = _unpack(data)
+                keys = np.array([x[0] for x in lines], object)
+                asked = np.array(wanted, object)
+                _, at = _pairs(np.searchsorted(keys, asked, "left"), np.searchsorted(keys, asked, "right"))
+                rows = [lines[k] for k in at.tolist()]
                 yield pa.RecordBatch.from_arrays(
                     [pa.array([r[2] for r in rows]), pa.array([int(r[3]) for r in rows]), pa.array([int(r[4]) for r in rows])],
-                    ["segment", "at", "size"],
+                    schema=pa.schema([("segment", pa.string()), ("at", pa.int64()), ("size", pa.int64())]),
                 )
 
-    places = index.select("data").mapInArrow(unpack, "segment string, at long, size long")
+    places = blocks.select("data", "keys").mapInArrow(unpack, "segment string, at long, size long")
     wanted = places.groupBy("segment").agg(F.sort_array(F.collect_list(F.struct("at", "size"))).alias("ranges"))
 
     def read(batches):
@@ -269,50 +350,9 @@ def _captures(records: list) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays(cols, ["page_id", "url", "type", "refers_to", "digest", "length", "payload"])
 
 
-class Directory:
-    """The sparse upper level on the driver: one key per block, ``limit`` blocks at most."""
-
-    def __init__(self, index: DataFrame, limit: int = 2_000_000):
-        rows = index.select("first_key", "last_key", "part", "block")
-        if rows.count() > limit:
-            raise ValueError("the directory is larger than its limit; look keys up by find()")
-        found = sorted(rows.collect())
-        self.first = [r.first_key for r in found]
-        self.last = [r.last_key for r in found]
-        self.place = [(r.part, r.block) for r in found]
-
-    def blocks(self, key: str) -> list[tuple[int, int]]:
-        """The blocks that can hold ``key``, by bisection."""
-        at = max(0, bisect.bisect_left(self.first, key) - 1)
-        out = []
-        while at < len(self.first) and self.first[at] <= key:
-            if self.last[at] >= key:
-                out.append(self.place[at])
-            at += 1
-        return out
-
-
-def lookup(spark: SparkSession, archives: DataFrame, index: DataFrame, urls: list[str], directory: Directory | None = None):
-    """Captures of a few urls: bisect the directory, then the blocks, then read the ranges."""
-    directory = directory or Directory(index)
-    ranges: dict[str, list] = {}
-    for key in {capture_key(u) for u in urls}:
-        for part, block in directory.blocks(key):
-            data = index.where((F.col("part") == part) & (F.col("block") == block)).first()["data"]
-            lines = _unpack(bytes(data))
-            keys = [x[0] for x in lines]
-            for x in lines[bisect.bisect_left(keys, key) : bisect.bisect_right(keys, key)]:
-                ranges.setdefault(x[2], []).append((int(x[3]), int(x[4])))
-    wanted = spark.createDataFrame(
-        [(s, sorted(set(r))) for s, r in sorted(ranges.items())], "segment string, ranges array<struct<at long, size long>>"
-    )
-
-    def read(batches):
-        for batch in batches:
-            for data, own in zip(batch.column("data").to_pylist(), batch.column("ranges").to_pylist(), strict=True):
-                yield _captures([parse(zlib.decompress(data[r["at"] : r["at"] + r["size"]], 31)) for r in own])
-
-    return archives.join(F.broadcast(wanted), "segment").select("data", "ranges").mapInArrow(read, CAPTURE)
+def lookup(spark: SparkSession, archives: DataFrame, index: DataFrame, urls: list[str]) -> DataFrame:
+    """:func:`find` for a few urls given as a list."""
+    return find(archives, index, spark.createDataFrame([(u,) for u in urls], "url string"))
 
 
 def export(archives: DataFrame, folder: str) -> list[str]:
@@ -333,14 +373,14 @@ def export(archives: DataFrame, folder: str) -> list[str]:
 
 
 def round_trip(pages: DataFrame, min_payload: int = MIN_PAYLOAD) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(archives, index, captures) of ``pages``; archives and index are written tables."""
+    """(archives, index, captures) of ``pages``; archives and index are written tables, captures are looked up by url."""
     archives = stage(write(pages, min_payload), "warc")
     index = stage(build_index(archives), "cdx")
-    return archives, index, read_all(archives, index)
+    return archives, index, find(archives, index, pages)
 
 
 def digest(pages: DataFrame) -> DataFrame:
-    """The contract's columns, read back from the archives through the index."""
+    """The contract's columns, read back from the archives by looking every url up in the index."""
     _, _, captures = round_trip(pages)
     return captures.select(
         "page_id",

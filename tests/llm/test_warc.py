@@ -36,9 +36,22 @@ def test_index_blocks_are_sorted_and_found(spark):
     index = warc.build_index(archives, lines_per_block=5)
     keys = [x[0] for r in sorted(index.collect(), key=lambda r: (r.part, r.block)) for x in warc._unpack(bytes(r.data))]
     assert keys == sorted(keys) and len(keys) == 64
-    directory = warc.Directory(index)
-    for url in ("http://h3.example.org/p/3?q=3", "http://h0.example.org/p/0?q=0"):
-        assert directory.blocks(warc.capture_key(url))
+    asked = spark.createDataFrame([("http://h3.example.org/p/3?q=3",), ("http://h0.example.org/p/0?q=0",), ("http://h0.example.org/none",), (None,)], "url string")
+    found = [(r.part, r.block, k) for r in warc.locate(index, warc._keys(asked)).collect() for k in r["keys"]]
+    held = {(r.part, r.block): [x[0] for x in warc._unpack(bytes(r.data))] for r in index.collect()}
+    for url in ("http://h3.example.org/p/3?q=3", "http://h0.example.org/p/0?q=0", None):
+        key = warc.capture_key(url)
+        assert {(p, b) for p, b, k in found if k == key} >= {place for place, own in held.items() if key in own}
+
+
+def test_a_key_over_many_blocks_is_found_whole(spark):
+    same = [(i, "http://one.test/", f"<p>{i}</p>", None) for i in range(90)] + rows()
+    archives = warc.write(spark.createDataFrame(same, SCHEMA)).cache()
+    index = warc.build_index(archives, lines_per_block=5).cache()
+    got = warc.lookup(spark, archives, index, ["http://one.test/", "http://one.test/", "http://none.test/"])
+    assert sorted(r.page_id for r in got.collect()) == list(range(90))
+    everything = warc.find(archives, index, spark.createDataFrame(same, SCHEMA))
+    assert everything.count() == 90 + 64
 
 
 def test_joined_when_too_many_to_send(spark, monkeypatch):
