@@ -1,19 +1,21 @@
 """Benchmark decontamination with suffix arrays of the training text.
 
 Every block of training documents is a shard with its own word-level suffix array. Each
-benchmark suffix is searched in it by bisection; the interval found gives all places
-where the window occurs word for word. A shard's array holds only suffixes that can
-match: their first words must all be words of the benchmark, which is an exact filter.
-Nothing is shuffled: a document lies whole in one shard.
+benchmark suffix is searched in it by bisection on its first words, a window; the interval
+found holds all places where it goes on in the training text. From there a match is read on
+word by word to its end, on both sides, which gives the longest verbatim matches with
+their places. Hit words, items and verdicts all come from these matches.
 
-The benchmark is sent to every task, in parts of at most ``MAX_PART`` bytes of text; a
-larger one is searched part by part and the answers are added up per document.
+A shard's array holds only suffixes that can match: their first words must all be words of
+the benchmark, which is an exact filter. Nothing is shuffled: a document lies whole in one
+shard.
+
+The benchmark is sent to every task, in parts of at most ``MAX_PART`` bytes of text, one
+after the other; the answers of several parts are united per document.
 """
 
 from __future__ import annotations
 
-import hashlib
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -25,34 +27,50 @@ from taxalign.session import stage
 #: Words of a window.
 WINDOW = 10
 #: Bytes of benchmark text searched at once; the size is checked before anything is sent.
-MAX_PART = 32 << 20
+#: As numbers a part takes about ten times as much, on the driver and in every task.
+MAX_PART = 8 << 20
 #: Training text of one shard, in bytes.
 SHARD = 2 << 20
+#: Pairs of a training and a benchmark place that are read on together.
+PAIRS = 500_000
 
 
 class Probe:
-    """Benchmark windows ready for search: words by hash, windows as byte keys, their items."""
+    """Benchmark suffixes ready for search: words by number, first windows as byte keys, ids of each text."""
 
     def __init__(self, items: list[tuple[int, str]], window: int):
         self.window = window
-        texts = [(t or "").encode("utf-8", "replace") for _, t in items]
+        owners: dict[str, list[int]] = {}
+        for item, text in items:
+            owners.setdefault(text or "", []).append(item)
+        self.item = [sorted(set(ids)) for ids in owners.values()]
+        texts = [t.encode("utf-8", "replace") for t in owners]
         data = np.frombuffer(b"".join(texts), np.uint8)
         off = np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)
         words = Words(data, off, ALNUM)
-        self.item = np.array([i for i, _ in items], dtype=object)
         self.vocabulary, ids = np.unique(words.hash, return_inverse=True)
-        ids = ids.astype(np.int64) + 1
-        keys: dict[bytes, set[int]] = {}
-        self.words, self.first = ids, words.first
-        for k in range(len(items)):
-            own = ids[words.first[k] : words.first[k + 1]]
-            wide = min(window, len(own))
-            for at in range(len(own) - wide + 1 if wide else 0):
-                keys.setdefault(own[at : at + wide].astype(">u4").tobytes(), set()).add(k)
-        self.keys = sorted(keys)
-        self.owners = [np.array(sorted(keys[k]), np.int64) for k in self.keys]
-        self.width = np.array([len(k) // 4 for k in self.keys], np.int64)
-        self.shortest = int(self.width.min()) if self.keys else 0
+        # a closing zero is like no word
+        self.words = np.append(ids.astype(np.int64) + 1, 0)
+        self.text, self.first = words.doc, words.first
+        n = len(words.start)
+        left = words.first[1:][words.doc] - np.arange(n)
+        width = np.minimum(window, words.count[words.doc])
+        suffix = np.flatnonzero(left >= width)
+        deep = np.arange(window)
+        rows = np.where(deep < width[suffix][:, None], self.words[np.minimum(suffix[:, None] + deep, n)], 0).astype(">u4")
+        keys = np.ascontiguousarray(rows).view(f"S{4 * window}").ravel()
+        order = np.argsort(keys, kind="stable")
+        self.keys, at = np.unique(keys[order], return_index=True)
+        # suffixes by key: those of key k are suffix[begin[k] : begin[k + 1]]
+        self.suffix, self.begin = suffix[order], np.append(at, len(suffix))
+        self.width = width[self.suffix[at]] if len(at) else np.zeros(0, np.int64)
+        self.high = np.array([k + b"\xff" * (4 * window - 4 * w) for k, w in zip(_padded(self.keys, window), self.width.tolist(), strict=True)], f"S{4 * window}")
+        self.shortest = int(self.width.min()) if len(self.width) else 0
+
+
+def _padded(keys: np.ndarray, window: int) -> list[bytes]:
+    """Keys without the zeros behind a short window: the words are four bytes each, so the rest is cut at a word."""
+    return [bytes(k) + b"\0" * (-len(k) % 4) for k in keys]
 
 
 class SuffixArray:
@@ -77,115 +95,138 @@ class SuffixArray:
         self.suffix, self.keys = place[order], keys[order]
 
     def search(self, probe: Probe) -> tuple[np.ndarray, np.ndarray]:
-        """(start word, number of the window) of every occurrence of every window."""
-        if not len(self.suffix) or not probe.keys:
-            return np.zeros(0, np.int64), np.zeros(0, np.int64)
-        size = 4 * probe.window
-        low = np.array(probe.keys, f"S{size}")
-        high = np.array([k + b"\xff" * (size - len(k)) for k in probe.keys], f"S{size}")
-        a, b = np.searchsorted(self.keys, low, "left"), np.searchsorted(self.keys, high, "right")
-        n = b - a
-        which = np.repeat(np.arange(len(n)), n)
-        inner = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-        return self.suffix[np.repeat(a, n) + inner], which
-
-
-def _items(benchmark: DataFrame, limit: int) -> list[list[tuple[int, str]]]:
-    """The benchmark in parts of at most ``limit`` bytes of text; null ids are left out."""
-    rows = benchmark.select("item_id", "text").where("item_id is not null and text is not null")
-    total = rows.agg(F.coalesce(F.sum(F.octet_length("text") + 16), F.lit(0)).alias("b")).first()["b"]
-    parts = max(1, -(-int(total) // limit))
-    if parts == 1:
-        return [[(r.item_id, r.text) for r in rows.distinct().collect()]]
-    dealt = stage(rows.distinct().withColumn("part", F.pmod(F.xxhash64("item_id"), F.lit(parts))), "bench")
-    return [[(r.item_id, r.text) for r in dealt.where(F.col("part") == k).collect()] for k in range(parts)]
-
-
-def _search(shared, shard: int):
+        """(first, end) of the interval of the array that begins with each window, by bisection."""
+        if not len(self.suffix) or not len(probe.keys):
+            return np.zeros(len(probe.keys), np.int64), np.zeros(len(probe.keys), np.int64)
+        return np.searchsorted(self.keys, probe.keys, "left"), np.searchsorted(self.keys, probe.high, "right")
+
+    def matches(self, words: Words, probe: Probe):
+        """Longest matches in chunks: (training word, benchmark word, words), none inside another of the same places."""
+        a, b = self.search(probe)
+        ids = np.append(self.ids, 0)
+        own, theirs = words.first[1:], probe.first[1:]
+        # every suffix of the benchmark meets every place of its window's interval
+        places, suffixes = b - a, np.diff(probe.begin)
+        load = np.concatenate([[0], np.cumsum(places * suffixes)])
+        k = 0
+        while k < len(places):
+            to = max(k + 1, int(np.searchsorted(load, load[k] + PAIRS, "right")) - 1)
+            n = (places * suffixes)[k:to]
+            key = np.repeat(np.arange(k, to), n)
+            inner = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+            k = to
+            i = self.suffix[a[key] + inner % places[key]]
+            j = probe.suffix[probe.begin[key] + inner // places[key]]
+            # what goes on from one word before belongs to the match that begins there
+            before = (i > words.first[:-1][words.doc[i]]) & (j > probe.first[:-1][probe.text[j]])
+            inside = before & (ids[i - 1] == probe.words[j - 1])
+            i, j, key = i[~inside], j[~inside], key[~inside]
+            size = probe.width[key]
+            limit = np.minimum(own[words.doc[i]] - i, theirs[probe.text[j]] - j)
+            open_ = np.flatnonzero(size < limit)
+            while len(open_):
+                same = ids[i[open_] + size[open_]] == probe.words[j[open_] + size[open_]]
+                open_ = open_[same]
+                size[open_] += 1
+                open_ = open_[size[open_] < limit[open_]]
+            yield i, j, size
+
+
+class _Parts:
+    """The benchmark in parts of at most ``limit`` bytes of text, each collected when it is asked for."""
+
+    def __init__(self, benchmark: DataFrame, limit: int):
+        rows = benchmark.select("item_id", "text").where("item_id is not null and text is not null").distinct()
+        total = rows.agg(F.coalesce(F.sum(F.octet_length("text") + 16), F.lit(0)).alias("b")).first()["b"]
+        self.n = max(1, -(-int(total) // limit))
+        self.rows = rows if self.n == 1 else stage(rows.withColumn("part", F.pmod(F.xxhash64("item_id", "text"), F.lit(self.n))), "bench")
+
+    def __len__(self) -> int:
+        return self.n
+
+    def __getitem__(self, k: int) -> list[tuple[int, str]]:
+        if k >= self.n:
+            raise IndexError(k)
+        own = self.rows if self.n == 1 else self.rows.where(F.col("part") == k)
+        return [(r.item_id, r.text) for r in own.select("item_id", "text").collect()]
+
+
+def _items(benchmark: DataFrame, limit: int) -> _Parts:
+    """Items ready to be sent; rows with a null id or text are left out, repeated rows are one."""
+    return _Parts(benchmark, limit)
+
+
+def _found(shared, shard: int):
+    """Documents to their number of words, runs of hit words, items, and longest match."""
+
     def run(batches):
         probe = shared.value
         for batch, data, off in blocks(batches, "text", shard):
-            words = Words(data, off, ALNUM)
-            start, which = SuffixArray(words, probe).search(probe)
-            hit = covered(len(words.start), start, start + probe.width[which])
             n = len(off) - 1
-            pairs = np.unique(np.stack([words.doc[start], which]), axis=1) if len(start) else np.zeros((2, 0), np.int64)
+            words = Words(data, off, ALNUM)
+            hit = np.zeros(len(words.start), bool)
+            longest = np.zeros(n, np.int64)
             found: list[set] = [set() for _ in range(n)]
-            for d, w in pairs.T.tolist():
-                found[d].update(probe.owners[w].tolist())
+            for i, j, size in SuffixArray(words, probe).matches(words, probe):
+                hit |= covered(len(hit), i, i + size)
+                np.maximum.at(longest, words.doc[i], size)
+                for d, t in np.unique(np.stack([words.doc[i], probe.text[j]]), axis=1).T.tolist():
+                    found[d].update(probe.item[t])
+            begins, stops = hit.copy(), hit.copy()
+            border = words.doc[1:] != words.doc[:-1]
+            begins[1:] &= ~hit[:-1] | border
+            stops[:-1] &= ~hit[1:] | border
+            start, end = np.flatnonzero(begins), np.flatnonzero(stops) + 1
+            doc = words.doc[start]
+            shift = words.first[:-1][doc]
+            first = np.searchsorted(doc, np.arange(n + 1))
+            flat = np.stack([start - shift, end - shift], axis=1).ravel()
             yield pa.RecordBatch.from_arrays(
                 [
                     batch.column(batch.schema.get_field_index("doc_id")),
                     pa.array(words.count, pa.int64()),
                     pa.array(per_doc(hit, words.first), pa.int64()),
-                    pa.array([[int(probe.item[k]) for k in sorted(f)] for f in found], pa.list_(pa.int64())),
+                    pa.ListArray.from_arrays(pa.array(2 * first, pa.int32()), pa.array(flat, pa.int64())),
+                    pa.array([sorted(f) for f in found], pa.list_(pa.int64())),
+                    pa.array(longest),
                 ],
-                ["doc_id", "n_words", "n_hit", "items"],
+                ["doc_id", "n_words", "n_hit", "runs", "items", "longest"],
             )
 
     return run
 
 
-def _digest(ids: list) -> str:
-    return hashlib.sha256(",".join(sorted(map(str, ids))).encode()).hexdigest()
+FOUND = "doc_id long, n_words long, n_hit long, runs array<long>, items array<long>, longest long"
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, part: int = MAX_PART, shard: int = SHARD):
-    """One row per document: ``doc_id, n_words, n_hit, items`` (ids of the items found, ascending).
-
-    Words are runs of letters, digits and characters beyond ASCII, A-Z lowered. A window is
-    ``window`` words in a row of one item; an item with fewer words, but not none, is one
-    window. Null, empty and wordless texts have no words and no hits; an empty benchmark
-    hits nothing; repeated items count once, repeated documents get a row each. When the
-    benchmark needs several parts, ``n_hit`` is found from the union of the hits.
+    """One row per document: ``doc_id, n_words, n_hit, items, longest``.
+
+    ``items`` are the ids of the items found, ascending; ``longest`` is the number of words of
+    the longest verbatim match. Words are runs of letters, digits and characters beyond ASCII,
+    A-Z lowered. A window is ``window`` words in a row of one item; an item with fewer words,
+    but not none, is one window. Null, empty and wordless texts have no words and no hits; an
+    empty benchmark hits nothing; repeated items count once, repeated documents get a row each.
+    When the benchmark needs several parts, ``n_hit`` is found from the union of the hits.
     """
     spark = docs.sparkSession
     rows = docs.select("doc_id", "text")
     parts = _items(benchmark, part)
-    schema = "doc_id long, n_words long, n_hit long, items array<long>"
     if len(parts) == 1:
         shared = spark.sparkContext.broadcast(Probe(parts[0], window))
-        return rows.mapInArrow(_search(shared, shard), schema)
+        return rows.mapInArrow(_found(shared, shard), FOUND).drop("runs")
     return _in_parts(rows, parts, window, shard)
 
 
-def _spans(shared, shard: int):
-    """Hits as covered runs of words, so that several benchmark parts can be united."""
-
-    def run(batches):
-        probe = shared.value
-        for batch, data, off in blocks(batches, "text", shard):
-            words = Words(data, off, ALNUM)
-            start, which = SuffixArray(words, probe).search(probe)
-            ids = batch.column(batch.schema.get_field_index("doc_id")).to_pylist()
-            runs: list[list] = [[] for _ in ids]
-            found: list[set] = [set() for _ in ids]
-            for s, w in zip(start.tolist(), which.tolist(), strict=True):
-                d = int(words.doc[s])
-                runs[d].append((s - int(words.first[d]), s - int(words.first[d]) + int(probe.width[w])))
-                found[d].update(int(probe.item[k]) for k in probe.owners[w])
-            yield pa.RecordBatch.from_arrays(
-                [
-                    pa.array(ids, pa.int64()),
-                    pa.array(words.count, pa.int64()),
-                    pa.array([[x for r in sorted(set(one)) for x in r] for one in runs], pa.list_(pa.int64())),
-                    pa.array([sorted(f) for f in found], pa.list_(pa.int64())),
-                ],
-                ["doc_id", "n_words", "runs", "items"],
-            )
-
-    return run
-
-
-def _in_parts(rows: DataFrame, parts: list, window: int, shard: int) -> DataFrame:
+def _in_parts(rows: DataFrame, parts, window: int, shard: int) -> DataFrame:
     spark = rows.sparkSession
     keyed = stage(rows.withColumn("row", F.monotonically_increasing_id()), "decon")
     out = None
     for items in parts:
         shared = spark.sparkContext.broadcast(Probe(items, window))
-        one = keyed.select(F.col("row").alias("doc_id"), "text").mapInArrow(
-            _spans(shared, shard), "doc_id long, n_words long, runs array<long>, items array<long>"
-        )
+        one = keyed.select(F.col("row").alias("doc_id"), "text").mapInArrow(_found(shared, shard), FOUND)
+        one = stage(one.select(F.col("doc_id").alias("row"), "n_words", "runs", "items", "longest"), "decon")
+        shared.unpersist()  # one part is held at a time
         out = one if out is None else out.unionByName(one)
 
     def unite(batches):
@@ -197,26 +238,26 @@ def _in_parts(rows: DataFrame, parts: list, window: int, shard: int) -> DataFram
                     total += max(0, e - max(s, reached))
                     reached = max(reached, e)
                 hits.append(total)
-            found = [sorted({x for one in lists for x in one}) for lists in batch.column("items").to_pylist()]
             yield pa.RecordBatch.from_arrays(
-                [batch.column("row"), batch.column("n_words"), pa.array(hits, pa.int64()), pa.array(found, pa.list_(pa.int64()))],
-                ["row", "n_words", "n_hit", "items"],
+                [*(batch.column(c) for c in ("row", "n_words", "items", "longest")), pa.array(hits, pa.int64())],
+                ["row", "n_words", "items", "longest", "n_hit"],
             )
 
     merged = (
-        out.groupBy(F.col("doc_id").alias("row"))
-        .agg(F.max("n_words").alias("n_words"), F.collect_list("runs").alias("runs"), F.collect_list("items").alias("items"))
-        .mapInArrow(unite, "row long, n_words long, n_hit long, items array<long>")
+        out.groupBy("row")
+        .agg(
+            F.max("n_words").alias("n_words"),
+            F.collect_list("runs").alias("runs"),
+            F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"),
+            F.max("longest").alias("longest"),
+        )
+        .mapInArrow(unite, "row long, n_words long, items array<long>, longest long, n_hit long")
     )
-    return keyed.select("row", "doc_id").join(merged, "row").select("doc_id", "n_words", "n_hit", "items")
+    return keyed.select("row", "doc_id").join(merged, "row").select("doc_id", "n_words", "n_hit", "items", "longest")
 
 
 def longest_matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, part: int = MAX_PART, shard: int = SHARD):
-    """Longest verbatim matches: ``doc_id, item_id, doc_word, item_word, n_words``.
-
-    Occurring windows of one item that follow one another in the document and in the item
-    are one match, so each row cannot be made longer on either side.
-    """
+    """Longest verbatim matches: ``doc_id, item_id, doc_word, item_word, n_words``; none can be made longer on either side."""
     spark = docs.sparkSession
     out = None
     for items in _items(benchmark, part):
@@ -224,42 +265,18 @@ def longest_matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW,
 
         def run(batches, shared=shared):
             probe = shared.value
-            at: dict[bytes, list] = {}
-            for k in range(len(probe.item)):
-                own = probe.words[probe.first[k] : probe.first[k + 1]]
-                wide = min(window, len(own))
-                for j in range(len(own) - wide + 1 if wide else 0):
-                    at.setdefault(own[j : j + wide].astype(">u4").tobytes(), []).append((k, j))
-            places = [at[k] for k in probe.keys]
             for batch, data, off in blocks(batches, "text", shard):
                 words = Words(data, off, ALNUM)
-                start, which = SuffixArray(words, probe).search(probe)
                 ids = batch.column(batch.schema.get_field_index("doc_id")).to_pylist()
-                seen = sorted(
-                    (int(words.doc[s]), k, s - j, j, int(probe.width[w]))
-                    for s, w in zip(start.tolist(), which.tolist(), strict=True)
-                    for k, j in places[w]
-                )
-                rows: list[list] = []
-                for d, k, diagonal, j, wide in seen:
-                    if rows and rows[-1][:3] == [d, k, diagonal] and rows[-1][4] == j - 1:
-                        rows[-1][4] = j
-                    else:
-                        rows.append([d, k, diagonal, j, j, wide])
-                cols = [
-                    [ids[r[0]] for r in rows],
-                    [int(probe.item[r[1]]) for r in rows],
-                    [r[2] + r[3] - int(words.first[r[0]]) for r in rows],
-                    [r[3] for r in rows],
-                    [r[4] - r[3] + r[5] for r in rows],
-                ]
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(c, pa.int64()) for c in cols], ["doc_id", "item_id", "doc_word", "item_word", "n_words"]
-                )
-
-        one = docs.select("doc_id", "text").mapInArrow(
-            run, "doc_id long, item_id long, doc_word long, item_word long, n_words long"
-        )
+                for i, j, size in SuffixArray(words, probe).matches(words, probe):
+                    doc, text = words.doc[i], probe.text[j]
+                    rows = zip(doc.tolist(), text.tolist(), (i - words.first[doc]).tolist(), (j - probe.first[text]).tolist(), size.tolist(), strict=True)
+                    all_ = [(ids[d], item, x, y, z) for d, t, x, y, z in rows for item in probe.item[t]]
+                    yield pa.RecordBatch.from_arrays(
+                        [pa.array([r[c] for r in all_], pa.int64()) for c in range(5)], ["doc_id", "item_id", "doc_word", "item_word", "n_words"]
+                    )
+
+        one = docs.select("doc_id", "text").mapInArrow(run, "doc_id long, item_id long, doc_word long, item_word long, n_words long")
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -270,14 +287,15 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -
     A document is its ``doc_id``; rows whose id is null are judged and kept with their own
     text, by a key made from id and text.
     """
-    key = F.xxhash64("doc_id", "text")
+    names = docs.columns
+    rows = docs.select(F.struct(*names).alias("row"), F.xxhash64("doc_id", "text").alias("own_key"), "text")
     bad = (
-        contamination(docs.select(key.alias("doc_id"), "text"), benchmark, window)
+        contamination(rows.select(F.col("own_key").alias("doc_id"), "text"), benchmark, window)
         .where("n_hit > 0")
-        .select(F.col("doc_id").alias("bad_key"))
+        .select(F.col("doc_id").alias("own_key"))
         .distinct()
     )
-    return docs.join(bad, key == F.col("bad_key"), "left_anti")
+    return rows.join(bad, "own_key", "left_anti").select(*[F.col("row")[c].alias(c) for c in names])
 
 
 def digest(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
@@ -291,4 +309,5 @@ def digest(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataF
         F.size("items").cast("long").alias("n_items"),
         F.sha2(names, 256).alias("items_sha256"),
         (F.col("n_hit") > 0).alias("contaminated"),
+        F.col("longest").alias("longest_match"),
     )

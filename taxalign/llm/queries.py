@@ -111,10 +111,10 @@ _WORDS = "regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRST
 OP10 = f"""
 with items as (
   select distinct item_id, {_WORDS} as w from benchmark where item_id is not null
-), wins as (
-  select distinct item_id, least(10, len(w)) as k, list_slice(w, i, i + least(10, len(w)) - 1) as g
+), spots as (
+  select item_id, w, i as j, least(10, len(w)) as k, list_slice(w, i, i + least(10, len(w)) - 1) as g
   from items, lateral (select unnest(range(1, len(w) - least(10, len(w)) + 2)) as i) where len(w) > 0
-), docs as (
+), wins as (select distinct item_id, k, g from spots), docs as (
   select row_number() over () as r, doc_id, {_WORDS} as w from documents
 ), widths as (select distinct k from wins), places as (
   select r, i, k, list_slice(w, i, i + k - 1) as g
@@ -124,14 +124,21 @@ with items as (
 ), hits as (
   select r, count(distinct i + j)::bigint as n_hit
   from (select distinct r, i, k from found), lateral (select unnest(range(k)) as j) group by r
+), runs as (
+  -- occurring windows that follow one another in the document and in the item are one match
+  select r, k, i - row_number() over (partition by r, item_id, w, i - j order by i) as run, item_id, w, i - j as diagonal
+  from places p join spots s using (k, g)
+), longest as (
+  select r, max(n)::bigint as longest from (select r, count(*) + k - 1 as n from runs group by r, k, run, item_id, w, diagonal) group by r
 ), named as (
   select r, count(distinct item_id)::bigint as n_items,
          sha256(string_agg(distinct item_id::varchar, ',' order by item_id::varchar)) as items_sha256
   from found group by r
 )
 select doc_id, len(w)::bigint as n_words, coalesce(n_hit, 0) as n_hit, coalesce(n_items, 0) as n_items,
-       coalesce(items_sha256, sha256('')) as items_sha256, coalesce(n_hit, 0) > 0 as contaminated
-from docs left join hits using (r) left join named using (r)
+       coalesce(items_sha256, sha256('')) as items_sha256, coalesce(n_hit, 0) > 0 as contaminated,
+       coalesce(longest, 0) as longest_match
+from docs left join hits using (r) left join named using (r) left join longest using (r)
 """
 
 OP7 = """
