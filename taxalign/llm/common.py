@@ -1,7 +1,9 @@
 """Shared parts of the text operators: blocks of bytes, word and window hashes, groups of rows.
 
 Texts are handled as UTF-8 bytes of an Arrow buffer, block by block, so the memory of a
-task follows the block, not the batch. Hashes are 64-bit polynomials finished by a mixer.
+task follows the block, not the batch. Hashes join two polynomials of different kinds, one
+modulo 2**64 and one modulo the prime 2**31 - 1: texts made to collide in the first (as the
+parity sequence and its complement do for every base) differ in the second.
 """
 
 from __future__ import annotations
@@ -18,6 +20,12 @@ _BASE = 0x9E3779B97F4A7C15 | 1
 _INV = pow(_BASE, -1, 1 << 64)
 _TABLE = np.random.default_rng(20_101).integers(1, 1 << 63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _POWERS: dict[int, np.ndarray] = {}
+_PRIME = np.uint64((1 << 31) - 1)
+_LOW = np.uint64((1 << 32) - 1)
+_FIELD = 1_234_567_891 % int(_PRIME)
+_UNFIELD = pow(_FIELD, -1, int(_PRIME))
+#: Powers kept for the next block; those of longer texts are made anew.
+HELD = 2 << 20
 
 
 def powers(base: int, n: int) -> np.ndarray:
@@ -27,11 +35,34 @@ def powers(base: int, n: int) -> np.ndarray:
         have = np.full(max(n, 1 << 16), base, np.uint64)
         have[0] = 1
         have = np.cumprod(have, dtype=np.uint64)
-        if n <= 16 << 20:
+        if n <= HELD:
             _POWERS[base] = have
     return have[:n]
 
 
+def _folded(x: np.ndarray) -> np.ndarray:
+    """A number under 2**31 + 1 that equals x modulo the prime, for x under 2**63."""
+    for _ in range(2):
+        high = x >> np.uint64(31)
+        x = x & _PRIME
+        x += high
+    return x
+
+
+def field_powers(base: int, n: int) -> np.ndarray:
+    """base**0 .. base**(n-1) modulo the prime, each doubling made from the last."""
+    have = _POWERS.get(-base)
+    if have is None or len(have) < n:
+        have, size = np.ones(max(n, 1 << 16), np.uint64), 1
+        while size < len(have):
+            take = min(size, len(have) - size)
+            have[size : size + take] = _folded(have[:take] * np.uint64(pow(base, size, int(_PRIME))))
+            size += take
+        if n <= HELD:
+            _POWERS[-base] = have
+    return have[:n]
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """Finisher that spreads every input bit over the 64 output bits."""
     x = x ^ (x >> np.uint64(30))
@@ -41,16 +72,36 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def prefix(values: np.ndarray) -> np.ndarray:
-    """Running polynomial sums, one longer than ``values``."""
-    out = np.zeros(len(values) + 1, np.uint64)
-    np.cumsum(values * powers(_BASE, len(values)), dtype=np.uint64, out=out[1:])
-    return out
+class Sums:
+    """Running polynomial sums of both kinds, one longer than the values."""
+
+    def __init__(self, values: np.ndarray):
+        n = len(values)
+        self.ring = np.zeros(n + 1, np.uint64)
+        np.cumsum(values * powers(_BASE, n), dtype=np.uint64, out=self.ring[1:])
+        self.field = np.zeros(n + 1, np.uint64)
+        small = _folded((values ^ (values >> np.uint64(32))) & _LOW)
+        np.cumsum(_folded(small * field_powers(_FIELD, n)), dtype=np.uint64, out=self.field[1:])
+
+    def __len__(self) -> int:
+        return len(self.ring)
+
+
+def prefix(values: np.ndarray) -> Sums:
+    return Sums(values)
+
+
+def ring_ranges(sums: Sums, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """Hash of values[start:end] by the first polynomial alone: for routing, where a collision is harmless."""
+    return mix((sums.ring[end] - sums.ring[start]) * powers(_INV, len(sums))[start] + (end - start).astype(np.uint64))
 
 
-def ranges(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+def ranges(sums: Sums, start: np.ndarray, end: np.ndarray) -> np.ndarray:
     """Hash of values[start:end] for every pair, equal for equal contents at any place."""
-    return mix((sums[end] - sums[start]) * powers(_INV, len(sums))[start] + (end - start).astype(np.uint64))
+    ring = (sums.ring[end] - sums.ring[start]) * powers(_INV, len(sums))[start]
+    field = _folded(_folded(sums.field[end] - sums.field[start]) * field_powers(_UNFIELD, len(sums))[start])
+    field[field >= _PRIME] -= _PRIME
+    return mix(ring + mix(field + ((end - start).astype(np.uint64) << np.uint64(31))))
 
 
 def byte_values(data: np.ndarray) -> np.ndarray:
