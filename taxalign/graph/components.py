@@ -8,6 +8,12 @@ from pyspark.sql import functions as F
 from taxalign.session import stage
 
 
+#: Nodes above a round's degree limit: their least neighbours, two numbers or names each, are sent to every task.
+HUBS = 500_000
+#: Edges of a node below which it is no hub, however few nodes there are.
+FEW = 1000
+
+
 def _signature(edges: DataFrame) -> tuple:
     row = edges.agg(
         F.count(F.lit(1)).alias("n"),
@@ -16,13 +22,34 @@ def _signature(edges: DataFrame) -> tuple:
     return row["n"], row["s"]
 
 
-def components(edges: DataFrame, nodes: DataFrame | None = None, max_rounds: int = 40) -> DataFrame:
+def _with_least(rows: DataFrame, n: int) -> DataFrame:
+    """``rows(u, v)`` with ``m``, the least of u's neighbourhood; ``n`` is the number of rows.
+
+    Fewer than ``HUBS`` nodes can have more than ``n / HUBS`` rows each. What is least for
+    these is sent to their rows, so that no hub is gathered in one task; the others are joined.
+    """
+    least = rows.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("degree"))
+    least = least.select("u", F.least("u", "m").alias("m"), "degree")
+    limit = max(FEW, n // HUBS)
+    if n <= limit:
+        return rows.join(least.select("u", "m"), "u")
+    least = stage(least, "cc", n)
+    hubs = least.where(F.col("degree") > limit)
+    if not hubs.take(1):
+        return rows.join(least.select("u", "m"), "u")
+    sent = F.broadcast(hubs.select("u", "m"))
+    rest = rows.join(F.broadcast(hubs.select("u")), "u", "left_anti").join(least.where(F.col("degree") <= limit).select("u", "m"), "u")
+    return rows.join(sent, "u").unionByName(rest)
+
+
+def components(edges: DataFrame, nodes: DataFrame | None = None, max_rounds: int = 100) -> DataFrame:
     """``edges(u, v)`` to ``label(node, comp)``; ``comp`` is the least node of the component.
 
     Works for any orderable node type. Loops, repeated and null-ended edges are harmless.
     ``nodes(node)`` adds nodes without an edge as components of their own. Every round
-    aggregates before it shuffles back, and the edge list only shrinks towards one star
-    per component, so a hub is never gathered in one task.
+    aggregates before it shuffles back, and the least neighbours of hubs are sent to their
+    edges, so a hub is never gathered in one task. Rounds are few (the logarithm of the
+    longest path); edges still moving after ``max_rounds`` are an error.
     """
     e = (
         edges.select("u", "v")
@@ -32,29 +59,29 @@ def components(edges: DataFrame, nodes: DataFrame | None = None, max_rounds: int
     )
     e = stage(e, "cc")
     before = _signature(e)
+    done = not before[0]
     for _ in range(max_rounds):
-        if not before[0]:
+        if done:
             break
         # large star: every larger neighbour of u is hung on the least of u's neighbourhood
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = (
-            both.join(least, "u").where("v > u and v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+            _with_least(both, 2 * before[0]).where("v > u and v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         )
         # small star: u and its smaller neighbours are hung on the least of them
-        low = large.groupBy("u").agg(F.min("v").alias("m"))
+        large = stage(large, "cc", 2 * before[0])
         small = (
-            large.join(low, "u")
+            _with_least(large, large.count())
             .select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v"))
             .where("u <> v")
             .distinct()
         )
-        after_e = stage(small, "cc")
+        after_e = stage(small, "cc", before[0])
         after = _signature(after_e)
         e, done = after_e, after == before
         before = after
-        if done:
-            break
+    if not done:
+        raise RuntimeError(f"components still change after {max_rounds} rounds")
     label = e.select(F.col("u").alias("node"), F.col("v").alias("comp"))
     roots = e.select(F.col("v").alias("node")).distinct().select("node", F.col("node").alias("comp"))
     out = label.unionByName(roots)

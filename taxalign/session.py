@@ -17,8 +17,8 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
 def shared_dir(spark: SparkSession) -> str:
     """The folder all executors share.
 
-    A cluster names it in ``spark.checkpoint.dir``. Only where that is unset (tests,
-    one machine) a temporary folder of this process is chosen.
+    A cluster names it in ``spark.checkpoint.dir``. Only on one machine (a local master) may
+    that be unset; then a temporary folder of this process is chosen.
     """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
@@ -26,6 +26,8 @@ def shared_dir(spark: SparkSession) -> str:
     known = spark.sparkContext._jsc.sc().getCheckpointDir()
     if known.isDefined():
         return known.get().rstrip("/")
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise RuntimeError("executors share no folder: name one in spark.checkpoint.dir")
     folder = "file://" + tempfile.mkdtemp(prefix="taxalign-")
     spark.sparkContext.setCheckpointDir(folder)
     atexit.register(_remove, spark, folder)
@@ -42,15 +44,22 @@ def _remove(spark: SparkSession, path: str) -> None:
         return
 
 
-def stage(df: DataFrame, name: str = "step") -> DataFrame:
+#: Rows of a staged file aimed at where the number of rows is known, and files written at least.
+FILE_ROWS, FILES = 200_000, 8
+
+
+def stage(df: DataFrame, name: str = "step", rows: int | None = None) -> DataFrame:
     """Write ``df`` as a Parquet table in the shared folder and return a scan of it.
 
+    With ``rows``, about how many there are, narrow tables of few rows are written in few files.
+
     The scan has no lineage, so a lost executor costs a re-read, and a plan that uses
     the table twice does not compute it twice. The table goes when the process ends.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/taxalign-{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    out = df if rows is None else df.coalesce(max(FILES, rows // FILE_ROWS))
+    out.write.parquet(path)
     atexit.register(_remove, spark, path)
     return spark.read.schema(df.schema).parquet(path)
 
