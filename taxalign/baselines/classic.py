@@ -53,9 +53,9 @@ def relational_er(df: DataFrame, id_col: str, block: list[str], cols: list[str],
 
 
 def collective_er(
-    df: DataFrame, id_col: str, block: list[str], cols: list[str], relation: DataFrame, alpha: float, t: float, rounds: int = 3
+    df: DataFrame, id_col: str, block: list[str], cols: list[str], relation: DataFrame, alpha: float, t: float, rounds: int = 20
 ) -> DataFrame:
-    """``id, comp``: related things count as equal once they are resolved; repeated until nothing changes.
+    """``id, comp``: related things count as equal once they are resolved; repeated until nothing changes, or an error after ``rounds``.
 
     ``relation(id, other)`` relates things of one kind (others are ids too, or never resolved).
     """
@@ -71,6 +71,6 @@ def collective_er(
         label = stage(components(linked.select(F.col("a").alias("u"), F.col("b").alias("v")), ids), "collective")
         now = label.where("node <> comp").count()
         if now == before:
-            break
+            return label.select(F.col("node").alias("id"), "comp")
         before = now
-    return label.select(F.col("node").alias("id"), "comp")
+    raise RuntimeError(f"resolutions still change after {rounds} rounds")

@@ -55,17 +55,32 @@ def jaro_winkler_udf():
     return F.pandas_udf(_score_batch, "double")
 
 
+def _counted(pairs: DataFrame, name: str, out: str) -> DataFrame:
+    """``name, out``: every distinct name with its characters, each with the number of its occurrence."""
+    chars = F.sequence(F.lit(1), F.char_length(name))
+    nth = lambda i: F.char_length(name) - F.char_length(F.replace(F.substr(name, i, F.char_length(name)), F.substr(name, i, F.lit(1)), F.lit("")))
+    left = lambda i: nth(i) - (i - 1)
+    # the k-th last occurrence of a character: how often it stands from here on
+    marked = F.transform(chars, lambda i: F.concat(F.substr(name, i, F.lit(1)), left(i).cast("string")))
+    return pairs.select(name).distinct().select(name, F.when(F.char_length(name) > 0, marked).otherwise(F.array().cast("array<string>")).alias(out))
+
+
 def jaro_winkler_match(pairs: DataFrame, delta: float = 0.9) -> DataFrame:
     """``mention, entity, score``: the best entity of each mention among ``pairs(x, y)`` with similarity delta or more.
 
-    Pairs come from a block chosen by the caller. Length alone bounds Jaro: with n matches of
-    the shorter name the score cannot exceed (2 + n/m) / 3 before the prefix, so hopeless pairs
-    are left out before Python sees them.
+    Pairs come from a block chosen by the caller. Names of n and m characters of which c are
+    common, each as often as in both, have a Jaro score of at most (c/n + c/m + 1) / 3 before
+    the prefix. Characters are counted once per name, so hopeless pairs, most of them, are left
+    out before Python sees them, and no other.
     """
-    n = F.least(F.char_length("x"), F.char_length("y"))
-    m = F.greatest(F.char_length("x"), F.char_length("y"))
-    bound = (2 + n / F.greatest(m, F.lit(1))) / 3
-    hopeful = pairs.where(bound + 0.4 * (1 - bound) >= delta)
+    left, right = _counted(pairs, "x", "cx"), _counted(pairs, "y", "cy")
+    n, m = F.size("cx"), F.size("cy")
+    raised = lambda b: b + 0.4 * (1 - b)
+    short, long = F.least(n, m), F.greatest(n, m, F.lit(1))
+    lengths = (2 + short / long) / 3
+    c = F.size(F.array_intersect("cx", "cy"))
+    common = (c / F.greatest(n, F.lit(1)) + c / F.greatest(m, F.lit(1)) + 1) / 3
+    hopeful = pairs.join(left, "x").join(right, "y").where(raised(lengths) >= delta - 1e-9).where(raised(common) >= delta - 1e-9)
     scored = hopeful.select("x", "y", jaro_winkler_udf()("x", "y").alias("score")).where(F.round("score", 9) >= delta)
     best = Window.partitionBy("x").orderBy(F.round("score", 9).desc(), "y")
     return scored.withColumn("r", F.row_number().over(best)).where("r = 1").select(F.col("x").alias("mention"), F.col("y").alias("entity"), "score")

@@ -23,3 +23,16 @@ def clusters_to_mapping(label: DataFrame, seed: int = 0) -> DataFrame:
 
 def markov_mapping(edges: DataFrame, inflation: float = 2.0, seed: int = 0) -> DataFrame:
     return clusters_to_mapping(markov_cluster(edges, inflation), seed)
+
+
+def markov_by_category(edges: DataFrame, category: DataFrame, inflation: float = 2.0, seed: int = 0) -> DataFrame:
+    """``category, mention, entity, score``: clusters of each category's own graph, all categories at once.
+
+    ``category(u, category)`` names the category of each curated end; a mention is a node of
+    its own in every category it has an edge in.
+    """
+    mark = lambda c: F.concat(c, F.lit("\u0001"), "category")
+    own = edges.join(category, "u").select(mark("u").alias("u"), mark("v").alias("v"), "w")
+    rows = clusters_to_mapping(markov_cluster(own, inflation), seed)
+    part = lambda c, k: F.split_part(c, F.lit("\u0001"), F.lit(k))
+    return rows.select(part(F.col("mention"), 2).alias("category"), part(F.col("mention"), 1).alias("mention"), part(F.col("entity"), 1).alias("entity"), "score")

@@ -21,11 +21,12 @@ def build_index(vectors: DataFrame) -> DataFrame:
 
 
 def _asked(vectors: DataFrame, index: DataFrame, t: float) -> DataFrame:
-    """Attributes of the asking classes with the bound that lets a lookup skip lists.
+    """Attributes of the asking classes with the bounds that let a lookup skip lists and end them early.
 
     Attributes are taken by rising upper bound; while the sum of bounds stays below t, no class
-    seen in these lists alone can reach t. Only lists past that point are ``needed``, and in
-    them only postings large enough that all other attributes together could lift them to t.
+    seen in these lists alone can reach t. Only lists past that point are ``needed``. A class
+    that reaches t gets what the skipped lists cannot give from the needed ones, so in one of
+    them it has its fair part of that or more: a list is read down to the share ``least``.
     """
     norm = vectors.groupBy("cat_id").agg(F.sqrt(F.sum(F.col("f") * F.col("f"))).alias("norm"))
     tops = index.select("attr", "top").distinct()
@@ -34,26 +35,29 @@ def _asked(vectors: DataFrame, index: DataFrame, t: float) -> DataFrame:
     )
     asked = asked.withColumn("bound", F.col("s1") * F.col("top"))
     rise = Window.partitionBy("c1").orderBy("bound", "attr").rowsBetween(Window.unboundedPreceding, 0)
-    return asked.withColumn("upto", F.sum("bound").over(rise)).withColumn("needed", F.col("upto") >= t - 1e-12)
+    asked = asked.withColumn("upto", F.sum("bound").over(rise)).withColumn("needed", F.col("upto") >= t - 1e-12)
+    whole = Window.partitionBy("c1")
+    slack = F.sum(F.when(F.col("needed"), 0.0).otherwise(F.col("bound"))).over(whole)
+    total = F.sum(F.when(F.col("needed"), F.col("bound")).otherwise(0.0)).over(whole)
+    return asked.withColumn("least", F.coalesce(F.try_divide(t - slack, total), F.lit(0.0)) * F.col("top") - 1e-9)
 
 
 def postings_read(vectors: DataFrame, index: DataFrame, t: float) -> DataFrame:
     """``c1, read, all``: postings a lookup reads against those of all its lists."""
-    lengths = index.groupBy("attr").agg(F.count(F.lit(1)).alias("n"))
-    asked = _asked(vectors, index, t).join(lengths, "attr")
-    return asked.groupBy("c1").agg(
-        F.sum(F.when(F.col("needed"), F.col("n")).otherwise(0)).alias("read"), F.sum("n").alias("all")
-    )
+    met = _asked(vectors, index, t).join(index.select("attr", "share"), "attr")
+    read = F.when(F.col("needed") & (F.col("share") >= F.col("least")), 1).otherwise(0)
+    return met.groupBy("c1").agg(F.sum(read).alias("read"), F.count(F.lit(1)).alias("all"))
 
 
 def lookup(vectors: DataFrame, index: DataFrame, t: float, k: int | None = None) -> DataFrame:
     """``c1, c2, fa``: classes whose cosine with c1 is at least t, the k best of them if k is given.
 
-    Candidates come from the needed lists only; each is then scored over all shared attributes.
+    Candidates come from the heads of the needed lists; each is then scored over all shared attributes.
     """
     asked = _asked(vectors, index, t)
     postings = index.select("attr", F.col("cat_id").alias("c2"), F.col("share").alias("s2"))
-    candidates = asked.where("needed").select("c1", "attr").join(postings.select("attr", "c2"), "attr").select("c1", "c2").distinct()
+    heads = asked.where("needed").select("c1", "attr", "least").join(postings, "attr").where("s2 >= least")
+    candidates = heads.select("c1", "c2").distinct()
     scored = (
         candidates.join(asked.select("c1", "attr", "s1"), "c1")
         .join(postings, ["attr", "c2"])

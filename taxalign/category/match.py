@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from taxalign.category.invindex import build_index, lookup
-from taxalign.category.similarity import LAMBDA, category_sim, element_sim
+from taxalign.category.similarity import LAMBDA, category_sim, dot, element_sim
+from taxalign.category.threshold import dot_moments, fit_ig, pick_threshold
 from taxalign.session import stage
 
 
@@ -50,12 +53,32 @@ def match_categories(
     return candidate_pairs(mixed, t)
 
 
-def closure(isa: DataFrame, max_depth: int = 10) -> DataFrame:
-    """``side, descendant, ancestor, depth``: every ancestor with its least depth, up to ``max_depth``."""
+def match_fitted(
+    members_a: DataFrame, members_b: DataFrame, va: DataFrame, vb: DataFrame, alpha: float = 0.01, rule: str = "tail", lam: float = LAMBDA
+) -> DataFrame:
+    """``c1, c2, ovl, fe, fa, sim, dot, t``: pairs whose dot product passes the threshold fitted for c1.
+
+    Products over shared attributes are made once; their moments, zeros counted in, give each c1
+    an inverse Gaussian, and that its threshold. Only pairs above it are scored on both halves.
+    """
+    products = stage(dot(va, vb), "dots")
+    fit = pick_threshold(fit_ig(dot_moments(va, vb)), rule, alpha).where("t is not null").select("c1", "t")
+    above = stage(products.join(fit, "c1").where(F.round("dot", 9) > F.round("t", 9)), "above")
+    na = va.groupBy(F.col("cat_id").alias("c1")).agg(F.sqrt(F.sum(F.col("f") * F.col("f"))).alias("n1"))
+    nb = vb.groupBy(F.col("cat_id").alias("c2")).agg(F.sqrt(F.sum(F.col("f") * F.col("f"))).alias("n2"))
+    fa = above.join(na, "c1").join(nb, "c2").select("c1", "c2", (F.col("dot") / (F.col("n1") * F.col("n2"))).alias("fa"))
+    fe = element_sim(members_a, members_b).join(above.select("c1", "c2"), ["c1", "c2"], "left_semi")
+    return category_sim(fe, fa, lam).join(above, ["c1", "c2"])
+
+
+def closure(isa: DataFrame, max_depth: int | None = None) -> DataFrame:
+    """``side, descendant, ancestor, depth``: every ancestor with its least depth; ``max_depth`` ends the climb early."""
     step = isa.select("side", F.col("child_cat").alias("descendant"), F.col("parent_cat").alias("ancestor")).distinct()
     out = step.withColumn("depth", F.lit(1))
     last = out
-    for depth in range(2, max_depth + 1):
+    for depth in itertools.count(2):
+        if max_depth is not None and depth > max_depth:
+            break
         up = step.select("side", F.col("descendant").alias("ancestor"), F.col("ancestor").alias("next"))
         more = last.select("side", "descendant", "ancestor").join(up, ["side", "ancestor"])
         more = more.select("side", "descendant", F.col("next").alias("ancestor")).distinct()

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -29,16 +31,20 @@ def refine_round(curated: DataFrame, harvested: DataFrame, mapping: DataFrame, c
     return kept, stage(mapping.join(good, ["mention", "entity"], "left_semi"), "mapping")
 
 
-def refine(curated: DataFrame, harvested: DataFrame, mapping: DataFrame, catpair: DataFrame, t: float, lam: float = LAMBDA, max_rounds: int = 5):
-    """Rounds until no category pair and no mapping falls; (catpair, mapping, rounds)."""
+def floor(catpair: DataFrame) -> float:
+    """Half the least similarity of matched pairs: what a pair must keep once its elements are resolved."""
+    return float(catpair.agg(F.coalesce(F.min("sim"), F.lit(0.0)).alias("s")).first()["s"]) / 2
+
+
+def refine(curated: DataFrame, harvested: DataFrame, mapping: DataFrame, catpair: DataFrame, t: float, lam: float = LAMBDA):
+    """Rounds until no category pair and no mapping falls; (catpair, mapping, rounds). Both only shrink, so rounds end."""
     size = (catpair.count(), mapping.count())
-    for n in range(1, max_rounds + 1):
+    for n in itertools.count(1):
         catpair, mapping = refine_round(curated, harvested, mapping, catpair, t, lam)
         now = (catpair.count(), mapping.count())
         if now == size:
             return catpair, mapping, n
         size = now
-    return catpair, mapping, max_rounds
 
 
 def refine_report(before: DataFrame, after: DataFrame) -> DataFrame:

@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from taxalign.session import stage
 from taxalign.text import bigrams, tokens
 
 
@@ -97,10 +98,75 @@ def lexical_candidates(left: DataFrame, right: DataFrame, catpair: DataFrame) ->
     return l.join(catpair.select("c1", "c2"), "c1").join(r, "c2").select("c1", "c2", "x", "y").distinct()
 
 
+def pair_name() -> Column:
+    """Name of a pair of categories ``c1, c2``: that of the category itself where both agree."""
+    return F.when(F.col("c1") == F.col("c2"), F.col("c1")).otherwise(F.concat_ws("~", "c1", "c2"))
+
+
+def paired(names: DataFrame, catpair: DataFrame, side: str) -> DataFrame:
+    """``cat, name``: members of matched categories, under the name of their pair."""
+    pair = catpair.select("c1", "c2", pair_name().alias("pair"))
+    return names.withColumnRenamed("cat", side).join(pair, side).select(F.col("pair").alias("cat"), "name").distinct()
+
+
+def _met(left: DataFrame, right: DataFrame, least: DataFrame) -> DataFrame:
+    """``cat, x, y`` of names whose prefixes ``least(cat, name, key)`` share a key."""
+    x = left.join(least, ["cat", "name"]).select("cat", "key", F.col("name").alias("x"))
+    y = right.join(least, ["cat", "name"]).select("cat", "key", F.col("name").alias("y"))
+    return x.join(y, ["cat", "key"]).select("cat", "x", "y").distinct()
+
+
+def weighted_jaccard_join(left: DataFrame, right: DataFrame, freq: DataFrame, least: float, scheme: str = "inv") -> DataFrame:
+    """``cat, x, y, score`` of at least ``least`` between ``left(cat, name)`` and ``right(cat, name)``, without all pairs."""
+    pairs = stage(weighted_prefix_pairs(left, right, freq, least, scheme), "pairs")
+    return weighted_jaccard_pairs(pairs, freq, scheme).where(F.round("score", 9) >= least)
+
+
+def weighted_prefix_pairs(left: DataFrame, right: DataFrame, freq: DataFrame, least: float, scheme: str = "inv") -> DataFrame:
+    """``cat, x, y``: every pair whose weighted Jaccard can reach ``least``.
+
+    Tokens of a name stand in one order, the heaviest first. Names as alike as ``least`` share
+    tokens of at least that part of either's weight, so the first token they share lies where
+    that much of the weight is still to come: only these prefixes are joined, and no pair is lost.
+    """
+    sizes = freq.groupBy("cat").agg(F.max("tf").alias("n"))
+    weights = freq.join(sizes, "cat").select("cat", "tok", _token_weight(F.col("tf"), F.col("n"), scheme).alias("w"))
+    names = left.select("cat", "name").union(right.select("cat", "name")).distinct()
+    rows = names.select("cat", "name", F.explode(tokens("name")).alias("tok")).join(weights, ["cat", "tok"])
+    order = Window.partitionBy("cat", "name").orderBy(F.desc("w"), "tok")
+    whole = Window.partitionBy("cat", "name")
+    before = F.coalesce(F.sum("w").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0))
+    rest = F.sum("w").over(whole)
+    prefix = rows.select("cat", "name", F.col("tok").alias("key"), (rest - before >= (least - 1e-9) * rest).alias("in")).where("in")
+    return _met(left, right, stage(prefix.drop("in"), "prefix"))
+
+
+def dice_join(left: DataFrame, right: DataFrame, least: float) -> DataFrame:
+    """``x, y, score`` of at least ``least`` by bigram Dice, without all pairs."""
+    return dice_pairs(stage(dice_prefix_pairs(left, right, least), "pairs"), least)
+
+
+def dice_prefix_pairs(left: DataFrame, right: DataFrame, least: float) -> DataFrame:
+    """``x, y``: every pair whose bigram Dice can reach ``least``.
+
+    Bigrams stand in one order per category, the rarest first. Names of n bigrams must share
+    ``least / (2 - least) * n`` of them, so the first they share is among the first of the rest.
+    """
+    names = left.select("cat", "name").union(right.select("cat", "name")).distinct()
+    rows = names.select("cat", "name", F.explode(bigrams("name")).alias("key"))
+    held = rows.groupBy("cat", "key").agg(F.count(F.lit(1)).alias("df"))
+    order = Window.partitionBy("cat", "name").orderBy("df", "key")
+    n = F.count(F.lit(1)).over(Window.partitionBy("cat", "name"))
+    ranked = rows.join(held, ["cat", "key"]).select("cat", "name", "key", F.row_number().over(order).alias("rank"), n.alias("n"))
+    prefix = ranked.where(F.col("rank") <= F.col("n") - F.ceil(least / (2 - least) * F.col("n") - 1e-9) + 1).drop("rank", "n")
+    return _met(left, right, stage(prefix, "prefix")).select("x", "y").distinct()
+
+
 def token_block_candidates(left: DataFrame, right: DataFrame, max_df: int) -> DataFrame:
     """``x, y`` that share a token held by at most ``max_df`` names of either side, in one category.
 
-    For categories too large for all their pairs: ``left(cat, name)``, ``right(cat, name)``.
+    A block for methods without an exact prefix: pairs that share only commoner tokens are
+    left out, so ``max_df`` trades recall for cost. The graph does not use it.
     """
     l = left.select("cat", F.col("name").alias("x"), F.explode(tokens("name")).alias("tok"))
     r = right.select("cat", F.col("name").alias("y"), F.explode(tokens("name")).alias("tok"))

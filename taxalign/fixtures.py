@@ -72,6 +72,61 @@ def mention_category(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mention_row(spark, sf_dir).select("form", "noun", "brand").distinct()
 
 
+def leaf_member(spark: SparkSession, sf_dir: str, side: str) -> DataFrame:
+    """``cat_id, ent_id``: the finest categories of a side, noun and brand together."""
+    cat = F.concat_ws("/", "noun", "brand").alias("cat_id")
+    if side == "curated":
+        return curated_entity(spark, sf_dir).select(cat, F.col("ent").alias("ent_id"))
+    return mention_category(spark, sf_dir).select(cat, F.col("form").alias("ent_id"))
+
+
+def leaf_table(spark: SparkSession, sf_dir: str, side: str) -> DataFrame:
+    """``cat_id, instance, attr``: tables of the finest categories; an instance says what its row is like."""
+    cat = F.concat_ws("/", "noun", "brand").alias("cat_id")
+    says = [F.concat_ws(" ", F.lit(k), F.col(k)) for k in ("type", "name", "noun", "brand")]
+    if side == "curated":
+        return curated_entity(spark, sf_dir).select(cat, F.col("ent").alias("instance"), F.explode(F.array(*says)).alias("attr"))
+    rows = mention_row(spark, sf_dir).select(cat, F.concat_ws("/", "l_orderkey", "v", "l_suppkey", "l_partkey").alias("instance"), *["type", "name", "noun", "brand"])
+    return rows.select("cat_id", "instance", F.explode(F.array(*says)).alias("attr"))
+
+
+def redirect(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``form, ent``: misspelled names that lead to their entity, of lines with a discount of 5 percent or more."""
+    return mention_row(spark, sf_dir).where("v = 5 and l_discount >= 0.05").select("form", "ent")
+
+
+def sentence(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``id, text``: sentences with the published patterns, rendered from lines of some quantity."""
+    li = load(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_quantity")
+    rows = mention_row(spark, sf_dir).where("v in (3, 6)").withColumnRenamed("l_orderkey", "id")
+    rows = rows.join(li, (F.col("id") == li.l_orderkey) & (F.col("v") == li.l_linenumber) & (li.l_quantity >= 25))
+    nick = F.concat(F.col("ent"), F.lit(", whose nickname is "), F.col("form"), F.lit("."))
+    known = F.concat(F.col("ent"), F.lit(", also known as "), F.col("form"), F.lit("."))
+    return rows.select(F.concat_ws("/", "id", "v").alias("id"), F.when(F.col("v") == 6, nick).otherwise(known).alias("text"))
+
+
+def listing_page(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``page_id, html``: a page titled as a list for every noun, and one without such a title for every brand."""
+    ents = curated_entity(spark, sf_dir)
+    page = lambda by, title: ents.groupBy(F.col(by).alias("page_id")).agg(
+        F.concat(F.lit(f"<title>{title}"), F.first(by), F.lit("</title>"), F.array_join(F.transform(F.sort_array(F.collect_list("ent")), lambda x: F.concat(F.lit("<li>"), x, F.lit("</li>"))), "")).alias("html")
+    )
+    return page("noun", "List of ").unionByName(page("brand", "About "))
+
+
+def catalog(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``id, text``: every supplier's sentence "items such as a, b and c" and its table of name, type and size."""
+    parts_ = parts(spark, sf_dir)
+    sold = load(spark, sf_dir, "lineitem").select("l_suppkey", "l_partkey").distinct()
+    size = load(spark, sf_dir, "part").select(F.col("p_partkey").alias("k"), "p_size")
+    rows = sold.join(parts_, sold.l_partkey == F.col("p_partkey")).join(size, F.col("p_partkey") == F.col("k"))
+    rows = rows.select("l_suppkey", "ent", "type", "p_size").distinct()
+    table = F.array_join(F.sort_array(F.collect_list(F.concat_ws(" | ", "ent", "type", "p_size"))), "\n")
+    names = F.sort_array(F.collect_set("ent"))
+    every = F.concat_ws(" and ", F.array_join(F.slice(names, 1, F.greatest(F.size(names) - 1, F.lit(1))), ", "), F.when(F.size(names) > 1, F.element_at(names, -1)))
+    return rows.groupBy(F.col("l_suppkey").alias("id")).agg(F.concat(F.lit("items such as "), every, F.lit("."), F.lit("\n"), table).alias("text"))
+
+
 def member(spark: SparkSession, sf_dir: str) -> DataFrame:
     """``side, cat_id, ent_id`` of both taxonomies."""
     ents = curated_entity(spark, sf_dir)

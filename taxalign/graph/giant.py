@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from taxalign.graph.components import components
-from taxalign.graph.solve import greedy_cut
+from taxalign.graph.solve import HEAVIEST, greedy_cut
 from taxalign.session import stage
 
 
@@ -20,10 +20,12 @@ def insert_in_order_distributed(edges: DataFrame, bags: DataFrame, max_rounds: i
     is first among the undecided ones at both its clusters, or at one cluster without any bag
     key, is accepted. Accepted edges are contracted. Rounds end when nothing is undecided, or
     when at most ``stop_at`` undecided edges are left, which one kernel call then finishes.
-    A round that decides nothing, or edges undecided after ``max_rounds``, are an error.
+    Edges come in order of a column ``key`` where they have one, else the heaviest first;
+    ties by names. A round that decides nothing, or edges undecided after ``max_rounds``, are an error.
     """
-    order = F.struct(-F.round("w", 9), "u", "v")
-    e = stage(edges.select("u", "v", F.col("w").cast("double").alias("w")).withColumn("o", order), "giant")
+    first = F.col("key") if "key" in edges.columns else F.expr(HEAVIEST)
+    order = F.struct(first.alias("key"), "u", "v")
+    e = stage(edges.withColumn("w", F.col("w").cast("double")).select("u", "v", "w", order.alias("o")), "giant")
     nodes = e.select(F.col("u").alias("node")).union(e.select("v")).distinct()
     label = stage(nodes.select("node", F.col("node").alias("comp")), "giant")
     held = stage(bags.select("bag_id", "node", "key").join(nodes, "node").distinct(), "giant")
@@ -84,12 +86,13 @@ def insert_in_order_distributed(edges: DataFrame, bags: DataFrame, max_rounds: i
     return e.join(cu, "u").join(cv, "v").select("u", "v", "w", (F.col("cu") == F.col("cv")).alias("kept"), "cu", "cv")
 
 
-def reduce_graph(edges: DataFrame, terminals: DataFrame, max_rounds: int = 20) -> tuple[DataFrame, DataFrame]:
+def reduce_graph(edges: DataFrame, terminals: DataFrame, max_rounds: int = 200) -> tuple[DataFrame, DataFrame]:
     """(edges, merged): a smaller graph with the same least cuts, and ``merged(node, into)``.
 
     A node that is no terminal is merged along an edge at least as heavy as all its other
     edges together; a leaf is the simplest case. Components with fewer than two terminals need
-    no cut and are left out. Parallel edges are summed.
+    no cut and are left out. Parallel edges are summed. Rounds end when nothing can be merged;
+    what ``max_rounds`` leaves is still a valid reduction, only a larger one.
     """
     e = stage(edges.select("u", "v", F.col("w").cast("double").alias("w")), "reduce")
     fixed = terminals.select(F.col("node").alias("a")).distinct()

@@ -45,23 +45,6 @@ def insert_in_order(n: int, u: list[int], v: list[int], keys: list[dict]) -> tup
     return kept, np.fromiter((clusters.find(i) for i in range(n)), np.int64, n)
 
 
-def draw_order(h: np.ndarray, w: np.ndarray, trial: int, seed: int, beta: float = 1.0) -> np.ndarray:
-    """Order of drawing without replacement with chances in proportion to w**beta.
-
-    Every edge waits an exponential time of that rate, so the order of times is the order of
-    draws. The uniform number is a function of the edge, the trial and the seed alone: a task
-    run again draws alike. Weights of 0 come last.
-    """
-    x = h.astype(np.uint64) ^ np.uint64((trial * 0x9E3779B97F4A7C15 + seed * 0xC2B2AE3D27D4EB4F) % (1 << 64))
-    for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
-        x = (x ^ (x >> np.uint64(shift))) * np.uint64(factor)
-    x = x ^ (x >> np.uint64(31))
-    uniform = ((x >> np.uint64(11)).astype(np.float64) + 0.5) / (1 << 53)
-    with np.errstate(divide="ignore"):
-        key = np.where(w > 0, -np.log(uniform) / np.power(w, beta), np.inf)
-    return np.lexsort((h, key))
-
-
 class Flow:
     """Max-flow on an undirected graph, from one node to any of a set; touches only what it reaches."""
 
@@ -224,7 +207,7 @@ def walk(n: int, u: np.ndarray, v: np.ndarray, w: np.ndarray, seeds: np.ndarray,
         if np.abs(fresh - r).sum() < eps:
             return fresh
         r = fresh
-    return r
+    raise RuntimeError(f"the walk still moves after {max_iter} steps")
 
 
 def markov(
@@ -281,6 +264,8 @@ def markov(
         i, j, p = ni, nj, np_
         if same:
             break
+    else:
+        raise RuntimeError(f"clusters still change after {max_iter} rounds")
     clusters = Clusters(n, [{} for _ in range(n)])
     for a, b in zip(i.tolist(), j.tolist(), strict=True):
         clusters.join(a, b)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -69,16 +69,18 @@ def listing(mappings: DataFrame) -> DataFrame:
 
 
 def task_sets(volume: DataFrame, sets: int = 4) -> DataFrame:
-    """``task_set, cumulative``: category pairs dealt to sets of nearly equal volume, and running totals.
+    """``task_set, cumulative``: category pairs dealt to sets of nearly equal volume, and running totals."""
+    total = deal(volume, sets).groupBy("task_set").agg(F.sum("pairs").alias("pairs"), F.count(F.lit(1)).alias("n"))
+    upto = Window.orderBy("task_set").rowsBetween(Window.unboundedPreceding, 0)
+    return total.select("task_set", "n", "pairs", F.sum("pairs").over(upto).alias("cumulative"))
+
+
+def deal(volume: DataFrame, sets: int = 4) -> DataFrame:
+    """``volume`` with its ``task_set``.
 
     Pairs are ordered by volume and dealt forth and back, so sets differ by little; only the
     rank is global, and it is taken over one row per category pair.
     """
-    from pyspark.sql import Window
-
     ranked = volume.withColumn("r", F.row_number().over(Window.orderBy(F.desc("pairs"), "c1", "c2")) - 1)
     turn = F.col("r") % (2 * sets)
-    dealt = ranked.withColumn("task_set", F.when(turn < sets, turn).otherwise(2 * sets - 1 - turn) + 1)
-    total = dealt.groupBy("task_set").agg(F.sum("pairs").alias("pairs"), F.count(F.lit(1)).alias("n"))
-    upto = Window.orderBy("task_set").rowsBetween(Window.unboundedPreceding, 0)
-    return total.select("task_set", "n", "pairs", F.sum("pairs").over(upto).alias("cumulative"))
+    return ranked.withColumn("task_set", F.when(turn < sets, turn).otherwise(2 * sets - 1 - turn) + 1).drop("r")

@@ -107,6 +107,17 @@ cross join (select distinct cat_id as c2 from vb) b left join cos using (c1, c2)
     "prefix_join_dice": with_views("docmem", _joined("docmem", "docmem", "dice", 0.05, "c1 <> c2")),
     "self_set_join": with_views("docmem", _joined("docmem", "docmem", "jaccard", 0.02, "c1 < c2")),
     "category_sim": with_views("docmem va vb", _SIM + " select c1, c2, ovl, round(fe, 6) as fe, round(fa, 6) as fa, round(sim, 6) as sim from sim"),
+    "similarity_separation": with_views(
+        "docmem va vb",
+        _SIM
+        + """, pairs as (select *, c1 = string_split(c2, '/')[1] as ok from sim),
+long as (
+  select 'fe' as half, ok, fe as x from pairs union all select 'fa', ok, fa from pairs union all select 'sim', ok, sim from pairs
+), top as (select half, max(round(x, 9)) as t from long where not ok group by 1)
+select half, round(avg(x) filter (ok), 6) as right_avg, round(avg(x) filter (not ok), 6) as wrong_avg,
+       count(*) filter (ok) as right_pairs, count(*) filter (ok and round(x, 9) > t) as right_above_all_wrong
+from long join top using (half) group by half""",
+    ),
     "best_match_topk": with_views(
         "docmem va vb",
         _SIM + """ select c1, c2, round(sim, 6) as sim, row_number() over (partition by c1 order by round(sim, 9) desc, c2)::int as rank from sim
@@ -134,15 +145,38 @@ with p as (
 select c1, c2 from p where not ((n1 = 'ring' and n2 = 'rod') or (n1 = 'rod' and n2 = 'ring'))""",
     ),
     "refine_round": with_views(
-        "member gold",
+        "member link sense",
         """
 with c as (select cat_id as c1, ent_id from member where side = 'curated' and cat_id like 'noun/%'),
 h as (select cat_id as c2, ent_id from member where side = 'harvested' and cat_id like 'noun/%'),
-best as (select mention, min(entity) as entity from gold group by 1),
+told as (select form, ent, sum(t) as t from (select form, ent, t from link union all select form, ent, 1 from sense) group by 1, 2),
+best as (select form as mention, ent as entity from told qualify row_number() over (partition by form order by t desc, ent) = 1),
 r as (select distinct c2, coalesce(entity, ent_id) as ent_id from h left join best on mention = ent_id),
 nc as (select c1, count(*) as n from c group by 1), nh as (select c2, count(*) as n from h group by 1), nr as (select c2, count(*) as n from r group by 1),
 b as (select c1, c2, count(*) as o from c join h using (ent_id) group by 1, 2), a as (select c1, c2, count(*) as o from c join r using (ent_id) group by 1, 2)
 select c1, c2, b.o as ovl_before, a.o as ovl_after, round(b.o / (nc.n + nh.n - b.o), 6) as fe_before, round(a.o / (nc.n + nr.n - a.o), 6) as fe_after
 from b join a using (c1, c2) join nc using (c1) join nh using (c2) join nr using (c2)""",
     ),
+    "matched_categories": with_views(
+        "mention_row curated mcat",
+        """
+with a as (
+  select distinct noun || '/' || brand as c, unnest(['type ' || type, 'name ' || name, 'noun ' || noun, 'brand ' || brand]) as attr from curated
+), rows as (
+  select noun || '/' || brand as c, l_orderkey || '/' || v || '/' || l_suppkey || '/' || l_partkey as i, type, name, noun, brand from mention_row
+), n as (select c, count(distinct i) as n from rows group by 1),
+b as (
+  select c, attr, count(distinct i) / any_value(n) as f
+  from (select c, i, unnest(['type ' || type, 'name ' || name, 'noun ' || noun, 'brand ' || brand]) as attr from rows) join n using (c) group by all
+), na as (select c, sqrt(count(*)) as n from a group by 1), nb as (select c, sqrt(sum(f * f)) as n from b group by 1),
+d as (select c, sum(f) as dot from a join b using (c, attr) group by 1),
+x as (select distinct noun || '/' || brand as c, ent as e from curated), y as (select distinct noun || '/' || brand as c, form as e from mcat),
+nx as (select c, count(*) as n from x group by 1), ny as (select c, count(*) as n from y group by 1),
+o as (select c, count(*) as o from x join y using (c, e) group by 1),
+s as (
+  select c, coalesce(o, 0) as o, coalesce(o / (nx.n + ny.n - o), 0) as fe, dot / (na.n * nb.n) as fa, dot
+  from d join na using (c) join nb using (c) join nx using (c) join ny using (c) left join o using (c)
+)
+select c as c1, c as c2, o as ovl, round(fe, 6) as fe, round(fa, 6) as fa, round(0.2 * fe + 0.8 * fa, 6) as sim, round(dot, 6) as dot from s""",
+    ),
 }

@@ -53,13 +53,18 @@ left join (select side, max(k) as parents from (select side, child_cat, count(di
 using (side)""",
     ),
     "evidence_counts": with_views(
-        "link sense curated_bag order_bag",
+        "link sense curated_bag order_bag redirect pattern catalog",
         f"""
 with raw as (
   select unnest(regexp_extract_all(html, '{_LINK}', 2)) as x, unnest(regexp_extract_all(html, '{_LINK}', 1)) as y from pages
 ), page as (select x, y, count(*) as t from raw where x <> '' and y <> '' and x <> y group by all)
 select 'claim' as kind, 'link' as source, count(*) as n, sum(t)::bigint as total from link
 union all select 'claim', 'disambiguation', count(*), count(*) from sense
+union all select 'claim', 'redirect', count(*), sum(t)::bigint from redirect where form <> ent having count(*) > 0
+union all select 'claim', 'pattern', count(*), sum(t)::bigint from pattern where form <> ent having count(*) > 0
+union all select 'bag', 'enumeration', count(distinct id), count(*) from catalog where id in (select id from catalog group by 1 having count(*) > 1)
+union all select 'bag', 'table', count(distinct id), count(*) from catalog where id in (select id from catalog group by 1 having count(*) > 1)
+union all select 'bag', 'list', count(distinct noun), count(*) from curated where noun in (select noun from curated group by 1 having count(*) > 1)
 union all select 'claim', 'page_link', count(*), sum(t)::bigint from page having count(*) > 0
 union all select 'bag', 'curated', count(distinct bag_id), count(*) from curated_bag
 union all select 'bag', 'order', count(distinct bag_id), count(*) from order_bag""",
@@ -70,7 +75,8 @@ with raw as (
   select unnest(regexp_extract_all(html, '{_LINK}', 2)) as surface, unnest(regexp_extract_all(html, '{_LINK}', 1)) as target from pages
 )
 select surface, target, count(*) as t, round(1 / (1 + exp(1 - count(*))), 6) as w from raw group by all""",
-    "redirect_claims": with_views("mention_row", "select 'redirect' as source, form as x, ent as y, count(*) as t from mention_row where v = 6 group by all"),
+    "redirect_claims": with_views("redirect", "select 'redirect' as source, form as x, ent as y, t from redirect where form <> ent"),
+    "pattern_claims": with_views("pattern", "select 'pattern' as source, form as x, ent as y, t from pattern where form <> ent"),
     "disambiguation_claims": with_views("sense", "select 'disambiguation' as source, form as x, ent as y, count(*) as t from sense where form <> ent group by all"),
     "pattern_claims_cue": """
 with raw as (
@@ -91,6 +97,8 @@ select x, y, round(len(list_intersect({_TOK.format('x')}, {_TOK.format('y')}))
     ),
     "weighted_jaccard_pairs": _weighted("1 / t.tf"),
     "weighted_jaccard_idf": _weighted("ln(1 + top.n / t.tf)"),
+    "weighted_jaccard_join": _weighted("1 / t.tf") + " where round(score, 9) >= 0.3",
+    "bigram_dice_join": with_views("cands", f"with s as (select distinct x, y, {DICE} as score from cands) select x, y, round(score, 6) as score from s where round(score, 9) >= 0.8"),
     "lexical_block_candidates": with_views(
         "mcat curated",
         f"""
@@ -108,7 +116,11 @@ select distinct l.cat, l.x, r.y from l join rare using (cat, tok) join r using (
     "weak_edge_filter": with_views(
         "link", "select 'c|' || ent as u, 'm|' || form as v, round(1 / (1 + exp(1 - t)), 6) as w from link where round(1 / (1 + exp(1 - t)), 9) >= 0.6"
     ),
-    "enumeration_bags": r"""
+    "enumeration_bags": with_views("catalog", "with rows as (select id || '/0' as bag_id, ent as node from catalog)" + _BAG.format("enumeration")),
+    "sentence_isa": with_views("catalog", "select ent as child, 'items' as parent, count(*) as t from catalog group by 1"),
+    "titled_list_bags": with_views("curated", "with rows as (select noun as bag_id, ent as node from curated)" + _BAG.format("list")),
+    "catalog_table_bags": with_views("catalog", "with rows as (select id as bag_id, ent as node from catalog)" + _BAG.format("table")),
+    "run_bags": r"""
 with runs as (
   select doc_id, generate_subscripts(r, 1) - 1 as nth, unnest(r) as run
   from (select doc_id, regexp_extract_all(text, '\w+(?:, \w+)+,? and \w+') as r from documents)
@@ -163,17 +175,15 @@ n as (select distinct node, key from order_bag)
 select a.key as key1, b.key as key2, 0.75::double as w from e join n a on a.node = e.u join n b on b.node = e.v where a.key <> b.key""",
     ),
     "category_reject": with_views(
-        "link member",
+        "link leaf",
         """
-with m as (select distinct cat_id, ent_id from member where cat_id like 'noun/%')
 select 'link' as source, form as x, ent as y, t from link
-where exists (select 1 from m a join m b on a.cat_id = b.cat_id where a.ent_id = form and b.ent_id = ent)""",
+where exists (select 1 from leaf a join leaf b on a.cat_id = b.cat_id where a.ent_id = form and b.ent_id = ent)""",
     ),
     "category_reject_all": with_views(
-        "link member",
+        "link leaf",
         """
-with m as (select distinct cat_id, ent_id from member where cat_id like 'noun/%'),
-e as (select form, ent, t, (select list(cat_id) from m where ent_id = form) as a, (select list(cat_id) from m where ent_id = ent) as b from link)
+with e as (select form, ent, t, (select list(cat_id) from leaf where ent_id = form) as a, (select list(cat_id) from leaf where ent_id = ent) as b from link)
 select 'link' as source, form as x, ent as y, t from e where len(a) > 0 and len(b) > 0 and list_sort(a) = list_sort(b)""",
     ),
 }

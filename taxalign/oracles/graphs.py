@@ -79,8 +79,10 @@ _GRAPH = (
     + f""",
 dice as (select distinct x, y, {DICE} as score from cands),
 claim as (
-  select 'link' as source, form as x, ent as y, 1 / (1 + exp(1 - t)) as a from link
-  union all select 'sense', form, ent, 0.5 from sense
+  select 'link' as source, form as x, ent as y, 1 / (1 + exp(1 - t)) as a from link join leafmatch using (form, ent)
+  union all select 'redirect', form, ent, 1 / (1 + exp(1 - t)) from redirect join leafmatch using (form, ent) where form <> ent
+  union all select 'pattern', form, ent, 1 / (1 + exp(1 - t)) from pattern join leafmatch using (form, ent) where form <> ent
+  union all select 'sense', form, ent, 0.5 from sense join leafmatch using (form, ent)
   union all select 'wj', x, y, max(score) from wj where round(score, 9) >= 0.3 group by x, y
   union all select 'dice', x, y, score from dice where round(score, 9) >= 0.8
 ),
@@ -89,7 +91,7 @@ select u, v, round(w + 1e-9, 6) as w from fused where round(w, 9) >= 0.005"""
 )
 
 SQL = {
-    "graph_edges": with_views("cands names link sense", _GRAPH),
+    "graph_edges": with_views("cands names link sense redirect pattern leafmatch", _GRAPH),
     "components": with_views("links2", _COMP + " select node, comp from label", recursive=True),
     "graph_stats": with_views(
         "links2",
@@ -113,6 +115,8 @@ select round(coalesce(sum(w), 0), 6) as cost, count(*) as cut_edges from e join
     "greedy_cut_fig2": _GREEDY.format(six=_SIX),
     "distributed_insertion_fig2": _GREEDY.format(six=_SIX),
     "exact_cut_small": _EXACT.format(six=_SIX),
+    "cut_reinsertable": "select null::varchar as method, null::varchar as cu, null::varchar as cv where false",
+    "insertion_differences": "select null::varchar as method, null::varchar as u, null::varchar as v where false",
     "cut_violations": "select null::varchar as method, null::varchar as what where false",
     "walk_scores": with_views("links2", _walk(4)),
     "markov_two_steps": with_views("links2", _markov(2)),
@@ -133,8 +137,7 @@ qualify row_number() over (partition by x order by round(score, 9) desc, y) = 1"
         "mcat curated",
         """
 with s as (
-  select form as x, ent as y, jaro_winkler_similarity(form, ent) as score
-  from (select distinct form from mcat where noun = 'ring' and brand = 'brand#2') cross join (select ent from curated where noun = 'ring')
+  select form as x, ent as y, jaro_winkler_similarity(form, ent) as score from (select distinct form from mcat) cross join (select ent from curated)
 )
 select x as mention, y as entity, round(score, 6) as score from s where round(score, 9) >= 0.9
 qualify row_number() over (partition by x order by round(score, 9) desc, y) = 1""",

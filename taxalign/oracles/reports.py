@@ -74,6 +74,12 @@ select round(b / m, 6) as precision, round(b / t, 6) as recall from k""",
     "benchmark_in_docs": """
 select distinct item_id, doc_id from documents d join benchmark b on contains(d.text, b.text)
 where len(list_filter(string_split_regex(b.text, '[ \\n\\t\\r]+'), lambda w: w <> '')) >= 5""",
+    "matched_volume": with_views(
+        "curated mcat",
+        """
+with a as (select noun || '/' || brand as c, count(*) as n1 from curated group by 1), b as (select noun || '/' || brand as c, count(*) as n2 from mcat group by 1)
+select c as c1, c as c2, n1, n2, n1 * n2 as pairs from a join b using (c)""",
+    ),
     "embedding_topk": """
 with q as (select vec_id as q, embedding as qe from embeddings where vec_id % 20 = 0),
 s as (

@@ -27,6 +27,16 @@ VIEWS = {
     "sense": """
   select f.form, c.ent from (select distinct form, brand, name from mention_row where v = 4) f
   join curated c on f.brand = c.brand and f.name = c.name""",
+    "redirect": "select form, ent, count(*) as t from mention_row where v = 5 and l_discount >= 0.05 group by all",
+    "pattern": """
+  select form, ent, count(*) as t from mention_row m join lineitem l on l.l_orderkey = m.l_orderkey and l.l_linenumber = m.v
+  where v in (3, 6) and l_quantity >= 25 group by all""",
+    "leaf": """
+  select noun || '/' || brand as cat_id, form as ent_id from mcat union select noun || '/' || brand, ent from curated""",
+    "leafmatch": """
+  -- claims whose ends lie in one finest category
+  select distinct m.form, c.ent from mcat m join curated c on m.noun = c.noun and m.brand = c.brand""",
+    "catalog": "select distinct l_suppkey as id, ent from lineitem join parts on l_partkey = p_partkey",
     "mcat": "select distinct form, noun, brand from mention_row",
     "member": """
   select 'curated' as side, 'type/' || type as cat_id, ent as ent_id from curated
@@ -84,6 +94,7 @@ VIEWS = {
   select event_id, ts, event_type as source, 'u' || user_id as x, 'k' || (props ->> '$.k') as y from events""",
 }
 _NEEDS = {
+    "leaf": ["mcat", "curated"], "redirect": ["mention_row"], "pattern": ["mention_row"], "leafmatch": ["mcat", "curated"], "catalog": ["parts"],
     "curated": ["parts"], "mention_row": ["parts"], "gold": ["mention_row"], "link": ["mention_row"], "sense": ["mention_row", "curated"],
     "mcat": ["mention_row"], "member": ["curated", "mention_row"], "isa": ["curated"], "cands": ["mcat", "curated"], "names": ["mcat", "curated"],
     "order_bag": ["mention_row"], "curated_bag": ["member"], "scored": ["link", "sense"], "links2": ["link"], "vb": ["doctab"], "va": ["curtab"], "vs": ["curtab"],

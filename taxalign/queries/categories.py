@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from taxalign import fixtures, workloads
+from taxalign.baselines.strongest import strongest_evidence
 from taxalign.category import invindex, match, refine, setjoin, similarity, threshold, vectors
 from taxalign.queries.evidence import six
 from taxalign.session import stage
@@ -168,20 +169,20 @@ def set_join_candidates(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
-def _halves(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+def halves(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
     lang = workloads.doc_members(spark, d).select(F.substring_index("cat_id", "/", 1).alias("cat_id"), "ent_id").distinct()
     return similarity.element_sim(lang, workloads.doc_members(spark, d)), similarity.attr_cosine(_curated(spark, d), _harvested(spark, d))
 
 
 @query
 def category_sim(spark: SparkSession, d: str) -> DataFrame:
-    fe, fa = _halves(spark, d)
+    fe, fa = halves(spark, d)
     return similarity.category_sim(fe, fa).select("c1", "c2", "ovl", six("fe"), six("fa"), six("sim"))
 
 
 @query
 def best_match_topk(spark: SparkSession, d: str) -> DataFrame:
-    fe, fa = _halves(spark, d)
+    fe, fa = halves(spark, d)
     return match.best_match(similarity.category_sim(fe, fa), 3).select("c1", "c2", six("sim"), "rank")
 
 
@@ -193,6 +194,12 @@ def candidate_pairs(spark: SparkSession, d: str) -> DataFrame:
     return out.select("c1", "c2", "ovl", six("fe"), six("fa"), six("sim"))
 
 
+@query
+def matched_categories(spark: SparkSession, d: str) -> DataFrame:
+    """The finest categories of both taxonomies above their fitted thresholds: what the graph is built in."""
+    return workloads.category_pairs(spark, d).select("c1", "c2", "ovl", six("fe"), six("fa"), six("sim"), six("dot"))
+
+
 @query
 def hierarchy_closure(spark: SparkSession, d: str) -> DataFrame:
     return match.closure(fixtures.isa(spark, d))
@@ -209,12 +216,28 @@ def rule_filter(spark: SparkSession, d: str) -> DataFrame:
     return match.apply_rules(pairs.select("c1", "c2"), isa, deny)
 
 
+def _nouns(spark: SparkSession, d: str, side: str) -> DataFrame:
+    return fixtures.member(spark, d).where((F.col("side") == side) & F.col("cat_id").startswith("noun/")).select("cat_id", "ent_id")
+
+
 @query
 def refine_round(spark: SparkSession, d: str) -> DataFrame:
-    """Overlap and similarity of category pairs before and after mentions are replaced by their entities."""
-    curated = fixtures.member(spark, d).where("side = 'curated' and cat_id like 'noun/%'").select("cat_id", "ent_id")
-    harvested = fixtures.member(spark, d).where("side = 'harvested' and cat_id like 'noun/%'").select("cat_id", "ent_id")
-    mapping = fixtures.gold(spark, d)
+    """Overlap and similarity of category pairs before and after mentions are replaced by their entities, as the strongest evidence has them."""
+    curated, harvested = _nouns(spark, d, "curated"), _nouns(spark, d, "harvested")
+    mapping = strongest_evidence(workloads.link_claims(spark, d).unionByName(workloads.sense_claims(spark, d)))
     before = similarity.element_sim(curated, harvested)
     after = similarity.element_sim(curated, refine.resolved(harvested, mapping))
     return refine.refine_report(before, after).select("c1", "c2", "ovl_before", "ovl_after", six("fe_before"), six("fe_after"))
+
+
+@query
+def refine_loop(spark: SparkSession, d: str) -> DataFrame:
+    """Size of matched pairs and mappings before refinement and after it, with the mapping of the cut."""
+    pairs = workloads.category_pairs(spark, d)
+    mapping = stage(workloads.mapped(spark, d), "mapping")
+    members = [fixtures.leaf_member(spark, d, side) for side in ("curated", "harvested")]
+    after, kept, rounds = refine.refine(*members, mapping, pairs, refine.floor(pairs))
+    size = lambda p, m, name, n: p.agg(F.lit(name).alias("state"), F.lit(n).alias("rounds"), F.count(F.lit(1)).alias("pairs"), six(F.avg("fe"), "fe")).crossJoin(
+        m.agg(F.count(F.lit(1)).alias("mappings"))
+    )
+    return size(pairs, mapping, "matched", 0).unionByName(size(after, kept, "refined", rounds))

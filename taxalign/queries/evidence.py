@@ -31,8 +31,13 @@ def taxonomy_stats(spark: SparkSession, d: str) -> DataFrame:
 
 @query
 def evidence_counts(spark: SparkSession, d: str) -> DataFrame:
-    claims = workloads.link_claims(spark, d).unionByName(workloads.sense_claims(spark, d)).unionByName(page_links(spark, d))
-    bags = negative.curated_bags(fixtures.member(spark, d)).unionByName(order_bag_rows(spark, d))
+    """Claims and bags of every source."""
+    claims = page_links(spark, d)
+    for source in (workloads.link_claims, workloads.redirect_claims, workloads.sense_claims, workloads.pattern_claims):
+        claims = claims.unionByName(source(spark, d))
+    bags = negative.curated_bags(fixtures.member(spark, d))
+    for source in (order_bag_rows, enumeration_bags, titled_list_bags, catalog_table_bags):
+        bags = bags.unionByName(source(spark, d))
     return accuracy.evidence_counts(claims, bags)
 
 
@@ -62,9 +67,13 @@ def page_link_claims(spark: SparkSession, d: str) -> DataFrame:
 
 @query
 def redirect_claims(spark: SparkSession, d: str) -> DataFrame:
-    """Forms that stand for one entity by nickname: line number 6 as a redirect."""
-    rows = fixtures.mention_row(spark, d).where("v = 6")
-    return positive.redirect_claims(rows, "form", "ent").select("source", "x", "y", "t")
+    return workloads.redirect_claims(spark, d).select("source", "x", "y", "t")
+
+
+@query
+def pattern_claims(spark: SparkSession, d: str) -> DataFrame:
+    """The published patterns over sentences rendered from line items."""
+    return workloads.pattern_claims(spark, d).select("source", "x", "y", "t")
 
 
 @query
@@ -96,16 +105,35 @@ def bigram_dice_pairs(spark: SparkSession, d: str) -> DataFrame:
     return lexical.dice_pairs(workloads.candidates(spark, d)).select("x", "y", six("score"))
 
 
+def _weighted(spark: SparkSession, d: str, scheme: str) -> DataFrame:
+    pairs = workloads.candidates(spark, d)
+    freq = workloads.frequency(*workloads.sides(spark, d))
+    scored = lexical.weighted_jaccard_pairs(pairs, freq, scheme)
+    return scored.select("cat", "x", "y", F.round(F.col("score") + 1e-9, 6).alias("score"))
+
+
 @query
 def weighted_jaccard_pairs(spark: SparkSession, d: str) -> DataFrame:
-    scored = lexical.weighted_jaccard_pairs(workloads.candidates(spark, d), workloads.frequency(spark, d))
-    return scored.select("cat", "x", "y", F.round(F.col("score") + 1e-9, 6).alias("score"))
+    return _weighted(spark, d, "inv")
 
 
 @query
 def weighted_jaccard_idf(spark: SparkSession, d: str) -> DataFrame:
-    scored = lexical.weighted_jaccard_pairs(workloads.candidates(spark, d), workloads.frequency(spark, d), "idf")
-    return scored.select("cat", "x", "y", F.round(F.col("score") + 1e-9, 6).alias("score"))
+    return _weighted(spark, d, "idf")
+
+
+@query
+def weighted_jaccard_join(spark: SparkSession, d: str) -> DataFrame:
+    """Pairs of weighted Jaccard .3 or more by prefixes, without all pairs of a category."""
+    forms, ents = workloads.sides(spark, d)
+    out = lexical.weighted_jaccard_join(forms, ents, workloads.frequency(forms, ents), workloads.MIN_JACCARD)
+    return out.select("cat", "x", "y", F.round(F.col("score") + 1e-9, 6).alias("score"))
+
+
+@query
+def bigram_dice_join(spark: SparkSession, d: str) -> DataFrame:
+    """Pairs of bigram Dice .8 or more by prefixes."""
+    return lexical.dice_join(*workloads.sides(spark, d), workloads.MIN_DICE).select("x", "y", six("score"))
 
 
 @query
@@ -140,7 +168,19 @@ def weak_edge_filter(spark: SparkSession, d: str) -> DataFrame:
 
 @query
 def enumeration_bags(spark: SparkSession, d: str) -> DataFrame:
-    """Runs "a, b and c" of the texts, as these have no cue phrase."""
+    """What one supplier's sentence lists after its cue phrase."""
+    return negative.enumeration_bags(fixtures.catalog(spark, d), "id", "text")
+
+
+@query
+def sentence_isa(spark: SparkSession, d: str) -> DataFrame:
+    """The same sentences as category facts."""
+    return negative.isa_from_sentences(fixtures.catalog(spark, d), "id", "text")
+
+
+@query
+def run_bags(spark: SparkSession, d: str) -> DataFrame:
+    """Runs "a, b and c" of the documents, which have no cue phrase."""
     return negative.run_bags(load(spark, d, "documents"), "doc_id", "text")
 
 
@@ -149,11 +189,23 @@ def list_bags(spark: SparkSession, d: str) -> DataFrame:
     return negative.list_bags(load(spark, d, "pages").select("page_id", "html"), "page_id", "html")
 
 
+@query
+def titled_list_bags(spark: SparkSession, d: str) -> DataFrame:
+    """Only pages whose title says that they are a list."""
+    return negative.list_bags(fixtures.listing_page(spark, d), "page_id", "html", title_like="list of %")
+
+
 @query
 def table_bags(spark: SparkSession, d: str) -> DataFrame:
     return negative.table_bags(load(spark, d, "documents").select("doc_id", "text"), "doc_id", "text")
 
 
+@query
+def catalog_table_bags(spark: SparkSession, d: str) -> DataFrame:
+    """The entity column of every supplier's table."""
+    return negative.table_bags(fixtures.catalog(spark, d), "id", "text")
+
+
 @query
 def order_bags(spark: SparkSession, d: str) -> DataFrame:
     return order_bag_rows(spark, d)
@@ -199,18 +251,18 @@ def clean_test_witnesses(spark: SparkSession, d: str) -> DataFrame:
     return negative.is_clean(order_bag_rows(spark, d), edges).select("key1", "key2", "w")
 
 
+def _leaves(spark: SparkSession, d: str) -> DataFrame:
+    return fixtures.leaf_member(spark, d, "curated").unionByName(fixtures.leaf_member(spark, d, "harvested")).distinct()
+
+
 @query
 def category_reject(spark: SparkSession, d: str) -> DataFrame:
-    """Link claims that survive when only equal types of nouns match."""
-    members = fixtures.member(spark, d).where("cat_id like 'noun/%'")
-    cats = members.select("cat_id").distinct()
-    match = cats.select(F.col("cat_id").alias("c1"), F.col("cat_id").alias("c2"))
-    return negative.reject_by_category(workloads.link_claims(spark, d), members, match).select("source", "x", "y", "t")
+    """Link claims whose ends have a matched category pair."""
+    return negative.reject_by_category(workloads.link_claims(spark, d), _leaves(spark, d), workloads.category_pairs(spark, d)).select("source", "x", "y", "t")
 
 
 @query
 def category_reject_all(spark: SparkSession, d: str) -> DataFrame:
-    members = fixtures.member(spark, d).where("cat_id like 'noun/%'")
-    cats = members.select("cat_id").distinct()
-    match = cats.select(F.col("cat_id").alias("c1"), F.col("cat_id").alias("c2"))
-    return negative.reject_by_category(workloads.link_claims(spark, d), members, match, "all").select("source", "x", "y", "t")
+    """Link claims all of whose categories are matched."""
+    pairs = workloads.category_pairs(spark, d)
+    return negative.reject_by_category(workloads.link_claims(spark, d), _leaves(spark, d), pairs, "all").select("source", "x", "y", "t")

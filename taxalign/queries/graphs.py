@@ -93,7 +93,7 @@ def _solved(spark: SparkSession, d: str, how: str) -> DataFrame:
     if how == "greedy":
         return solve.greedy_cut(edges, workloads.bags(spark, d))
     if how == "monte_carlo":
-        return solve.monte_carlo_cut(edges, workloads.bags(spark, d), 8)
+        return solve.monte_carlo_cut(edges, workloads.bags(spark, d), workloads.TRIALS)
     if how == "isolation":
         return solve.isolation_cut(edges, workloads.curated_bag(spark, d).select("node", "key"))
     if how == "distributed":
@@ -114,7 +114,7 @@ def monte_carlo_cut(spark: SparkSession, d: str) -> DataFrame:
 @query
 def monte_carlo_trials(spark: SparkSession, d: str) -> DataFrame:
     """Cost of every trial over all components, and of the best trial per component."""
-    costs = stage(solve.trial_costs(stage(workloads.graph(spark, d), "graph"), workloads.bags(spark, d), 8), "trials")
+    costs = stage(solve.trial_costs(stage(workloads.graph(spark, d), "graph"), workloads.bags(spark, d), workloads.TRIALS), "trials")
     each = costs.groupBy("trial").agg(F.sum("cost").alias("cost")).select(F.col("trial").cast("string").alias("trial"), "cost")
     best = solve.best_trial(costs).agg(F.lit("best per component").alias("trial"), F.sum("cost").alias("cost"))
     return each.unionByName(best).select("trial", six("cost"))
@@ -148,6 +148,39 @@ def cut_violations(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
+@query
+def cut_reinsertable(spark: SparkSession, d: str) -> DataFrame:
+    """Cut edges that could be put back without joining two keys of a bag: none after insertion."""
+    out = None
+    for how in ("greedy", "monte_carlo"):
+        solved = stage(_solved(spark, d, how), "solved")
+        held = workloads.bags(spark, d).join(solve.label_of(solved), "node").select("comp", "bag_id", "key").distinct()
+        u = held.select(F.col("comp").alias("cu"), "bag_id", F.col("key").alias("ku"))
+        v = held.select(F.col("comp").alias("cv"), "bag_id", F.col("key").alias("kv"))
+        cut = solved.where("cu <> cv").select("cu", "cv").distinct()
+        apart = cut.join(u, "cu").join(v, ["cv", "bag_id"]).where("ku <> kv").select("cu", "cv").distinct()
+        one = cut.join(apart, ["cu", "cv"], "left_anti").select(F.lit(how).alias("method"), "cu", "cv")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query
+def insertion_differences(spark: SparkSession, d: str) -> DataFrame:
+    """Edges that the kernel and the rounds of joins decide differently, greedy and in one random draw: none."""
+    edges, bags = stage(workloads.graph(spark, d), "graph"), workloads.bags(spark, d)
+    pairs = [
+        ("greedy", solve.greedy_cut(edges, bags), solve.greedy_cut(edges, bags, max_task_edges=0)),
+        ("monte_carlo", solve.monte_carlo_cut(edges, bags, 1), solve.monte_carlo_cut(edges, bags, 1, max_task_edges=0)),
+    ]
+    out = None
+    for how, one, two in pairs:
+        other = two.select("u", "v", F.col("kept").alias("k2"))
+        diff = one.select("u", "v", F.col("kept").alias("k1")).join(other, ["u", "v"], "full").where("not (k1 <=> k2)")
+        diff = diff.select(F.lit(how).alias("method"), "u", "v")
+        out = diff if out is None else out.unionByName(diff)
+    return out
+
+
 @query
 def cut_report(spark: SparkSession, d: str) -> DataFrame:
     """Cost and edges cut by every method on one graph."""
@@ -168,7 +201,7 @@ def reduced_graph(spark: SparkSession, d: str) -> DataFrame:
 
 @query
 def walk_scores(spark: SparkSession, d: str) -> DataFrame:
-    """Ten rounds of the walk on the link graph, by joins; SQL unrolls the same rounds."""
+    """Four rounds of the walk on the link graph, by joins; SQL unrolls the same rounds."""
     edges = stage(_links(spark, d), "links")
     seeds = edges.select(F.col("u").alias("node")).distinct()
     return solve.walk_rounds(edges, seeds, rounds=4).select("node", six("score"))
@@ -177,7 +210,7 @@ def walk_scores(spark: SparkSession, d: str) -> DataFrame:
 @query
 def prune_theta(spark: SparkSession, d: str) -> DataFrame:
     """Mappings left at each pruning threshold."""
-    ours = stage(solved_mapping(_solved(spark, d, "greedy")), "ours")
+    ours = stage(workloads.mapped(spark, d), "ours")
     out = None
     for theta in (0.0, 0.05, 0.10):
         one = ours.where(F.round("score", 9) >= theta).agg(F.count(F.lit(1)).alias("size")).select(F.lit(theta).alias("theta"), "size")
@@ -187,8 +220,14 @@ def prune_theta(spark: SparkSession, d: str) -> DataFrame:
 
 @query
 def instance_mapping(spark: SparkSession, d: str) -> DataFrame:
-    """The whole method: evidence, graph, greedy cut, walk, mapping."""
-    return solved_mapping(_solved(spark, d, "greedy")).select("mention", "entity", six("score"))
+    """The whole method: evidence, matched categories, graph, Monte Carlo cut, walk, mapping."""
+    return workloads.mapped(spark, d).select("mention", "entity", six("score"))
+
+
+@query
+def greedy_mapping(spark: SparkSession, d: str) -> DataFrame:
+    """The same with one greedy insertion in place of the trials."""
+    return solved_mapping(stage(_solved(spark, d, "greedy"), "solved")).select("mention", "entity", six("score"))
 
 
 @query
@@ -204,9 +243,9 @@ def jw_mapping(spark: SparkSession, d: str) -> DataFrame:
 
 @query
 def all_pairs_mapping(spark: SparkSession, d: str) -> DataFrame:
-    """The naive baseline on one small category pair."""
-    forms = fixtures.mention_category(spark, d).where("noun = 'ring' and brand = 'brand#2'").select(F.col("form").alias("x"))
-    ents = fixtures.curated_entity(spark, d).where("noun = 'ring'").select(F.col("ent").alias("y"))
+    """The naive baseline: every form with every entity."""
+    forms = fixtures.mention_category(spark, d).select(F.col("form").alias("x"))
+    ents = fixtures.curated_entity(spark, d).select(F.col("ent").alias("y"))
     return all_pairs_match(forms, ents).select("mention", "entity", six("score"))
 
 
@@ -218,8 +257,9 @@ def markov_two_steps(spark: SparkSession, d: str) -> DataFrame:
 
 @query
 def markov_mapping(spark: SparkSession, d: str) -> DataFrame:
-    edges = workloads.restricted(workloads.graph(spark, d), spark, d, "type", "promo")
-    return markov.markov_mapping(edges)
+    """Markov clusters of every type's own graph as mappings."""
+    types = fixtures.curated_entity(spark, d).select(F.concat(F.lit(CURATED), "ent").alias("u"), F.col("type").alias("category"))
+    return markov.markov_by_category(workloads.graph(spark, d), types).select("category", "mention", "entity")
 
 
 def _small_parts(spark: SparkSession, d: str) -> DataFrame:
@@ -245,7 +285,7 @@ def relational_er(spark: SparkSession, d: str) -> DataFrame:
 @query
 def collective_er(spark: SparkSession, d: str) -> DataFrame:
     """Parts of one brand and name; a part is related to the parts that the orders of its line items hold."""
-    li = load(spark, d, "lineitem").where("l_linenumber <= 2").select("l_orderkey", "l_partkey")
+    li = load(spark, d, "lineitem").select("l_orderkey", "l_partkey")
     both = li.select("l_orderkey", F.col("l_partkey").alias("id")).join(li.select("l_orderkey", F.col("l_partkey").alias("other")), "l_orderkey")
     relation = both.where("id <> other").select("id", "other").distinct()
     return classic.collective_er(_small_parts(spark, d), "p_partkey", ["p_brand", "p_name"], ["p_type", "p_size"], relation, 0.3, 0.35)

@@ -2,16 +2,21 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from taxalign import fixtures, workloads
+from taxalign.baselines.jaro_winkler import jaro_winkler_match
+from taxalign.baselines.markov import markov_by_category
 from taxalign.baselines.strongest import strongest_evidence
+from taxalign.category.similarity import category_sim as category_mix
+from taxalign.evidence import lexical
 from taxalign.graph import solve
 from taxalign.graph.build import graph_stats
 from taxalign.graph.components import components
 from taxalign.mapping import solved_mapping
 from taxalign.measure import accuracy
+from taxalign.queries.categories import halves
 from taxalign.queries.evidence import six
 from taxalign.session import load, stage
 
@@ -77,6 +82,34 @@ def pair_volume(spark: SparkSession, d: str) -> DataFrame:
     return accuracy.pair_volume(*_noun_sizes(spark, d))
 
 
+@query
+def matched_volume(spark: SparkSession, d: str) -> DataFrame:
+    """Instance pairs of the matched categories: what the whole method deals with."""
+    size = lambda side, c, n: fixtures.leaf_member(spark, d, side).groupBy(F.col("cat_id").alias(c)).agg(F.count(F.lit(1)).alias(n))
+    return accuracy.pair_volume(workloads.category_pairs(spark, d), size("curated", "c1", "n1"), size("harvested", "c2", "n2"))
+
+
+@query
+def pairs_compared(spark: SparkSession, d: str) -> DataFrame:
+    """Pairs of the matched categories, those that share a prefix, and those that become edges."""
+    pairs = workloads.category_pairs(spark, d)
+    forms, ents = (stage(x, "side") for x in workloads.sides(spark, d, pairs))
+    freq = stage(workloads.frequency(forms, ents), "frequency")
+    every = forms.withColumnRenamed("name", "x").join(ents.withColumnRenamed("name", "y"), "cat")
+    rows = [
+        ("all", every),
+        ("weighted Jaccard, by prefixes", lexical.weighted_prefix_pairs(forms, ents, freq, workloads.MIN_JACCARD)),
+        ("weighted Jaccard, kept", lexical.weighted_jaccard_join(forms, ents, freq, workloads.MIN_JACCARD)),
+        ("bigram Dice, by prefixes", lexical.dice_prefix_pairs(forms, ents, workloads.MIN_DICE)),
+        ("bigram Dice, kept", lexical.dice_join(forms, ents, workloads.MIN_DICE)),
+    ]
+    out = None
+    for name, df in rows:
+        one = df.select("x", "y").distinct().agg(F.lit(name).alias("pairs"), F.count(F.lit(1)).alias("n"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query
 def task_sets(spark: SparkSession, d: str) -> DataFrame:
     """Category pairs dealt to four sets of nearly equal volume, with running totals."""
@@ -101,10 +134,10 @@ def bag_ablation(spark: SparkSession, d: str) -> DataFrame:
     edges = workloads.graph(spark, d)
     # mentions of one brand and noun whose bigrams nearly agree are tied as well
     forms = fixtures.mention_category(spark, d).select("form", F.concat_ws("/", "noun", "brand").alias("cat"))
-    from taxalign.evidence.lexical import dice_pairs
+    from taxalign.evidence.lexical import dice_join
 
-    pairs = forms.select("cat", F.col("form").alias("x")).join(forms.select("cat", F.col("form").alias("y")), "cat").where("x < y")
-    tied = dice_pairs(pairs, 0.9).select(F.concat(F.lit("m|"), "x").alias("u"), F.concat(F.lit("m|"), "y").alias("v"), F.col("score").alias("w")).distinct()
+    names = forms.select("cat", F.col("form").alias("name"))
+    tied = dice_join(names, names, 0.9).where("x < y").select(F.concat(F.lit("m|"), "x").alias("u"), F.concat(F.lit("m|"), "y").alias("v"), F.col("score").alias("w")).distinct()
     edges = stage(edges.unionByName(tied), "edges")
     gold = stage(fixtures.gold(spark, d), "gold")
     from taxalign.baselines.markov import clusters_to_mapping
@@ -130,6 +163,46 @@ def entity_listing(spark: SparkSession, d: str) -> DataFrame:
     return accuracy.listing(mapping.unionByName(truth))
 
 
+@query
+def entity_listing_methods(spark: SparkSession, d: str) -> DataFrame:
+    """Four methods side by side for the seven entities with most mentions."""
+    gold = stage(fixtures.gold(spark, d), "gold")
+    chosen = gold.groupBy("entity").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "entity").limit(7).select("entity")
+    edges = stage(workloads.graph(spark, d), "graph")
+    everything = fixtures.curated_entity(spark, d).select(F.concat(F.lit("c|"), "ent").alias("u"), F.col("type").alias("category"))
+    methods = [
+        ("B1 strongest evidence", strongest_evidence(workloads.link_claims(spark, d).unionByName(workloads.sense_claims(spark, d)))),
+        ("B2 string similarity", jaro_winkler_match(workloads.candidates(spark, d).select("x", "y"))),
+        ("B3 Markov clustering", markov_by_category(edges, everything)),
+        ("Monte Carlo cut and walk", solved_mapping(stage(solve.monte_carlo_cut(edges, workloads.bags(spark, d), workloads.TRIALS), "solved"), theta=0.1)),
+        ("truth", gold),
+    ]
+    out = None
+    for name, mapping in methods:
+        one = mapping.join(F.broadcast(chosen), "entity", "left_semi").select(F.lit(name).alias("method"), "entity", "mention")  # seven rows
+        out = one if out is None else out.unionByName(one)
+    return accuracy.listing(out)
+
+
+@query
+def similarity_separation(spark: SparkSession, d: str) -> DataFrame:
+    """How well each half of the similarity and their mix tell right pairs of categories (of one language) from wrong ones."""
+    fe, fa = halves(spark, d)
+    rows = category_mix(fe, fa).withColumn("right", F.col("c1") == F.substring_index("c2", "/", 1))
+    out = None
+    for half in ("fe", "fa", "sim"):
+        top = rows.agg(F.max(F.when(~F.col("right"), F.round(half, 9))).alias("top"))
+        one = rows.crossJoin(F.broadcast(top)).agg(  # one row
+            F.lit(half).alias("half"),
+            F.round(F.avg(F.when(F.col("right"), F.col(half))), 6).alias("right_avg"),
+            F.round(F.avg(F.when(~F.col("right"), F.col(half))), 6).alias("wrong_avg"),
+            F.count(F.when(F.col("right"), 1)).alias("right_pairs"),
+            F.count(F.when(F.col("right") & (F.round(half, 9) > F.col("top")), 1)).alias("right_above_all_wrong"),
+        )
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query
 def method_overlap(spark: SparkSession, d: str) -> DataFrame:
     """Mappings shared by, and special to, links and senses."""
@@ -179,8 +252,10 @@ def embedding_topk(spark: SparkSession, d: str) -> DataFrame:
     asked = e.where("vec_id % 20 = 0").select(F.col("vec_id").alias("q"), F.col("embedding").alias("qe"))
     score = F.aggregate(F.zip_with("qe", "embedding", lambda a, b: a.cast("double") * b.cast("double")), F.lit(0.0), lambda s, x: s + x)
     scored = asked.join(e, F.col("q") != F.col("vec_id")).select("q", "vec_id", F.round(score, 6).alias("score"))
-    best = F.slice(F.sort_array(F.collect_list(F.struct((-F.col("score")).alias("s"), "vec_id"))), 1, 3)
-    return scored.groupBy("q").agg(best.alias("b")).select("q", F.posexplode("b").alias("rank", "x")).select("q", "rank", F.col("x.vec_id").alias("vec_id"), (-F.col("x.s")).alias("score"))
+    # the rank is limited in every partition before scores meet by query
+    best = Window.partitionBy("q").orderBy(F.desc("score"), "vec_id")
+    ranked = scored.withColumn("place", F.row_number().over(best)).where("place <= 3")
+    return ranked.select("q", (F.col("place") - 1).alias("rank"), "vec_id", "score")
 
 
 @query

@@ -7,31 +7,49 @@ from pyspark.sql import functions as F
 
 from taxalign import fixtures
 from taxalign.baselines.jaro_winkler import jaro_winkler_match
-from taxalign.baselines.markov import markov_mapping
+from taxalign.baselines.markov import markov_by_category
 from taxalign.baselines.strongest import strongest_evidence
-from taxalign.evidence.fuse import drop_weak, noisy_or, score_claims
-from taxalign.evidence.lexical import dice_pairs, token_frequency, weighted_jaccard_pairs
+from taxalign.category.match import match_fitted
+from taxalign.category.vectors import attribute_vectors
+from taxalign.evidence import positive
+from taxalign.evidence.lexical import dice_join, lexical_candidates, pair_name, paired, token_frequency, weighted_jaccard_join
 from taxalign.evidence.negative import group_bags
-from taxalign.graph.solve import greedy_cut
+from taxalign.graph.build import build_graph
+from taxalign.graph.solve import greedy_cut, monte_carlo_cut
 from taxalign.mapping import CURATED, MENTION, solved_mapping
 from taxalign.measure.accuracy import precision_recall
 from taxalign.session import load, stage
 
 #: Least lexical scores that make a claim.
 MIN_JACCARD, MIN_DICE = 0.3, 0.8
+#: Monte Carlo trials of the workloads.
+TRIALS = 8
+
+
+def category_pairs(spark: SparkSession, sf_dir: str, alpha: float = 0.01) -> DataFrame:
+    """Matched pairs of the finest categories: attribute vectors, fitted thresholds, both halves of the similarity."""
+    va = attribute_vectors(fixtures.leaf_table(spark, sf_dir, "curated"), binary=True)
+    vb = attribute_vectors(fixtures.leaf_table(spark, sf_dir, "harvested"))
+    members = [fixtures.leaf_member(spark, sf_dir, side) for side in ("curated", "harvested")]
+    return stage(match_fitted(*members, stage(va, "va"), stage(vb, "vb"), alpha), "matched")
+
+
+def sides(spark: SparkSession, sf_dir: str, pairs: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """(forms, entities) as ``cat, name`` under the matched category pairs they belong to."""
+    pairs = category_pairs(spark, sf_dir) if pairs is None else pairs
+    named = lambda side: fixtures.leaf_member(spark, sf_dir, side).select(F.col("cat_id").alias("cat"), F.col("ent_id").alias("name"))
+    return paired(named("harvested"), pairs, "c2"), paired(named("curated"), pairs, "c1")
 
 
 def candidates(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """``cat, x, y``: forms and entities of one matched category pair (same noun and brand)."""
-    forms = fixtures.mention_category(spark, sf_dir).select(F.concat_ws("/", "noun", "brand").alias("cat"), F.col("form").alias("x"))
-    ents = fixtures.curated_entity(spark, sf_dir).select(F.concat_ws("/", "noun", "brand").alias("cat"), F.col("ent").alias("y"))
-    return forms.join(ents, "cat")
+    """``cat, x, y``: all forms and entities of one matched category pair, for measures of every pair."""
+    named = lambda side: fixtures.leaf_member(spark, sf_dir, side).select(F.col("cat_id").alias("cat"), F.col("ent_id").alias("name"))
+    found = lexical_candidates(named("curated"), named("harvested"), category_pairs(spark, sf_dir))
+    return found.select(pair_name().alias("cat"), F.col("y").alias("x"), F.col("x").alias("y"))
 
 
-def frequency(spark: SparkSession, sf_dir: str) -> DataFrame:
+def frequency(forms: DataFrame, ents: DataFrame) -> DataFrame:
     """Token frequencies over the names of both sides of a category pair."""
-    forms = fixtures.mention_category(spark, sf_dir).select(F.concat_ws("/", "noun", "brand").alias("cat"), F.col("form").alias("name"))
-    ents = fixtures.curated_entity(spark, sf_dir).select(F.concat_ws("/", "noun", "brand").alias("cat"), F.col("ent").alias("name"))
     return token_frequency(forms.union(ents), "cat", "name")
 
 
@@ -47,13 +65,23 @@ def sense_claims(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-def lexical_claims(spark: SparkSession, sf_dir: str, dice: bool = True) -> DataFrame:
-    pairs = stage(candidates(spark, sf_dir), "candidates")
+def redirect_claims(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return positive.redirect_claims(fixtures.redirect(spark, sf_dir), "form", "ent")
+
+
+def pattern_claims(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Claims of the published patterns; the entity is named first in these sentences."""
+    found = positive.pattern_claims(fixtures.sentence(spark, sf_dir), "text")
+    return found.select("source", F.col("y").alias("x"), F.col("x").alias("y"), "t", "score")
+
+
+def lexical_claims(spark: SparkSession, sf_dir: str, dice: bool = True, pairs: DataFrame | None = None) -> DataFrame:
+    forms, ents = (stage(df, "side") for df in sides(spark, sf_dir, pairs))
     claim = lambda df, source: df.select(F.lit(source).alias("source"), "x", "y", F.lit(1).cast("long").alias("t"), "score")
-    jaccard = weighted_jaccard_pairs(pairs, frequency(spark, sf_dir)).where(F.round("score", 9) >= MIN_JACCARD)
-    out = claim(jaccard, "weighted_jaccard")
+    freq = stage(frequency(forms, ents), "frequency")
+    out = claim(weighted_jaccard_join(forms, ents, freq, MIN_JACCARD), "weighted_jaccard")
     if dice:
-        out = out.unionByName(claim(dice_pairs(pairs, MIN_DICE), "bigram_dice"))
+        out = out.unionByName(claim(dice_join(forms, ents, MIN_DICE), "bigram_dice"))
     return out
 
 
@@ -62,13 +90,20 @@ def sided(claims: DataFrame) -> DataFrame:
     return claims.withColumns({"x": F.concat(F.lit(MENTION), "x"), "y": F.concat(F.lit(CURATED), "y")})
 
 
-def all_claims(spark: SparkSession, sf_dir: str, dice: bool = True) -> DataFrame:
-    return sided(link_claims(spark, sf_dir).unionByName(sense_claims(spark, sf_dir)).unionByName(lexical_claims(spark, sf_dir, dice)))
+def all_claims(spark: SparkSession, sf_dir: str, dice: bool = True, pairs: DataFrame | None = None) -> DataFrame:
+    """Claims of every source: links, redirects, senses, patterns, and lexical likeness inside matched categories."""
+    out = lexical_claims(spark, sf_dir, dice, pairs)
+    for source in (link_claims, redirect_claims, sense_claims, pattern_claims):
+        out = out.unionByName(source(spark, sf_dir))
+    return sided(out)
 
 
 def graph(spark: SparkSession, sf_dir: str, dice: bool = True, min_w: float = 0.005) -> DataFrame:
     """``u, v, w``: fused evidence between mentions and entities of matched categories."""
-    return drop_weak(noisy_or(score_claims(all_claims(spark, sf_dir, dice))), min_w)
+    pairs = category_pairs(spark, sf_dir)
+    leaf = lambda side, mark: fixtures.leaf_member(spark, sf_dir, side).withColumn("ent_id", F.concat(F.lit(mark), "ent_id"))
+    members = leaf("curated", CURATED).unionByName(leaf("harvested", MENTION))
+    return build_graph(all_claims(spark, sf_dir, dice, pairs), members, pairs.select("c1", "c2"), min_w)
 
 
 def curated_bag(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -89,6 +124,12 @@ def bags(spark: SparkSession, sf_dir: str) -> DataFrame:
     return curated_bag(spark, sf_dir).unionByName(order_bags(spark, sf_dir))
 
 
+def mapped(spark: SparkSession, sf_dir: str, theta: float = 0.0) -> DataFrame:
+    """``mention, entity, score``: the whole method, from evidence and matched categories to the Monte Carlo cut and its walks."""
+    edges = stage(graph(spark, sf_dir), "graph")
+    return solved_mapping(stage(monte_carlo_cut(edges, bags(spark, sf_dir), TRIALS), "solved"), theta=theta)
+
+
 def restricted(edges: DataFrame, spark: SparkSession, sf_dir: str, column: str, value: str) -> DataFrame:
     """Edges whose curated end lies in one category."""
     ents = fixtures.curated_entity(spark, sf_dir).where(F.col(column) == value).select(F.concat(F.lit(CURATED), "ent").alias("u"))
@@ -100,19 +141,22 @@ def comparison(spark: SparkSession, sf_dir: str, column: str, values: list[str],
     edges = stage(graph(spark, sf_dir), "graph")
     gold = stage(fixtures.gold(spark, sf_dir), "gold")
     # every curated entity is a terminal, whatever its category
-    solved = stage(greedy_cut(edges, bags(spark, sf_dir)), "solved")
-    ours = stage(solved_mapping(solved), "ours")
+    ours = stage(solved_mapping(stage(monte_carlo_cut(edges, bags(spark, sf_dir), TRIALS), "solved")), "ours")
+    greedy = stage(solved_mapping(stage(greedy_cut(edges, bags(spark, sf_dir)), "solved")), "greedy")
     links = link_claims(spark, sf_dir)
     strong = stage(strongest_evidence(links.unionByName(sense_claims(spark, sf_dir))), "b1")
     similar = stage(jaro_winkler_match(candidates(spark, sf_dir).select("x", "y"), delta), "b2")
     ents = fixtures.curated_entity(spark, sf_dir)
+    category = ents.select(F.concat(F.lit(CURATED), "ent").alias("u"), F.col(column).alias("category"))
+    clustered = stage(markov_by_category(edges, category.where(F.col("category").isin(values))), "b3")
     out = None
     for value in values:
         sample = ents.where(F.col(column) == value).select(F.col("ent").alias("entity"))
         own = gold.join(sample, "entity", "left_semi")
-        clustered = markov_mapping(restricted(edges, spark, sf_dir, column, value))
-        rows = [("B1 strongest evidence", None, strong), ("B2 string similarity", None, similar), ("B3 Markov clustering", None, clustered)]
-        rows += [("cut and walk", t, ours.where(F.round("score", 9) >= t)) for t in thetas]
+        b3 = clustered.where(F.col("category") == value)
+        rows = [("B1 strongest evidence", None, strong), ("B2 string similarity", None, similar), ("B3 Markov clustering", None, b3)]
+        rows += [("Monte Carlo cut and walk", t, ours.where(F.round("score", 9) >= t)) for t in thetas]
+        rows += [("greedy cut and walk", t, greedy.where(F.round("score", 9) >= t)) for t in thetas]
         for method, theta, mapping in rows:
             part = mapping.select("mention", "entity").join(sample, "entity", "left_semi")
             one = precision_recall(part, own).select(

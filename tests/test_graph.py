@@ -46,6 +46,16 @@ def test_components(spark):
     assert components(chain.limit(0)).count() == 0
 
 
+def test_components_with_hubs(spark, monkeypatch):
+    """Stars larger than the limit, at either end of the order, joined by a path."""
+    from taxalign.graph import components as module
+
+    monkeypatch.setattr(module, "FEW", 3)
+    rows = [(0, i) for i in range(1, 30)] + [(1000, i) for i in range(100, 130)] + [(29, 100), (500, 501)]
+    got = {r.node: r.comp for r in components(spark.createDataFrame(rows, "u long, v long")).collect()}
+    assert got == {**{n: 0 for n in [*range(30), *range(100, 130), 1000]}, 500: 500, 501: 500}
+
+
 def test_distributed_equals_kernel(spark):
     rng = random.Random(4)
     for _ in range(3):
@@ -115,15 +125,48 @@ def test_kernels_against_all_partitions():
         assert all(len({label[x] for x in b}) == len(b) for b in bags.values())
 
 
-def test_draw_law():
-    """The first edge drawn is each edge in proportion to its weight."""
+def test_draw_law(spark):
+    """The first edge drawn is each edge in proportion to its weight; drawing again draws alike."""
     w = np.array([0.1, 0.2, 0.3, 0.4, 0.0])
-    h = np.array([11, 22, 33, 44, 55], np.int64) * 7_919_777_777_777
-    first = np.bincount([kernel.draw_order(h, w, t, 5)[0] for t in range(4000)], minlength=5)
+    edges = spark.createDataFrame([(f"u{k}", f"v{k}", float(x)) for k, x in enumerate(w)], "u string, v string, w double")
+    waits = solve._waits(F.sequence(F.lit(0), F.lit(3999)), 5, 1.0, False)
+    drawn = edges.select("u", F.posexplode(waits).alias("trial", "wait"))
+    found = drawn.groupBy("trial").agg(F.min_by("u", "wait").alias("u")).groupBy("u").count().collect()
+    first = {r.u: r["count"] for r in found}
+    assert "u4" not in first
     expected = w[:4] / w.sum() * 4000
-    assert first[4] == 0
-    assert (((first[:4] - expected) ** 2) / expected).sum() < 16.3  # chi-square, 3 degrees, p = .001
-    assert (kernel.draw_order(h, w, 3, 5) == kernel.draw_order(h, w, 3, 5)).all()
+    seen = np.array([first[f"u{k}"] for k in range(4)])
+    assert (((seen - expected) ** 2) / expected).sum() < 16.3  # chi-square, 3 degrees, p = .001
+
+
+def test_large_components_are_solved_by_joins_alike(spark):
+    """Whatever the limit of a task: greedy, trials and their costs, the best trial's cut."""
+    edges, bags = frames(spark, *random_graph(random.Random(9), 12, 26, 4))
+    kept = lambda df: {(r.u, r.v): r.kept for r in df.collect()}
+    assert kept(solve.greedy_cut(edges, bags)) == kept(solve.greedy_cut(edges, bags, max_task_edges=5))
+    costs = lambda limit: {(r.comp, r.trial): round(r.cost, 9) for r in solve.trial_costs(edges, bags, 3, max_task_edges=limit).collect()}
+    assert costs(1000) == costs(5)
+    assert kept(solve.monte_carlo_cut(edges, bags, 3)) == kept(solve.monte_carlo_cut(edges, bags, 3, max_task_edges=5))
+
+
+def test_trials_of_a_large_component_run_side_by_side(spark, monkeypatch):
+    edges, bags = frames(spark, *random_graph(random.Random(10), 12, 26, 4))
+    want = {(r.comp, r.trial): round(r.cost, 9) for r in solve.trial_costs(edges, bags, 4).collect()}
+    monkeypatch.setattr(solve.grouped, "__defaults__", (5,))  # every component is a group by itself
+    got = {(r.comp, r.trial): round(r.cost, 9) for r in solve.trial_costs(edges, bags, 4).collect()}
+    assert got == want and {t for _, t in got} == {0, 1, 2, 3}
+
+
+def test_reduced_isolation_is_valid_and_no_dearer(spark):
+    rng = random.Random(11)
+    for _ in range(3):
+        edges, _ = frames(spark, *random_graph(rng, 14, 24, 1))
+        terminals = spark.createDataFrame([(x, x) for x in ("n01", "n05", "n09")], "node string, key string")
+        cost = lambda df: round(sum(r.w for r in df.collect() if r.cu != r.cv), 6)
+        one, two = stage(solve.isolation_cut(edges, terminals)), stage(solve.isolation_cut(edges, terminals, reduce=False))
+        assert one.count() == edges.count() and cost(one) == pytest.approx(cost(two))
+        label = {r.node: r.comp for r in solve.label_of(one).collect()}
+        assert len({label[x] for x in ("n01", "n05", "n09") if x in label}) == len([x for x in ("n01", "n05", "n09") if x in label])
 
 
 def test_cuts_are_valid_and_maximal(spark, sf, fixture):
@@ -171,7 +214,9 @@ def test_never_transitive_over_a_bag(spark):
 def test_walk(spark):
     edges = spark.createDataFrame([("c|a", "m|b", 0.9), ("m|b", "m|c", 0.3), ("c|z", "m|y", 0.5)], "u string, v string, w double")
     seeds = spark.createDataFrame([("c|a",), ("c|z",), ("c|lone",)], "node string")
-    got = {r.node: r.score for r in solve.walk_scores(edges, seeds).collect()}
+    scaled = {r.node: r.score for r in solve.walk_scores(edges, seeds).collect()}
+    got = {r.node: r.score for r in solve.walk_scores(edges, seeds, scale="sum").collect()}
+    assert scaled["c|a"] == scaled["c|z"] == scaled["c|lone"] == 1.0 and scaled["m|b"] == pytest.approx(got["m|b"] / got["c|a"])
     assert got["c|lone"] == 1.0 and got["c|a"] + got["m|b"] + got["m|c"] == pytest.approx(1)
     # the linear equations the walk settles at
     w = np.array([[0, 0.9, 0], [0.9, 0, 0.3], [0, 0.3, 0]])
@@ -186,6 +231,8 @@ def test_markov_splits_two_cliques(spark):
     two = [(a, b, 1.0) for g in ("pqr", "xyz") for a, b in itertools.combinations(g, 2)] + [("r", "x", 0.05)]
     got = {r.node: r.comp for r in solve.markov_cluster(spark.createDataFrame(two, "u string, v string, w double")).collect()}
     assert got["p"] == got["q"] == got["r"] != got["x"] == got["y"] == got["z"]
+    joined = solve.markov_cluster(spark.createDataFrame(two, "u string, v string, w double"), max_task_edges=2)
+    assert {r.node: r.comp for r in joined.collect()} == got
 
 
 def test_markov_keeps_every_entry_above_the_threshold():

@@ -1,14 +1,18 @@
 """Smaller pieces: names, rules, refinement, sources, measures, degenerate input."""
 
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
-from taxalign import sources
+from taxalign import fixtures, session, sources, workloads
 from taxalign.baselines.classic import collective_er
 from taxalign.baselines.markov import clusters_to_mapping
-from taxalign.category import match, refine
-from taxalign.evidence import negative
+from taxalign.baselines.jaro_winkler import jaro_winkler, jaro_winkler_match
+from taxalign.category import invindex, match, refine, similarity
+from taxalign.evidence import lexical, negative
 from taxalign.measure import accuracy
+from taxalign.session import stage
 from taxalign.text import norm, tokens
 
 
@@ -85,3 +89,79 @@ def test_entry_module(spark, sf):
 
     assert set(e.oracle_sql()) <= set(e.queries())
     assert e.entry(spark).limit(1).count() == 1
+
+
+def test_matched_categories_are_the_finest_ones(spark, sf):
+    got = workloads.category_pairs(spark, sf).select("c1", "c2", "dot", "t").collect()
+    assert got and all(r.c1 == r.c2 and r.dot > r.t for r in got)
+    assert len(got) == fixtures.leaf_member(spark, sf, "curated").select("cat_id").distinct().count()
+
+
+def test_prefix_joins_lose_no_pair(spark, sf):
+    """Both lexical joins against all pairs of every category, at several thresholds."""
+    forms, ents = workloads.sides(spark, sf)
+    freq = stage(workloads.frequency(forms, ents))
+    every = stage(forms.withColumnRenamed("name", "x").join(ents.withColumnRenamed("name", "y"), "cat"))
+    weighted = stage(lexical.weighted_jaccard_pairs(every, freq))
+    dice = stage(lexical.dice_pairs(every.select("x", "y").distinct()))
+    for least in (0.3, 0.6, 0.9):
+        want = weighted.where(F.round("score", 9) >= least).count()
+        got = lexical.weighted_jaccard_join(forms, ents, freq, least)
+        assert want > 0 and got.count() == want and got.join(weighted, ["cat", "x", "y"], "left_anti").count() == 0
+        assert lexical.dice_join(forms, ents, least).count() == dice.where(F.round("score", 9) >= least).count()
+    assert lexical.weighted_prefix_pairs(forms, ents, freq, 0.6).count() < every.count()
+
+
+def test_index_lists_are_cut_without_loss(spark):
+    rng = random.Random(7)
+    rows = [(f"c{c}", f"a{a}", rng.random() ** 3) for c in range(40) for a in rng.sample(range(30), 8)]
+    v = spark.createDataFrame(rows, "cat_id string, attr string, f double")
+    index = stage(invindex.build_index(v))
+    naive = stage(similarity.attr_cosine(v, v))
+    for t in (0.2, 0.5, 0.8):
+        assert invindex.lookup(v, index, t).count() == naive.where(F.round("fa", 9) >= t).count()
+        read = invindex.postings_read(v, index, t).agg(F.sum("read").alias("r"), F.sum("all").alias("a")).first()
+        assert read.r < read.a
+
+
+def test_string_similarity_filter_loses_no_pair(spark):
+    rng = random.Random(8)
+    names = ["".join(rng.choice("abcd e") for _ in range(rng.randint(0, 9))) for _ in range(60)]
+    names += [n[:-1] + "x" for n in names[:20]] + ["", "a"]
+    pairs = spark.createDataFrame([(x, y) for x in set(names) for y in set(names)], "x string, y string")
+    for delta in (0.7, 0.9):
+        want = {}
+        for x in set(names):
+            best = min(((-round(jaro_winkler(x, y), 9), y) for y in set(names) if round(jaro_winkler(x, y), 9) >= delta), default=None)
+            if best:
+                want[x] = best[1]
+        assert {r.mention: r.entity for r in jaro_winkler_match(pairs, delta).collect()} == want
+
+
+def test_shared_folder_is_required_off_one_machine():
+    class Context:
+        master = "yarn"
+
+        class _jsc:
+            @staticmethod
+            def sc():
+                return Context
+
+        @staticmethod
+        def getCheckpointDir():
+            return Context
+
+        @staticmethod
+        def isDefined():
+            return False
+
+    class Session:
+        sparkContext = Context
+
+        class conf:
+            @staticmethod
+            def get(_, default):
+                return default
+
+    with pytest.raises(RuntimeError, match="share no folder"):
+        session.shared_dir(Session)

@@ -1,7 +1,8 @@
-"""python tools/task_sets.py SF: run time of cut and walk against nominal pair volume, over cumulative task sets.
+"""python tools/task_sets.py SF [markov]: run times over cumulative task sets of matched category pairs.
 
-Nouns are dealt to four sets of nearly equal volume; sets 1, 1+2, 1+2+3 and all are solved in
-turn by the method and by Markov clustering, on graphs built before the clock starts.
+Matched pairs are dealt to four sets of nearly equal volume; sets 1, 1-2, 1-3 and all are
+solved in turn, on graphs built before the clock starts: the whole of it by the wall clock, and
+the least, mean and largest time of a task's kernel. With ``markov`` Markov clustering as well.
 """
 
 import json
@@ -14,10 +15,12 @@ from pyspark.sql import functions as F
 sys.path.insert(0, __file__.rsplit("/", 2)[0])
 from taxalign import fixtures, workloads
 from taxalign.baselines.markov import markov_mapping
+from taxalign.graph import solve
 from taxalign.graph.build import graph_stats
 from taxalign.graph.components import components
-from taxalign.graph.solve import greedy_cut
 from taxalign.mapping import CURATED, solved_mapping
+from taxalign.measure.accuracy import deal
+from taxalign.queries import queries
 from taxalign.session import stage
 
 
@@ -28,29 +31,32 @@ def main(sf: str, with_markov: bool) -> None:
         .config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    ents = fixtures.curated_entity(spark, folder)
-    forms = fixtures.mention_category(spark, folder).select("noun", "form").distinct()
-    volume = ents.groupBy("noun").agg(F.count("*").alias("a")).join(forms.groupBy("noun").agg(F.count("*").alias("b")), "noun")
-    nouns = sorted(volume.select("noun", (F.col("a") * F.col("b")).alias("v")).collect(), key=lambda r: (-r.v, r.noun))
-    sets: list[list] = [[], [], [], []]
-    for k, r in enumerate(nouns):
-        sets[[0, 1, 2, 3, 3, 2, 1, 0][k % 8]].append(r)
+    sets = stage(deal(queries()["matched_volume"](spark, folder)), "sets")
+    ents = fixtures.leaf_member(spark, folder, "curated").select(F.col("cat_id").alias("c1"), F.concat(F.lit(CURATED), "ent_id").alias("u"))
     edges = stage(workloads.graph(spark, folder), "graph")
     bags = stage(workloads.bags(spark, folder), "bags")
-    taken: list = []
-    for k, s in enumerate(sets):
-        taken += s
-        chosen = ents.where(F.col("noun").isin([r.noun for r in taken])).select(F.concat(F.lit(CURATED), "ent").alias("u"))
-        part = stage(edges.join(chosen, "u", "left_semi"), "part")
-        stats = graph_stats(part, components(part)).first()
+
+    def clocked(f) -> float:
         began = time.time()
-        size = solved_mapping(greedy_cut(part, bags)).count()
-        ours = time.time() - began
-        out = {"sets": k + 1, "pairs": sum(r.v for r in taken), "nodes": stats.nodes, "edges": stats.edges, "largest": stats.largest, "mappings": size, "seconds": round(ours, 1)}
+        f()
+        return round(time.time() - began, 1)
+
+    def tasks(part, markov: bool) -> list[float]:
+        t = solve.task_seconds(part, bags, workloads.TRIALS, markov=markov)
+        r = t.agg(F.min("seconds").alias("a"), F.avg("seconds").alias("b"), F.max("seconds").alias("c"), F.count("*").alias("n")).first()
+        return [round(x, 2) for x in (r.a, r.b, r.c)] + [r.n]
+
+    for k in range(1, 5):
+        own = sets.where(F.col("task_set") <= k)
+        part = stage(edges.join(ents.join(own, "c1").select("u"), "u", "left_semi"), "part")
+        stats = graph_stats(part, components(part)).first()
+        out = {"sets": k, "pairs": own.agg(F.sum("pairs")).first()[0], "nodes": stats.nodes, "edges": stats.edges, "largest": stats.largest}
+        out["monte_carlo_s"] = clocked(lambda: solved_mapping(stage(solve.monte_carlo_cut(part, bags, workloads.TRIALS), "s")).count())
+        out["greedy_s"] = clocked(lambda: solved_mapping(stage(solve.greedy_cut(part, bags), "s")).count())
+        out["task_min_mean_max_n"] = tasks(part, False)
         if with_markov:
-            began = time.time()
-            markov_mapping(part).count()
-            out["markov_seconds"] = round(time.time() - began, 1)
+            out["markov_s"] = clocked(lambda: markov_mapping(part).count())
+            out["markov_task_min_mean_max_n"] = tasks(part, True)
         print(json.dumps(out), flush=True)
 
 
