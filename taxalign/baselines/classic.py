@@ -53,17 +53,18 @@ def relational_er(df: DataFrame, id_col: str, block: list[str], cols: list[str],
 
 
 def collective_er(
-    df: DataFrame, id_col: str, block: list[str], cols: list[str], relation: DataFrame, alpha: float, t: float, rounds: int = 20
+    df: DataFrame, id_col: str, block: list[str], cols: list[str], relation: DataFrame, alpha: float, t: float, rounds: int | None = None, most: int = 50
 ) -> DataFrame:
-    """``id, comp``: related things count as equal once they are resolved; repeated until nothing changes, or an error after ``rounds``.
+    """``id, comp``: related things count as equal once they are resolved; repeated until nothing changes.
 
     ``relation(id, other)`` relates things of one kind (others are ids too, or never resolved).
+    ``rounds`` asks for that many rounds only; without it, changes after ``most`` are an error.
     """
     scored = stage(_scored(df, id_col, block, cols), "collective")
     ids = df.select(F.col(id_col).alias("node")).distinct()
     label = ids.select("node", F.col("node").alias("comp"))
     before = None
-    for _ in range(rounds):
+    for _ in range(most if rounds is None else rounds):
         known = relation.join(label.select(F.col("node").alias("other"), "comp"), "other", "left").select(
             "id", F.coalesce("comp", "other").alias("other")
         )
@@ -73,4 +74,6 @@ def collective_er(
         if now == before:
             return label.select(F.col("node").alias("id"), "comp")
         before = now
-    raise RuntimeError(f"resolutions still change after {rounds} rounds")
+    if rounds is None:
+        raise RuntimeError(f"resolutions still change after {most} rounds")
+    return label.select(F.col("node").alias("id"), "comp")
