@@ -28,7 +28,7 @@ def test_query_equals_brute_force(docs, texts):
 
 @pytest.mark.parametrize("bucket", [R.BUCKET, 3000])
 def test_short_width_and_small_buckets(docs, texts, bucket):
-    """Small buckets send anchors past their bound to counting string by string."""
+    """Small buckets deal most anchors to several."""
     assert found(docs, 60, 10, bucket, 1000) == expected(texts, 60)
 
 
@@ -41,11 +41,40 @@ def test_merge_of_transforms():
         for gram, steps in ((2, 4), (4, 3), (1, 5)):
             w = gram * steps
             times = Counter(t[i : i + w] for t in texts for i in range(len(t) - w + 1))
-            got = R.repeated_places(np.frombuffer(b"".join(texts), np.uint8), off, gram, steps, rng.choice([10, 40, 1000]))
+            got, lead = R.repeated_places(np.frombuffer(b"".join(texts), np.uint8), off, gram, steps, rng.choice([10, 40, 1000]))
+            leads = [t[i : i + w] for t, mask in zip(texts, lead, strict=True) for i in np.flatnonzero(mask)]
+            assert sorted(leads) == sorted(times)
             for t, mask in zip(texts, got, strict=True):
                 assert mask.tolist() == [i + w <= len(t) and times[t[i : i + w]] > 1 for i in range(len(t))]
 
 
+def test_times_make_a_lone_text_repeat():
+    raw = np.frombuffer(b"abcdefgh" + b"xyzxyz", np.uint8)
+    got, _ = R.repeated_places(raw, np.array([0, 8, 14]), 1, 4, 100, np.array([2, 1]))
+    assert got[0].tolist() == [True] * 5 + [False] * 3 and not got[1].any()
+
+
+def test_names_are_bytes_not_hashes(monkeypatch):
+    """With a hash that knows two values only, equal names are still equal strings."""
+    monkeypatch.setattr(R, "ring_ranges", lambda sums, a, b: (a % 2).astype(np.uint64))
+    raw = np.frombuffer(b"abcabcabdabcabd", np.uint8)
+    at = np.arange(len(raw) - 2)
+    _, names = R._named(raw, at, 3)
+    same = names[:, None] == names[None, :]
+    strings = [raw[i : i + 3].tobytes() for i in at]
+    assert (same == np.array([[x == y for y in strings] for x in strings])).all()
+
+
+def test_long_texts_are_read_in_pieces(spark, monkeypatch):
+    rng = random.Random(5)
+    noise = lambda n: "".join(rng.choice("abcdefghij ") for _ in range(n))
+    shared = noise(1500)
+    rows = [(1, noise(3000) + shared + noise(2000)), (2, noise(100) + shared + noise(50)), (3, noise(5000))]
+    monkeypatch.setattr(R, "PIECE", 700)
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert found(df) == expected(dict(rows), 400)
+
+
 def test_common_prefixes_of_the_merge():
     texts = [b"banana", b"bandana", b"ananas"]
     off = np.array([0, 6, 13, 19])
