@@ -23,7 +23,7 @@ def _signature(edges: DataFrame) -> tuple:
 
 
 def _with_least(rows: DataFrame, n: int) -> DataFrame:
-    """``rows(u, v)`` with ``m``, the least of u's neighbourhood; ``n`` is the number of rows.
+    """``rows(u, v)`` with ``m``, the least of u's neighbourhood; ``n`` is the number of rows at most.
 
     Fewer than ``HUBS`` nodes can have more than ``n / HUBS`` rows each. What is least for
     these is sent to their rows, so that no hub is gathered in one task; the others are joined.
@@ -33,13 +33,9 @@ def _with_least(rows: DataFrame, n: int) -> DataFrame:
     limit = max(FEW, n // HUBS)
     if n <= limit:
         return rows.join(least.select("u", "m"), "u")
-    least = stage(least, "cc", n)
-    hubs = least.where(F.col("degree") > limit)
-    if not hubs.take(1):
-        return rows.join(least.select("u", "m"), "u")
-    sent = F.broadcast(hubs.select("u", "m"))
-    rest = rows.join(F.broadcast(hubs.select("u")), "u", "left_anti").join(least.where(F.col("degree") <= limit).select("u", "m"), "u")
-    return rows.join(sent, "u").unionByName(rest)
+    hubs, usual = least.where(F.col("degree") > limit), least.where(F.col("degree") <= limit)
+    rest = rows.join(F.broadcast(hubs.select("u")), "u", "left_anti").join(usual.select("u", "m"), "u")
+    return rows.join(F.broadcast(hubs.select("u", "m")), "u").unionByName(rest)
 
 
 def components(edges: DataFrame, nodes: DataFrame | None = None, max_rounds: int = 100) -> DataFrame:
@@ -71,7 +67,7 @@ def components(edges: DataFrame, nodes: DataFrame | None = None, max_rounds: int
         # small star: u and its smaller neighbours are hung on the least of them
         large = stage(large, "cc", 2 * before[0])
         small = (
-            _with_least(large, large.count())
+            _with_least(large, 2 * before[0])
             .select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v"))
             .where("u <> v")
             .distinct()

@@ -34,10 +34,15 @@ def binding(label: DataFrame, bags: DataFrame) -> DataFrame:
     return rows.join(tight.select("comp", "bag_id"), ["comp", "bag_id"]).select("comp", "bag_id", "node", "key").distinct()
 
 
-def grouped(edges: DataFrame, bags: DataFrame | None, group_edges: int = GROUP_EDGES) -> tuple[DataFrame, DataFrame | None, DataFrame]:
-    """(edges, bags, label): rows with ``grp``, the group of components they are solved in."""
+def grouped(
+    edges: DataFrame, bags: DataFrame | None, group_edges: int = GROUP_EDGES, label: DataFrame | None = None
+) -> tuple[DataFrame, DataFrame | None, DataFrame]:
+    """(edges, bags, label): rows with ``grp``, the group of components they are solved in.
+
+    ``label(node, comp)`` spares the search for components where they are known.
+    """
     e = edges.select("u", "v", F.col("w").cast("double").alias("w"))
-    label = stage(components(e), "label")
+    label = stage(components(e) if label is None else label, "label")
     sized = stage(e.join(label.select(F.col("node").alias("u"), "comp"), "u"), "edges")
     sizes = sized.groupBy("comp").agg(F.count(F.lit(1)).alias("n"))
     total = sizes.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()["n"]
@@ -178,6 +183,11 @@ def trial_costs(
     """
     small, large = _by_size(edges, max_task_edges)
     rows, tied, _ = grouped(small, bags)
+    return _trial_costs(rows, tied, large, bags, trials, seed, beta, include_greedy)
+
+
+def _trial_costs(rows: DataFrame, tied: DataFrame, large: DataFrame | None, bags: DataFrame, trials: int, seed: int, beta: float, include_greedy: bool) -> DataFrame:
+    """:func:`trial_costs` of grouped rows, and of the components beyond a task."""
     alone = F.col("grp").startswith("c")
     slot = F.explode(F.sequence(F.lit(0), F.when(alone, trials - 1).otherwise(0)))
     rows = rows.withColumn("slot", slot)
@@ -253,10 +263,11 @@ def monte_carlo_cut(
     at most the best single trial, which ``scope="global"`` gives. ``beta`` other than 1 and
     ``include_greedy`` are extensions.
     """
-    chosen = stage(best_trial(trial_costs(edges, bags, trials, seed, beta, include_greedy, max_task_edges), scope).select("comp", "trial"), "chosen")
     small, large = _by_size(edges, max_task_edges)
-    wait = F.get(_waits(F.array("trial"), seed, beta, include_greedy), F.lit(0))
     rows, tied, _ = grouped(small, bags)
+    rows, tied = stage(rows, "rows"), stage(tied, "tied")
+    chosen = stage(best_trial(_trial_costs(rows, tied, large, bags, trials, seed, beta, include_greedy), scope).select("comp", "trial"), "chosen")
+    wait = F.get(_waits(F.array("trial"), seed, beta, include_greedy), F.lit(0))
     rows = rows.join(chosen, "comp").withColumn("wait", wait)
 
     def solve(e: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
@@ -342,19 +353,26 @@ def exact_cut(edges: DataFrame, bags: DataFrame, max_nodes: int = 12) -> DataFra
 
 
 def walk_scores(
-    kept: DataFrame, seeds: DataFrame, restart: float = 0.15, eps: float = 1e-9, max_iter: int = 1000, scale: str = "seed"
+    kept: DataFrame,
+    seeds: DataFrame,
+    restart: float = 0.15,
+    eps: float = 1e-9,
+    max_iter: int = 1000,
+    scale: str = "seed",
+    label: DataFrame | None = None,
 ) -> DataFrame:
     """``node, seed, score``: belief spread from the one seed of each component over kept edges.
 
     ``kept(u, v, w)``, ``seeds(node)``. The seed is believed with 1.0, and scores are shares of
     its own, so a threshold means the same in components of any size; ``scale="sum"`` gives
     the walk's probabilities, which sum to 1 in a component. A seed without an edge scores 1
-    on itself; components without a seed have no rows. A walk that still moves after
+    on itself; components without a seed have no rows. ``label(node, comp)`` names the
+    components of the kept edges where they are known. A walk that still moves after
     ``max_iter`` steps is an error.
     """
     if scale not in ("seed", "sum"):
         raise ValueError("scale must be seed or sum")
-    rows, _, label = grouped(kept, None)
+    rows, _, label = grouped(kept, None, label=label)
     seed_rows = seeds.select("node").distinct().join(label, "node")
     placed = rows.select("comp", F.col("grp").alias("grp")).distinct()
     started = seed_rows.join(placed, "comp").select("node", "comp", F.col("grp").alias("grp"))

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from taxalign.graph.solve import prune_scores, walk_scores
+from taxalign.graph.solve import label_of, prune_scores, walk_scores
 
 #: Node names say their side, so equal names on both sides are two nodes.
 CURATED, MENTION = "c|", "m|"
@@ -27,7 +27,8 @@ def solved_mapping(solved: DataFrame, restart: float = 0.15, theta: float = 0.0)
     seeds = (
         kept.select(F.col("u").alias("node")).union(kept.select("v")).where(F.col("node").startswith(CURATED)).distinct()
     )
-    return to_mapping(walk_scores(kept, seeds, restart), theta)
+    label = label_of(solved.where("kept"))  # clusters are the components of the kept edges
+    return to_mapping(walk_scores(kept, seeds, restart, label=label), theta)
 
 
 def two_curated(label: DataFrame) -> DataFrame:

@@ -152,7 +152,7 @@ def test_large_components_are_solved_by_joins_alike(spark):
 def test_trials_of_a_large_component_run_side_by_side(spark, monkeypatch):
     edges, bags = frames(spark, *random_graph(random.Random(10), 12, 26, 4))
     want = {(r.comp, r.trial): round(r.cost, 9) for r in solve.trial_costs(edges, bags, 4).collect()}
-    monkeypatch.setattr(solve.grouped, "__defaults__", (5,))  # every component is a group by itself
+    monkeypatch.setattr(solve.grouped, "__defaults__", (5, None))  # every component is a group by itself
     got = {(r.comp, r.trial): round(r.cost, 9) for r in solve.trial_costs(edges, bags, 4).collect()}
     assert got == want and {t for _, t in got} == {0, 1, 2, 3}
 
