@@ -36,3 +36,9 @@ def test_evidence_stays_out_of_python(spark, sf):
 def test_sums_are_partial(spark, sf):
     sold, bought = workloads.buyer_sets(spark, sf)
     assert "partial_count" in plan(similarity.element_sim(sold, bought).agg(F.count(F.lit(1))))
+
+
+def test_tables_of_repeated_names_are_not_sent_by_the_size_of_their_files(spark, sf):
+    for df in (fixtures.mention_row(spark, sf), fixtures.link(spark, sf), fixtures.catalog(spark, sf), fixtures.member(spark, sf)):
+        text = plan(df)
+        assert "SortMergeJoin" in text and "BroadcastHashJoin" not in text
