@@ -6,6 +6,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from taxalign.session import unsent
+
 
 def jaro(a: str, b: str) -> float:
     """Matches within half the longer name, less their transpositions (pairs out of order, counted whole)."""
@@ -62,7 +64,7 @@ def _counted(pairs: DataFrame, name: str, out: str) -> DataFrame:
     left = lambda i: nth(i) - (i - 1)
     # the k-th last occurrence of a character: how often it stands from here on
     marked = F.transform(chars, lambda i: F.concat(F.substr(name, i, F.lit(1)), left(i).cast("string")))
-    return pairs.select(name).distinct().select(name, F.when(F.char_length(name) > 0, marked).otherwise(F.array().cast("array<string>")).alias(out))
+    return unsent(pairs.select(name).distinct()).select(name, F.when(F.char_length(name) > 0, marked).otherwise(F.array().cast("array<string>")).alias(out))
 
 
 def jaro_winkler_match(pairs: DataFrame, delta: float = 0.9) -> DataFrame:

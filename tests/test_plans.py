@@ -3,8 +3,11 @@
 from pyspark.sql import functions as F
 
 from taxalign import fixtures, workloads
+from taxalign.baselines.jaro_winkler import jaro_winkler_match
 from taxalign.category import similarity
+from taxalign.evidence import lexical
 from taxalign.queries import queries
+from taxalign.session import load
 
 
 def plan(df):
@@ -42,3 +45,11 @@ def test_tables_of_repeated_names_are_not_sent_by_the_size_of_their_files(spark,
     for df in (fixtures.mention_row(spark, sf), fixtures.link(spark, sf), fixtures.catalog(spark, sf), fixtures.member(spark, sf)):
         text = plan(df)
         assert "SortMergeJoin" in text and "BroadcastHashJoin" not in text
+
+
+def test_bags_of_bigrams_and_tokens_are_not_sent(spark, sf):
+    pairs = load(spark, sf, "part").select(F.lit("c").alias("cat"), F.col("p_name").alias("x"), F.col("p_type").alias("y"))
+    freq = lexical.token_frequency(pairs, "cat", "x")
+    for df in (lexical.dice_pairs(pairs), lexical.weighted_jaccard_pairs(pairs, freq), jaro_winkler_match(pairs.select("x", "y"))):
+        physical = plan(df).split("== Physical Plan ==")[1]
+        assert physical.count("SortMergeJoin") >= 2
