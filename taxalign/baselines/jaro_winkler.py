@@ -57,37 +57,65 @@ def jaro_winkler_udf():
     return F.pandas_udf(_score_batch, "double")
 
 
-def _counted(pairs: DataFrame, name: str, out: str) -> DataFrame:
-    """``name, out``: every distinct name with its characters, each with the number of its occurrence."""
+#: A character's place among the slots of its occurrence, and how many occurrences have slots of their own.
+CODES, TIMES = 96, 5
+WORDS = -(-CODES * TIMES // 64)
+#: Tasks that all pairs are dealt to; Spark would choose few, as names are few.
+PARTS = 96
+
+
+def _counted(names: DataFrame, name: str) -> DataFrame:
+    """Distinct ``name`` with what bounds a score: its length, its first characters, and slots of its counted characters.
+
+    The k-th last occurrence of a character takes a slot, a bit of ``WORDS`` longs. Characters
+    that fall into taken slots are counted in ``spare``.
+    """
     chars = F.sequence(F.lit(1), F.char_length(name))
     nth = lambda i: F.char_length(name) - F.char_length(F.replace(F.substr(name, i, F.char_length(name)), F.substr(name, i, F.lit(1)), F.lit("")))
     left = lambda i: nth(i) - (i - 1)
-    # the k-th last occurrence of a character: how often it stands from here on
-    marked = F.transform(chars, lambda i: F.concat(F.substr(name, i, F.lit(1)), left(i).cast("string")))
-    return unsent(pairs.select(name).distinct()).select(name, F.when(F.char_length(name) > 0, marked).otherwise(F.array().cast("array<string>")).alias(out))
+    slot = lambda i: F.pmod(F.ascii(F.substr(name, i, F.lit(1))), F.lit(CODES)) + CODES * F.pmod(left(i) - 1, F.lit(TIMES))
+    slots = F.when(F.char_length(name) > 0, F.transform(chars, slot)).otherwise(F.array().cast("array<int>"))
+    bit = lambda s: F.call_function("shiftleft", F.lit(1).cast("long"), F.pmod(s, F.lit(64)))
+    word = lambda k: F.aggregate("slots", F.lit(0).cast("long"), lambda acc, s: acc.bitwiseOR(F.when(F.floor(s / 64) == k, bit(s)).otherwise(F.lit(0).cast("long"))))
+    rows = names.select(name).where(F.col(name).isNotNull()).distinct().withColumn("slots", slots)
+    rows = rows.select(name, F.char_length(name).alias(f"n{name}"), *[word(k).alias(f"{name}_{k}") for k in range(WORDS)])
+    taken = sum((F.bit_count(f"{name}_{k}") for k in range(WORDS)), F.lit(0))
+    return unsent(rows.withColumns({f"spare_{name}": F.col(f"n{name}") - taken} | {f"{name}_first{k}": F.substr(name, F.lit(1), F.lit(k)) for k in range(1, 5)}))
+
+
+def _best(pairs: DataFrame, delta: float) -> DataFrame:
+    """The best y of each x among pairs of :func:`_counted` names.
+
+    Names of n and m characters of which c are common, each as often as in both, have a Jaro
+    score of at most (c/n + c/m + 1) / 3, raised by the characters they begin with alike. Hopeless
+    pairs, most of them, are left out before Python sees them, and no other.
+    """
+    n, m = F.col("nx"), F.col("ny")
+    alike = F.lit(0)
+    for k in range(1, 5):
+        alike = F.when(F.col(f"x_first{k}") == F.col(f"y_first{k}"), k).otherwise(alike)
+    raised = lambda b: b + 0.1 * alike * (1 - b)
+    lengths = (2 + F.least(n, m) / F.greatest(n, m, F.lit(1))) / 3
+    both = sum((F.bit_count(F.col(f"x_{k}").bitwiseAND(F.col(f"y_{k}"))) for k in range(WORDS)), F.lit(0))
+    c = F.least(both + F.least("spare_x", "spare_y"), n, m)
+    common = (c / F.greatest(n, F.lit(1)) + c / F.greatest(m, F.lit(1)) + 1) / 3
+    hopeful = pairs.where(raised(lengths) >= delta - 1e-9).where(raised(common) >= delta - 1e-9)
+    scored = hopeful.select("x", "y", jaro_winkler_udf()("x", "y").alias("score")).where(F.round("score", 9) >= delta)
+    best = Window.partitionBy("x").orderBy(F.round("score", 9).desc(), "y")
+    return scored.withColumn("r", F.row_number().over(best)).where("r = 1").select(F.col("x").alias("mention"), F.col("y").alias("entity"), "score")
 
 
 def jaro_winkler_match(pairs: DataFrame, delta: float = 0.9) -> DataFrame:
     """``mention, entity, score``: the best entity of each mention among ``pairs(x, y)`` with similarity delta or more.
 
-    Pairs come from a block chosen by the caller. Names of n and m characters of which c are
-    common, each as often as in both, have a Jaro score of at most (c/n + c/m + 1) / 3 before
-    the prefix. Characters are counted once per name, so hopeless pairs, most of them, are left
-    out before Python sees them, and no other.
+    Pairs come from a block chosen by the caller. Characters are counted once per name.
     """
-    left, right = _counted(pairs, "x", "cx"), _counted(pairs, "y", "cy")
-    n, m = F.size("cx"), F.size("cy")
-    raised = lambda b: b + 0.4 * (1 - b)
-    short, long = F.least(n, m), F.greatest(n, m, F.lit(1))
-    lengths = (2 + short / long) / 3
-    c = F.size(F.array_intersect("cx", "cy"))
-    common = (c / F.greatest(n, F.lit(1)) + c / F.greatest(m, F.lit(1)) + 1) / 3
-    hopeful = pairs.join(left, "x").join(right, "y").where(raised(lengths) >= delta - 1e-9).where(raised(common) >= delta - 1e-9)
-    scored = hopeful.select("x", "y", jaro_winkler_udf()("x", "y").alias("score")).where(F.round("score", 9) >= delta)
-    best = Window.partitionBy("x").orderBy(F.round("score", 9).desc(), "y")
-    return scored.withColumn("r", F.row_number().over(best)).where("r = 1").select(F.col("x").alias("mention"), F.col("y").alias("entity"), "score")
+    return _best(pairs.select("x", "y").join(_counted(pairs, "x"), "x").join(_counted(pairs, "y"), "y"), delta)
 
 
 def all_pairs_match(a: DataFrame, b: DataFrame, delta: float = 0.9) -> DataFrame:
-    """Every pair of ``a(x)`` and ``b(y)`` scored: the naive baseline, for small inputs."""
-    return jaro_winkler_match(a.select("x").distinct().crossJoin(b.select("y").distinct()), delta)
+    """Every pair of ``a(x)`` and ``b(y)``, those scored whose characters allow delta: the naive baseline.
+
+    Names are counted before they meet, so a pair costs a few operations on longs.
+    """
+    return _best(_counted(a, "x").repartition(PARTS, "x").crossJoin(_counted(b, "y")), delta)

@@ -3,7 +3,7 @@
 from pyspark.sql import functions as F
 
 from taxalign import fixtures, workloads
-from taxalign.baselines.jaro_winkler import jaro_winkler_match
+from taxalign.baselines.jaro_winkler import all_pairs_match, jaro_winkler, jaro_winkler_match
 from taxalign.category import similarity
 from taxalign.evidence import lexical
 from taxalign.queries import queries
@@ -53,3 +53,17 @@ def test_bags_of_bigrams_and_tokens_are_not_sent(spark, sf):
     for df in (lexical.dice_pairs(pairs), lexical.weighted_jaccard_pairs(pairs, freq), jaro_winkler_match(pairs.select("x", "y"))):
         physical = plan(df).split("== Physical Plan ==")[1]
         assert physical.count("SortMergeJoin") >= 2
+
+
+def test_all_pairs_are_not_joined_again(spark):
+    names = ["", "a", "ab", "abab", "aaaaaaaabb", "brand#1 large", "large brand#1", "aé漢", None]
+    a = spark.createDataFrame([(x,) for x in names], "x string")
+    b = spark.createDataFrame([(x and x[1:] + x[:1],) for x in names], "y string")
+    out = all_pairs_match(a, b, 0.6)
+    above = plan(out).split("== Physical Plan ==")[1].split("NestedLoopJoin" if "NestedLoopJoin" in plan(out) else "CartesianProduct")[0]
+    assert "SortMergeJoin" not in above and "HashJoin" not in above
+    want = set()
+    for x in filter(lambda x: x is not None, names):
+        scores = [(-round(jaro_winkler(x, y), 9), y) for (y,) in b.where("y is not null").collect() if round(jaro_winkler(x, y), 9) >= 0.6]
+        want |= {(x, min(scores)[1], -min(scores)[0])} if scores else set()
+    assert {(r.mention, r.entity, round(r.score, 9)) for r in out.collect()} == want
