@@ -300,3 +300,14 @@ def test_empty_graph(spark):
     bags = spark.createDataFrame([], "bag_id string, node string, key string")
     assert solve.greedy_cut(edges, bags).count() == 0
     assert solve.walk_scores(edges, spark.createDataFrame([("x",)], "node string")).count() == 1
+
+
+def test_one_trial_is_inserted_once(spark, monkeypatch):
+    """A single trial has no rival: it is run for its cut alone, in a kernel and by joins."""
+    edges, bags = workloads.six(spark)
+    kept = lambda df: {(r.u, r.v): r.kept for r in df.collect()}
+    cost = sum(r.cost for r in solve.trial_costs(edges, bags, 1).collect())
+    monkeypatch.setattr(solve, "_trial_costs", lambda *a, **b: pytest.fail("costs of a single trial"))
+    one = stage(solve.monte_carlo_cut(edges, bags, 1))
+    assert kept(one) == kept(solve.monte_carlo_cut(edges, bags, 1, max_task_edges=5))
+    assert one.count() == edges.count() and sum(r.w for r in one.collect() if r.cu != r.cv) == pytest.approx(cost)
