@@ -25,6 +25,11 @@ def attribute_er(df: DataFrame, id_col: str, block: list[str], cols: list[str],
     return _scored(df, id_col, block, cols).where(F.round("attr", 9) >= t).select("a", "b", F.col("attr").alias("score"))
 
 
+def _hopeful(scored: DataFrame, alpha: float, t: float) -> DataFrame:
+    """Pairs that reach t if all their related things are shared; no other can."""
+    return scored.where(F.round((1 - alpha) * F.col("attr") + alpha, 9) >= t)
+
+
 def _related(pairs: DataFrame, relation: DataFrame) -> DataFrame:
     """``a, b, rel``: Jaccard of the things related to both ends, from ``relation(id, other)``."""
     r = relation.select("id", "other").distinct()
@@ -47,7 +52,7 @@ def _related(pairs: DataFrame, relation: DataFrame) -> DataFrame:
 
 def relational_er(df: DataFrame, id_col: str, block: list[str], cols: list[str], relation: DataFrame, alpha: float, t: float) -> DataFrame:
     """``a, b, score`` with ``(1 - alpha) * attributes + alpha * related things`` of at least t."""
-    scored = _related(_scored(df, id_col, block, cols), relation)
+    scored = _related(_hopeful(_scored(df, id_col, block, cols), alpha, t), relation)
     total = ((1 - alpha) * F.col("attr") + alpha * F.col("rel")).alias("score")
     return scored.select("a", "b", total).where(F.round("score", 9) >= t)
 
@@ -60,7 +65,7 @@ def collective_er(
     ``relation(id, other)`` relates things of one kind (others are ids too, or never resolved).
     ``rounds`` asks for that many rounds only; without it, changes after ``most`` are an error.
     """
-    scored = stage(_scored(df, id_col, block, cols), "collective")
+    scored = stage(_hopeful(_scored(df, id_col, block, cols), alpha, t), "collective")
     ids = df.select(F.col(id_col).alias("node")).distinct()
     label = ids.select("node", F.col("node").alias("comp"))
     before = None

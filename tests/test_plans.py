@@ -3,6 +3,7 @@
 from pyspark.sql import functions as F
 
 from taxalign import fixtures, workloads
+from taxalign.baselines import classic
 from taxalign.baselines.jaro_winkler import all_pairs_match, jaro_winkler, jaro_winkler_match
 from taxalign.category import similarity
 from taxalign.evidence import lexical
@@ -67,3 +68,13 @@ def test_all_pairs_are_not_joined_again(spark):
         scores = [(-round(jaro_winkler(x, y), 9), y) for (y,) in b.where("y is not null").collect() if round(jaro_winkler(x, y), 9) >= 0.6]
         want |= {(x, min(scores)[1], -min(scores)[0])} if scores else set()
     assert {(r.mention, r.entity, round(r.score, 9)) for r in out.collect()} == want
+
+
+def test_pairs_that_no_relation_can_save_meet_none(spark, monkeypatch):
+    df = spark.sql("select * from values (1, 'k', 'p', 'r'), (2, 'k', 'p', 's'), (3, 'k', 'q', 't') as t(id, k, x, y)")
+    relation = spark.sql("select * from values (1, 9), (2, 9), (3, 9) as t(id, other)")
+    related, seen = classic._related, []
+    monkeypatch.setattr(classic, "_related", lambda pairs, r: seen.append(pairs) or related(pairs, r))
+    out = classic.relational_er(df, "id", ["k"], ["x", "y"], relation, 0.3, 0.35)
+    assert [(r.a, r.b, round(r.score, 9)) for r in out.collect()] == [(1, 2, 0.65)]
+    assert [(r.a, r.b) for r in seen[0].collect()] == [(1, 2)]
