@@ -165,3 +165,20 @@ def test_shared_folder_is_required_off_one_machine():
 
     with pytest.raises(RuntimeError, match="share no folder"):
         session.shared_dir(Session)
+
+
+def test_staging_lets_a_grown_driver_heap_collect(spark, monkeypatch):
+    import gc
+
+    heap = spark.sparkContext._jvm.java.lang.Runtime.getRuntime()
+    used = lambda: heap.totalMemory() - heap.freeMemory()
+    gateway = spark.sparkContext._gateway
+    monkeypatch.setattr(session, "TIDY", 1.0)
+    assert not session.tidy(spark)  # nothing to do in a heap within its part
+    monkeypatch.setattr(session, "TIDY", 0.0)
+    garbage = gateway.new_array(gateway.jvm.byte, 200 << 20)
+    del garbage
+    gc.collect()
+    before = used()
+    stage(spark.range(1))
+    assert used() < before - (100 << 20)
