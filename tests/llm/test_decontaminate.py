@@ -67,3 +67,17 @@ def test_decontaminate_keeps_the_rest(spark, odd, none):
     assert D.decontaminate(odd, b.limit(0)).count() == odd.count()
     assert D.decontaminate(none, b).count() == 0
     assert len(D.digest(odd, b).collect()) == odd.count()
+
+
+def test_decontaminate_shuffles_no_text(spark, odd):
+    left = D.decontaminate(odd, bench(spark, ITEM))
+    assert "Exchange" not in left._jdf.queryExecution().executedPlan().toString()
+
+
+def test_decontaminate_in_parts(spark, odd, monkeypatch):
+    b = bench(spark, "quick brown fox jumps over the lazy dog and runs", ITEM, "ein zwei drei", None)
+    once = {(r.doc_id, r.text) for r in D.decontaminate(odd, b).collect()}
+    monkeypatch.setattr(D, "MAX_PART", 40)
+    assert len(D._items(b, 40)) > 1 and {(r.doc_id, r.text) for r in D.decontaminate(odd, b).collect()} == once
+    hits = D.contamination(odd, b).where("n_hit > 0").select("doc_id").distinct().collect()
+    assert {r.doc_id for r in hits} == {1, 2, 8} and once == {(r.doc_id, r.text) for r in odd.collect() if r.doc_id not in (1, 2, 8)}
