@@ -110,3 +110,13 @@ def test_long_copies_go_whole(spark):
     df = spark.createDataFrame([(1, text), (2, text), (2, text), (3, text[:399])], "doc_id long, text string")
     rows = sorted((r.doc_id, r.n_removed, r.n_spans) for r in R.remove_repeats(df).collect())
     assert rows == [(1, len(text), 1), (2, len(text), 1), (2, len(text), 1), (3, 0, 0)]
+
+
+def test_merge_orders_by_shard_alike_with_and_without_a_sort(monkeypatch):
+    rng = np.random.default_rng(4)
+    data = rng.choice(np.frombuffer(b"ab", np.uint8), 3000)
+    off = np.array([0, 700, 700, 1500, 1900, 3000])
+    by_pass = R.repeated_places(data, off, 4, 2, 100)
+    monkeypatch.setattr(R, "FEW_SHARDS", 0)
+    by_sort = R.repeated_places(data, off, 4, 2, 100)
+    assert all((a == b).all() for x, y in zip(by_pass, by_sort, strict=True) for a, b in zip(x, y, strict=True))
