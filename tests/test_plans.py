@@ -78,3 +78,18 @@ def test_pairs_that_no_relation_can_save_meet_none(spark, monkeypatch):
     out = classic.relational_er(df, "id", ["k"], ["x", "y"], relation, 0.3, 0.35)
     assert [(r.a, r.b, round(r.score, 9)) for r in out.collect()] == [(1, 2, 0.65)]
     assert [(r.a, r.b) for r in seen[0].collect()] == [(1, 2)]
+
+
+def test_cut_reports_build_the_graph_once(spark, sf, monkeypatch):
+    from taxalign.queries import graphs
+
+    edges, bags = workloads.six(spark)
+    built = []
+    monkeypatch.setattr(workloads, "graph", lambda *a, **k: built.append(1) or edges)
+    monkeypatch.setattr(workloads, "bags", lambda *a: bags)
+    clean = bags.where("bag_id = '1'")
+    monkeypatch.setattr(workloads, "curated_bag", lambda *a: clean)
+    monkeypatch.setattr(workloads, "order_bags", lambda *a: bags.where("bag_id = '2'"))
+    got = {r.method: r.cost for r in graphs.cut_report(spark, sf).collect()}
+    assert len(got) == 3 and got["greedy"] == 1.9 and len(built) == 1
+    assert graphs.cut_reinsertable(spark, sf).count() == 0 and len(built) == 2
