@@ -2,9 +2,14 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterable
+from itertools import chain
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from taxalign.session import stage_each
+
 
 def sample_gold(entities: DataFrame, frac: float = 1.0, seed: int = 0) -> DataFrame:
     """``entity``: a share of the entities drawn by a hash of name and seed, the same on every run."""
@@ -47,11 +52,14 @@ def pair_volume(catpair: DataFrame, sizes1: DataFrame, sizes2: DataFrame) -> Dat
     return catpair.select("c1", "c2").join(sizes1, "c1").join(sizes2, "c2").select("c1", "c2", "n1", "n2", (F.col("n1") * F.col("n2")).cast("long").alias("pairs"))
 
 
-def evidence_counts(claims: DataFrame, bags: DataFrame) -> DataFrame:
-    """``kind, source, n, total``: claims (and their counts) and bags (and their names) by source."""
-    c = claims.groupBy("source").agg(F.count(F.lit(1)).alias("n"), F.sum("t").alias("total"))
-    b = bags.groupBy("source").agg(F.countDistinct("bag_id").alias("n"), F.count(F.lit(1)).alias("total"))
-    return c.select(F.lit("claim").alias("kind"), "source", "n", "total").unionByName(b.select(F.lit("bag").alias("kind"), "source", "n", "total"))
+def evidence_counts(claims: Iterable[DataFrame], bags: Iterable[DataFrame]) -> DataFrame:
+    """``kind, source, n, total``: claims (and their counts) and bags (and their names) by source.
+
+    Every table has sources of its own, and is counted before the next is made.
+    """
+    c = (x.groupBy("source").agg(F.count(F.lit(1)).alias("n"), F.sum("t").alias("total")).withColumn("kind", F.lit("claim")) for x in claims)
+    b = (x.groupBy("source").agg(F.countDistinct("bag_id").alias("n"), F.count(F.lit(1)).alias("total")).withColumn("kind", F.lit("bag")) for x in bags)
+    return stage_each((x.select("kind", "source", "n", "total") for x in chain(c, b)), "counts", rows=1)
 
 
 def taxonomy_stats(member: DataFrame, isa: DataFrame) -> DataFrame:

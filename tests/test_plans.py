@@ -8,7 +8,7 @@ from taxalign.baselines.jaro_winkler import all_pairs_match, jaro_winkler, jaro_
 from taxalign.category import similarity
 from taxalign.evidence import lexical
 from taxalign.queries import queries
-from taxalign.session import load
+from taxalign.session import load, stage_each
 
 
 def plan(df):
@@ -93,3 +93,23 @@ def test_cut_reports_build_the_graph_once(spark, sf, monkeypatch):
     got = {r.method: r.cost for r in graphs.cut_report(spark, sf).collect()}
     assert len(got) == 3 and got["greedy"] == 1.9 and len(built) == 1
     assert graphs.cut_reinsertable(spark, sf).count() == 0 and len(built) == 2
+
+
+def test_evidence_is_counted_source_by_source(spark, sf):
+    """What is returned reads counts: no plan holds the joins of all sources."""
+    text = plan(queries()["evidence_counts"](spark, sf))
+    assert "Join" not in text and "lineitem" not in text
+
+
+def test_tables_are_staged_one_after_another(spark):
+    """A table is made when the one before it is written."""
+    seen = []
+
+    def tables():
+        for k in range(3):
+            seen.append(k)
+            yield spark.range(k + 1).select((F.col("id") + 10 * k).alias("x"))
+
+    out = stage_each(tables())
+    assert seen == [0, 1, 2] and "Range" not in plan(out)
+    assert sorted(r["x"] for r in out.collect()) == [0, 10, 11, 20, 21, 22]
