@@ -18,7 +18,7 @@ from taxalign.mapping import solved_mapping
 from taxalign.measure import accuracy
 from taxalign.queries.categories import halves
 from taxalign.queries.evidence import six
-from taxalign.session import load, stage
+from taxalign.session import load, stage, stage_each
 
 QUERIES: list = []
 
@@ -121,11 +121,8 @@ def component_growth(spark: SparkSession, d: str) -> DataFrame:
     """Nodes, edges and largest component of one noun, one type, and everything."""
     edges = stage(workloads.graph(spark, d), "graph")
     parts = [("noun ring", workloads.restricted(edges, spark, d, "noun", "ring")), ("type promo", workloads.restricted(edges, spark, d, "type", "promo")), ("all", edges)]
-    out = None
-    for name, e in parts:
-        one = graph_stats(e, components(e)).select(F.lit(name).alias("part"), "nodes", "edges", "components", "largest")
-        out = one if out is None else out.unionByName(one)
-    return out
+    stats = (graph_stats(e, components(e)).select(F.lit(name).alias("part"), "nodes", "edges", "components", "largest") for name, e in parts)
+    return stage_each(stats, "growth", rows=1)
 
 
 @query

@@ -113,3 +113,9 @@ def test_tables_are_staged_one_after_another(spark):
     out = stage_each(tables())
     assert seen == [0, 1, 2] and "Range" not in plan(out)
     assert sorted(r["x"] for r in out.collect()) == [0, 10, 11, 20, 21, 22]
+
+
+def test_the_graph_reads_staged_claims(spark, sf):
+    """Sources are joined once each and one after another, though the graph reads claims twice."""
+    text = plan(workloads.all_claims(spark, sf))
+    assert "Join" not in text and "lineitem" not in text
