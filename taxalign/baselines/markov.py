@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from taxalign.graph.solve import markov_cluster
 from taxalign.mapping import CURATED, MENTION
+from taxalign.session import stage
 
 
 def clusters_to_mapping(label: DataFrame, seed: int = 0) -> DataFrame:
@@ -32,7 +33,7 @@ def markov_by_category(edges: DataFrame, category: DataFrame, inflation: float =
     its own in every category it has an edge in.
     """
     mark = lambda c: F.concat(c, F.lit("\u0001"), "category")
-    own = edges.join(category, "u").select(mark("u").alias("u"), mark("v").alias("v"), "w")
+    own = stage(edges.join(category, "u").select(mark("u").alias("u"), mark("v").alias("v"), "w"), "own")  # read once a step
     rows = clusters_to_mapping(markov_cluster(own, inflation), seed)
     part = lambda c, k: F.split_part(c, F.lit("\u0001"), F.lit(k))
     return rows.select(part(F.col("mention"), 2).alias("category"), part(F.col("mention"), 1).alias("mention"), part(F.col("entity"), 1).alias("entity"), "score")

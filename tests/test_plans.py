@@ -119,3 +119,14 @@ def test_the_graph_reads_staged_claims(spark, sf):
     """Sources are joined once each and one after another, though the graph reads claims twice."""
     text = plan(workloads.all_claims(spark, sf))
     assert "Join" not in text and "lineitem" not in text
+
+
+def test_markov_mapping_builds_its_graph_once(spark, sf, monkeypatch):
+    """Counting, components and clustering all read edges: they get a staged table, not the plan of the graph."""
+    from taxalign.baselines import markov
+
+    seen, cluster = [], markov.markov_cluster
+    monkeypatch.setattr(markov, "markov_cluster", lambda edges, *more: seen.append(plan(edges)) or cluster(edges, *more))
+    monkeypatch.setattr(workloads, "graph", lambda s, d: s.range(3).selectExpr("concat('c|', id) as u", "concat('m|', id) as v", "0.5D as w"))
+    queries()["markov_mapping"](spark, sf)
+    assert len(seen) == 1 and "Range" not in seen[0] and "Join" not in seen[0]
