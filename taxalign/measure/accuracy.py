@@ -35,6 +35,21 @@ def precision_recall(mapping: DataFrame, gold: DataFrame, sample: DataFrame | No
     return one.select(p.alias("precision"), r.alias("recall"), F.try_divide(2 * p * r, p + r).alias("f1"), "correct", "produced", "expected", "size")
 
 
+def precision_recall_each(made: DataFrame, gold: DataFrame, rows: DataFrame, by: str, run: str) -> DataFrame:
+    """``by, run, precision, recall, size`` for every row of ``rows(by, run)``: :func:`precision_recall` of many mappings in one pass.
+
+    ``made(by, run, mention, entity)`` are mappings of several runs, ``gold(by, mention, entity)``
+    is their truth; a run without a mapping has size 0.
+    """
+    m = made.select(by, run, "mention", "entity").distinct()
+    g = gold.select(by, "mention", "entity").distinct()
+    hit = m.join(g.withColumn("hit", F.lit(1)), [by, "mention", "entity"], "left")
+    n = hit.groupBy(by, run).agg(F.count(F.lit(1)).alias("produced"), F.count("hit").alias("correct"))
+    out = rows.join(n, [by, run], "left").join(g.groupBy(by).agg(F.count(F.lit(1)).alias("expected")), by, "left").fillna(0, ["produced", "correct", "expected"])
+    p, r = F.try_divide("correct", "produced"), F.try_divide("correct", "expected")
+    return out.select(by, run, p.alias("precision"), r.alias("recall"), F.col("produced").alias("size"))
+
+
 def cluster_pr(label: DataFrame, gold: DataFrame) -> DataFrame:
     """Pairwise ``precision, recall`` of clusters ``(node, comp)`` against ``gold(node, truth)``.
 

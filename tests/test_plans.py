@@ -130,3 +130,34 @@ def test_markov_mapping_builds_its_graph_once(spark, sf, monkeypatch):
     monkeypatch.setattr(workloads, "graph", lambda s, d: s.range(3).selectExpr("concat('c|', id) as u", "concat('m|', id) as v", "0.5D as w"))
     queries()["markov_mapping"](spark, sf)
     assert len(seen) == 1 and "Range" not in seen[0] and "Join" not in seen[0]
+
+
+def test_a_comparison_is_one_short_plan(spark, sf, monkeypatch):
+    """Rows of a comparison are measured together, as each alone would be: its plan does not grow by category and method."""
+    table = lambda rows, cols: spark.sql("select * from values " + ", ".join(map(str, rows)) + f" as t({cols})")
+    ents = table([("e1", "a"), ("e2", "a"), ("e3", "b"), ("e4", "c")], "ent, type")
+    gold = table([("m1", "e1"), ("m2", "e1"), ("m3", "e2"), ("m4", "e3"), ("m5", "e4")], "mention, entity")
+    scored = table([("m1", "e1", 0.5), ("m1", "e1", 0.5), ("m3", "e1", 0.04), ("m4", "e3", 0.2), ("m5", "e4", 0.9)], "mention, entity, score")
+    scored = scored.withColumn("score", F.col("score").cast("double"))
+    clusters = table([("a", "m1", "e1"), ("b", "m2", "e1"), ("b", "m4", "e3")], "category, mention, entity")
+    none = lambda *a, **k: scored.limit(0)
+    for name in ("graph", "bags", "link_claims", "sense_claims", "candidates"):
+        monkeypatch.setattr(workloads, name, lambda *a, **k: spark.range(1).selectExpr("'x' as x", "'y' as y"))
+    for name in ("monte_carlo_cut", "greedy_cut"):
+        monkeypatch.setattr(workloads, name, lambda *a, **k: spark.range(1))
+    monkeypatch.setattr(workloads, "solved_mapping", lambda *a, **k: scored)
+    monkeypatch.setattr(workloads, "strongest_evidence", none)
+    monkeypatch.setattr(workloads, "jaro_winkler_match", none)
+    monkeypatch.setattr(workloads, "markov_by_category", lambda *a, **k: clusters)
+    monkeypatch.setattr(fixtures, "gold", lambda *a: gold)
+    monkeypatch.setattr(fixtures, "curated_entity", lambda *a: ents)
+    out = workloads.comparison(spark, sf, "type", ["a", "b", "d"])
+    assert out.columns == ["pair", "method", "theta", "precision", "recall", "size"]
+    got = {(r["pair"], r["method"], r["theta"]): (r["precision"], r["recall"], r["size"]) for r in out.collect()}
+    assert len(got) == 27
+    assert got["a", "B1 strongest evidence", None] == (None, 0.0, 0) and got["d", "B3 Markov clustering", None] == (None, None, 0)
+    assert got["a", "B3 Markov clustering", None] == (1.0, 0.333333, 1) and got["b", "B3 Markov clustering", None] == (1.0, 1.0, 1)
+    assert got["a", "greedy cut and walk", 0.0] == (0.5, 0.333333, 2) and got["a", "Monte Carlo cut and walk", 0.05] == (1.0, 0.333333, 1)
+    assert got["b", "Monte Carlo cut and walk", 0.1] == (1.0, 1.0, 1)
+    text = out._jdf.queryExecution().executedPlan().toString()
+    assert text.count("Join") < 60
