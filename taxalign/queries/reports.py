@@ -139,17 +139,15 @@ def bag_ablation(spark: SparkSession, d: str) -> DataFrame:
     gold = stage(fixtures.gold(spark, d), "gold")
     from taxalign.baselines.markov import clusters_to_mapping
 
-    none = clusters_to_mapping(components(edges).select("node", "comp"))
-    rows = [
-        ("all bags", solved_mapping(solve.greedy_cut(edges, workloads.bags(spark, d)))),
-        ("clean bag", solved_mapping(solve.greedy_cut(edges, workloads.curated_bag(spark, d)))),
-        ("no bags", none),
+    cut = lambda bags: solved_mapping(stage(solve.greedy_cut(edges, bags), "solved"))
+    methods = [
+        ("all bags", lambda: cut(workloads.bags(spark, d))),
+        ("clean bag", lambda: cut(workloads.curated_bag(spark, d))),
+        ("no bags", lambda: clusters_to_mapping(components(edges).select("node", "comp"))),
     ]
-    out = None
-    for name, mapping in rows:
-        one = accuracy.precision_recall(mapping, gold).select(F.lit(name).alias("bags"), six("precision"), six("recall"), "size")
-        out = one if out is None else out.unionByName(one)
-    return out
+    # a measure reads its mapping several times; each ends before the next is planned
+    measured = (accuracy.precision_recall(stage(make(), "mapping"), gold).select(F.lit(name).alias("bags"), six("precision"), six("recall"), "size") for name, make in methods)
+    return stage_each(measured, "ablation", rows=1)
 
 
 @query
