@@ -163,19 +163,19 @@ def entity_listing_methods(spark: SparkSession, d: str) -> DataFrame:
     """Four methods side by side for the seven entities with most mentions."""
     gold = stage(fixtures.gold(spark, d), "gold")
     chosen = gold.groupBy("entity").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "entity").limit(7).select("entity")
+    chosen = stage(chosen, "chosen", rows=7)
     edges = stage(workloads.graph(spark, d), "graph")
     everything = fixtures.curated_entity(spark, d).select(F.concat(F.lit("c|"), "ent").alias("u"), F.col("type").alias("category"))
     methods = [
-        ("B1 strongest evidence", strongest_evidence(workloads.link_claims(spark, d).unionByName(workloads.sense_claims(spark, d)))),
-        ("B2 string similarity", jaro_winkler_match(workloads.candidates(spark, d).select("x", "y"))),
-        ("B3 Markov clustering", markov_by_category(edges, everything)),
-        ("Monte Carlo cut and walk", solved_mapping(stage(solve.monte_carlo_cut(edges, workloads.bags(spark, d), workloads.TRIALS), "solved"), theta=0.1)),
-        ("truth", gold),
+        ("B1 strongest evidence", lambda: strongest_evidence(workloads.link_claims(spark, d).unionByName(workloads.sense_claims(spark, d)))),
+        ("B2 string similarity", lambda: jaro_winkler_match(workloads.candidates(spark, d).select("x", "y"))),
+        ("B3 Markov clustering", lambda: markov_by_category(edges, everything)),
+        ("Monte Carlo cut and walk", lambda: solved_mapping(stage(solve.monte_carlo_cut(edges, workloads.bags(spark, d), workloads.TRIALS), "solved"), theta=0.1)),
+        ("truth", lambda: gold),
     ]
-    out = None
-    for name, mapping in methods:
-        one = mapping.join(F.broadcast(chosen), "entity", "left_semi").select(F.lit(name).alias("method"), "entity", "mention")  # seven rows
-        out = one if out is None else out.unionByName(one)
+    # seven rows are broadcast; each method ends before the next is planned
+    found = (make().join(F.broadcast(chosen), "entity", "left_semi").select(F.lit(name).alias("method"), "entity", "mention") for name, make in methods)
+    out = stage_each(found, "listed")
     return accuracy.listing(out)
 
 

@@ -161,3 +161,13 @@ def test_a_comparison_is_one_short_plan(spark, sf, monkeypatch):
     assert got["b", "Monte Carlo cut and walk", 0.1] == (1.0, 1.0, 1)
     text = out._jdf.queryExecution().executedPlan().toString()
     assert text.count("Join") < 60
+
+
+def test_reports_of_methods_are_staged_one_by_one(spark, sf, monkeypatch):
+    """No plan holds the cuts, walks and clusterings of several methods."""
+    table = lambda s, d: s.sql("select * from values ('c|a', 'm|x', 0.9D), ('c|b', 'm|y', 0.8D), ('c|b', 'm|x', 0.2D) as t(u, v, w)")
+    monkeypatch.setattr(workloads, "graph", table)
+    monkeypatch.setattr(workloads, "candidates", lambda s, d: s.sql("select 'x' as x, 'a' as y"))
+    for name in ("bag_ablation", "entity_listing_methods"):
+        text = plan(queries()[name](spark, sf))
+        assert "Join" not in text and "FlatMapCoGroups" not in text, name
