@@ -71,6 +71,18 @@ def test_collective_uses_resolved_neighbours(spark):
     assert later[1] == later[2] and later[3] == later[4]
 
 
+def test_related_parts_decide_the_collective_query(spark, tmp_path):
+    """Parts 1 and 2, and 4 and 5, agree in half their attributes; only 1 and 2 share an order's part."""
+    from taxalign.queries import graphs
+
+    parts = "(1, 'b', 't', 'n', 1), (2, 'b', 't', 'n', 2), (3, 'c', 't', 'n', 1), (4, 'd', 't', 'n', 1), (5, 'd', 't', 'n', 2), (6, 'e', 't', 'n', 1), (7, 'f', 't', 'n', 1)"
+    spark.sql(f"select * from values {parts} as t(p_partkey, p_brand, p_type, p_name, p_size)").write.parquet(f"{tmp_path}/part.parquet")
+    lines = "(1, 1), (1, 3), (2, 2), (2, 3), (3, 4), (3, 6), (4, 5), (4, 7)"
+    spark.sql(f"select * from values {lines} as t(l_orderkey, l_partkey)").write.parquet(f"{tmp_path}/lineitem.parquet")
+    got = {r.id: r.comp for r in graphs.collective_er(spark, str(tmp_path)).collect()}
+    assert got == {1: 1, 2: 1, 3: 3, 4: 4, 5: 5, 6: 6, 7: 7}
+
+
 def test_measures_of_nothing(spark):
     none = spark.createDataFrame([], "mention string, entity string")
     row = accuracy.precision_recall(none, none).first()
