@@ -80,6 +80,37 @@ def test_pairs_that_no_relation_can_save_meet_none(spark, monkeypatch):
     assert [(r.a, r.b) for r in seen[0].collect()] == [(1, 2)]
 
 
+def test_things_of_pairs_are_counted_in_their_block(spark, monkeypatch):
+    """No join meets a pair after it is made; equal to all pairs by hand, with repeats, unnamed things and small tiles."""
+    import numpy as np
+    import pyarrow as pa
+
+    people = [(f"p{i}", "k" if i % 5 else "m", i % 2, None if i % 3 else i % 4) for i in range(40)] + [("p1", "k", 0, 3), (None, "k", 1, 1)]
+    held = [(f"p{i}", None if (i * j) % 11 == 5 else (i * j) % 7) for i in range(38) for j in range(1, i % 6)] * 2
+    df, relation = spark.createDataFrame(people, "id string, k string, x int, y int"), spark.createDataFrame(held, "id string, other int")
+    out = classic.relational_er(df, "id", ["k"], ["x", "y"], relation, 0.3, 0.36)
+    assert "Join" not in plan(out).split("FlatMapGroupsInArrow")[0]
+    of, want = {}, []
+    for i, o in held:
+        of.setdefault(i, set()).add(o)
+    for a, k, x, y in people:
+        for b, l, x2, y2 in people:
+            if a is not None and b is not None and a < b and k == l:
+                one, two = of.get(a, set()), of.get(b, set())
+                both = len((one & two) - {None})
+                every = len(one) + len(two) - both
+                score = 0.7 * ((x == x2) + (y == y2)) / 2 + 0.3 * (both / every if every else 0)
+                want += [(a, b, round(score, 6))] if round(score, 9) >= 0.36 else []
+    assert sorted((r.a, r.b, round(r.score, 6)) for r in out.collect()) == sorted(want)
+    rows = pa.table({"id": [3, 1, 2, 2], "col0": ["a", "a", None, "b"], "things": pa.array([[1, 2], [2, 3, 4], None, [4]], pa.list_(pa.int64())), "n": [2, 3, None, 2]})
+    for size in (1, 5, 4_000_000):
+        monkeypatch.setattr(classic, "TILE", size)
+        x = classic._Block(rows)
+        got = [np.concatenate(z) for z in zip(*[(later, attr, *x.shared(lo, hi)) for lo, hi, later, attr in x.tiles()])]
+        assert x.ids.to_pylist() == [1, 2, 2, 3] and got[0].astype(int).tolist() == [[0, 1, 1, 1], [0, 0, 0, 1], [0, 0, 0, 1], [0, 0, 0, 0]]
+        assert got[2][0].tolist() == [3, 0, 1, 1] and got[3][0].tolist() == [3, 3, 4, 4] and got[1][0].tolist() == [1, 0, 0, 1]
+
+
 def test_cut_reports_build_the_graph_once(spark, sf, monkeypatch):
     from taxalign.queries import graphs
 
