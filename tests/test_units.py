@@ -83,6 +83,18 @@ def test_related_parts_decide_the_collective_query(spark, tmp_path):
     assert got == {1: 1, 2: 1, 3: 3, 4: 4, 5: 5, 6: 6, 7: 7}
 
 
+def test_collective_stages_no_pairs(spark, monkeypatch):
+    """30 equal people are 435 pairs; 29 links join them, and nothing staged holds more rows than people."""
+    from taxalign.baselines import classic
+
+    people = spark.range(30).selectExpr("id", "'k' as blk", "'p' as a", "'q' as b")
+    relation = spark.range(30).selectExpr("id", "id + 100 as other")
+    seen, stage = [], classic.stage
+    monkeypatch.setattr(classic, "stage", lambda *x: seen.append(stage(*x)) or seen[-1])
+    assert {r.comp for r in collective_er(people, "id", ["blk"], ["a", "b"], relation, 0.5, 0.5).collect()} == {0}
+    assert max(x.count() for x in seen) == 30
+
+
 def test_measures_of_nothing(spark):
     none = spark.createDataFrame([], "mention string, entity string")
     row = accuracy.precision_recall(none, none).first()
